@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import line_dedup, mixing, piece_codec, ppm, sharding, simhash
+from . import line_dedup, mixing, nn_descent, piece_codec, ppm, prefix_forest, sharding, simhash
 from .common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -28,6 +28,10 @@ def op2_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
+def op3_prefix_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return prefix_forest.nearest(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 20 == 0)
+
+
 #: Fixed values of op4: the mixture's share of all tokens, and weights by level (1 where none is given).
 MIX_SHARE, MIX_EPOCHS, MIX_SEED = 1.0, 4, 7
 MIX_WEIGHTS = {"domain": {"domain0": 4.0, "domain1": 2.0}, "lang": {"en": 2.0}, "source": {"src0": 0.5}}
@@ -53,6 +57,10 @@ def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return gone.select(F.col("id").alias("doc_id"), F.size("removed").cast("long").alias("n_removed"), F.array_join(F.col("removed").cast("array<string>"), " ").alias("removed_lines"))
 
 
+def op7_nn_descent(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nn_descent.near_duplicates(table(spark, sf_dir, "embeddings"))[0]
+
+
 #: Fixed value of op8: most bytes of text in a shard.
 SHARD_BYTES = 1 << 20
 
@@ -114,6 +122,17 @@ def _mixing_sql() -> str:
       (SELECT *, whole + (rest - before >= greatest(1, tokens / 2) OR before + tokens <= rest)::BIGINT AS copies FROM s) WHERE copies > 0"""
 
 
+NEAR_VECTORS_SQL = """
+WITH RECURSIVE v AS (SELECT vec_id, label, embedding::DOUBLE[] AS e FROM embeddings WHERE label IS NOT NULL),
+p AS (SELECT a.vec_id AS a, b.vec_id AS b FROM v a JOIN v b ON a.label = b.label AND a.vec_id <> b.vec_id
+      WHERE list_cosine_similarity(a.e, b.e) >= 0.98),
+r AS (SELECT a, b FROM p UNION SELECT r.a, p.b FROM r JOIN p ON r.b = p.a),
+c AS (SELECT a, min(b) AS low FROM r GROUP BY a), n AS (SELECT a, count(*) AS n FROM p GROUP BY a)
+SELECT vec_id, coalesce(n.n, 0)::BIGINT AS n_links, least(vec_id, coalesce(low, vec_id)) AS component_id,
+       vec_id = least(vec_id, coalesce(low, vec_id)) AS kept
+FROM embeddings LEFT JOIN c ON c.a = vec_id LEFT JOIN n ON n.a = vec_id"""
+
+
 def _sharding_sql() -> str:
     return f"""
     WITH d AS (SELECT doc_id, coalesce(octet_length(encode(text)), 0)::BIGINT AS bytes,
@@ -125,4 +144,4 @@ def _sharding_sql() -> str:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_mixing": _mixing_sql(), "op8_sharding": _sharding_sql()}
+    return {"op7_nn_descent": NEAR_VECTORS_SQL, "op4_mixing": _mixing_sql(), "op8_sharding": _sharding_sql()}
