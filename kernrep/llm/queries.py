@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import line_dedup, mixing, nn_descent, piece_codec, ppm, prefix_forest, sharding, simhash
+from . import line_dedup, mixing, nn_descent, piece_codec, ppm, prefix_forest, sharding, simhash, url_rules, warc
 from .common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -52,6 +52,11 @@ def op4_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixed.where("copies > 0").select(F.col("__id").alias("doc_id"), "domain", "lang", "source", F.col("__tokens").alias("tokens"), "copies")
 
 
+def op5_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = warc.round_trip(table(spark, sf_dir, "pages"))
+    return found.select(F.col("id").alias("page_id"), "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
 def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     gone = line_dedup.removed_by_document(table(spark, sf_dir, "documents"))
     return gone.select(F.col("id").alias("doc_id"), F.size("removed").cast("long").alias("n_removed"), F.array_join(F.col("removed").cast("array<string>"), " ").alias("removed_lines"))
@@ -77,6 +82,15 @@ def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ppm.predict(docs, trees, keep=("doc_id", held_out.alias("held_out")))
 
 
+#: Fixed values of op10: rules as (host, path, verdict).
+URL_RULES = [("com", "/en/", "block"), ("example.com", "/en/7", "allow"), ("net", "/de/", "allow"), ("example.net", "/de/8", "block"), ("org", "/es/", "block")]
+
+
+def op10_url_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    labels = table(spark, sf_dir, "labels").select(F.col("doc_id").alias("id"), ((F.col("quality") == 0) | (F.col("toxic") == 1)).alias("bad"))
+    return url_rules.judge(table(spark, sf_dir, "pages"), labels, URL_RULES)
+
+
 def queries() -> dict[str, Query]:
     return {name: f for name, f in globals().items() if name.startswith("op") and name[2:3].isdigit()}
 
@@ -122,6 +136,15 @@ def _mixing_sql() -> str:
       (SELECT *, whole + (rest - before >= greatest(1, tokens / 2) OR before + tokens <= rest)::BIGINT AS copies FROM s) WHERE copies > 0"""
 
 
+WARC_SQL = """
+WITH d AS (SELECT page_id, coalesce(html, '') AS p FROM pages),
+s AS (SELECT page_id, octet_length(encode(p))::BIGINT AS n, sha1(p) AS h, max(page_id) OVER (PARTITION BY p) AS top FROM d)
+SELECT page_id, n AS payload_bytes,
+       list_aggregate([list_aggregate(['ABCDEFGHIJKLMNOPQRSTUVWXYZ234567'[1 + ((('0x' || h[5 * g + 1:5 * g + 5])::INT >> (15 - 5 * k)) & 31)]
+                       for k in [0, 1, 2, 3]], 'string_agg', '') for g in [0, 1, 2, 3, 4, 5, 6, 7]], 'string_agg', '') AS payload_digest,
+       CASE WHEN page_id < top THEN 'revisit' ELSE 'response' END AS record_type, CASE WHEN page_id < top THEN top END AS refers_to FROM s"""
+
+
 NEAR_VECTORS_SQL = """
 WITH RECURSIVE v AS (SELECT vec_id, label, embedding::DOUBLE[] AS e FROM embeddings WHERE label IS NOT NULL),
 p AS (SELECT a.vec_id AS a, b.vec_id AS b FROM v a JOIN v b ON a.label = b.label AND a.vec_id <> b.vec_id
@@ -144,4 +167,4 @@ def _sharding_sql() -> str:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op7_nn_descent": NEAR_VECTORS_SQL, "op4_mixing": _mixing_sql(), "op8_sharding": _sharding_sql()}
+    return {"op5_warc": WARC_SQL, "op7_nn_descent": NEAR_VECTORS_SQL, "op4_mixing": _mixing_sql(), "op8_sharding": _sharding_sql()}
