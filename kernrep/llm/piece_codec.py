@@ -1,7 +1,7 @@
 """SentencePiece encoding and decoding (operator 1).
 
 Merge-type vocabularies are applied by an agenda of adjacent symbol pairs ordered by score, ties to the left. No piece
-holds the space mark after another character, so merges never leave a chunk (a run of spaces with the word after it):
+holds the space mark after another character, so merges never leave a chunk (a run of spaces with the word after it, or line feeds):
 each Arrow batch is cut into chunks, its distinct chunks are encoded once and compared with the sentencepiece library,
 and the texts are put together from them. Short chunks of a batch share one vectorised agenda, long ones use a heap.
 A text that has a chunk on which both disagree takes the library's ids (``from_library`` true).
@@ -17,7 +17,7 @@ import heapq
 import re
 from collections.abc import Iterator
 from functools import lru_cache
-from itertools import chain
+from itertools import chain, islice
 
 import numpy as np
 import pyarrow as pa
@@ -27,7 +27,8 @@ from pyspark.sql import functions as F
 MARK = "▁"
 #: Chunks of more symbols than this use the heap.
 SHORT = 64
-_CHUNK = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+")
+#: A worker keeps the ids of at most about so many chunks between batches.
+CACHE = 400_000
 
 
 class MergeVocabulary:
@@ -62,15 +63,27 @@ class MergeVocabulary:
                 if a is not None and b is not None:
                     pairs[a, b] = i
         score = np.array([p.score for p in model.pieces])
-        rank = np.empty(len(score), dtype=np.int64)
+        rank = np.empty(len(score), dtype=np.int32)
         rank[np.argsort(-score, kind="stable")] = np.arange(len(score))
         self.rank, self.merge = rank, pairs
         self.width = max(self.symbol.values(), default=0) + 2
-        keys = np.array([a * self.width + b for a, b in pairs], dtype=np.int64)
-        order = np.argsort(keys)
-        self.keys = np.append(keys[order], np.iinfo(np.int64).max)
-        self.merged = np.append(np.array(list(pairs.values()), dtype=np.int64)[order], -1)
-        self.nothing = np.int64(len(score))
+        self._table(np.array([a * self.width + b for a, b in pairs], dtype=np.int64), np.array(list(pairs.values()), dtype=np.int32))
+        self.nothing = np.int32(len(score))
+        self.by_code = np.full(0x110000, -1, dtype=np.int32)
+        for c, i in self.symbol.items():
+            if len(c) == 1:
+                self.by_code[ord(c)] = i
+        # line feeds are in no piece of common vocabularies: then chunks end at them too
+        own = "" if "\n" in self.symbol else "\n"
+        self.chunk = re.compile(f"{MARK}*[^{MARK}{own}]+|{MARK}+" + f"|{own}+" * bool(own))
+        self.forget()
+
+    def forget(self) -> None:
+        """Empty the cache of encoded chunks."""
+        self.known: dict[str, int] = {}
+        self.ids: list[list[int]] = []
+        self.said: list[str] = []
+        self.bad: set[int] = set()
 
     def by_heap(self, chunk: str) -> list[int]:
         """Ids of one chunk: the agenda as a heap of (rank, left position)."""
@@ -110,40 +123,67 @@ class MergeVocabulary:
                 out.append(self.unknown)
         return out
 
+    def _table(self, keys: np.ndarray, values: np.ndarray) -> None:
+        """An open-addressed table of pairs, for lookups by gathering."""
+        self.slots = np.int64((1 << max(4, int(len(keys)).bit_length() + 3)) - 1)
+        self.slot_key = np.full(self.slots + 1, -1, dtype=np.int64)
+        self.slot_value = np.full(self.slots + 1, -1, dtype=np.int32)
+        self.probes, rest = 0, np.arange(len(keys))
+        while len(rest):
+            at = (self._slot(keys[rest]) + self.probes) & self.slots
+            free = rest[self.slot_key[at] == -1]
+            at = at[self.slot_key[at] == -1]
+            at, first = np.unique(at, return_index=True)
+            self.slot_key[at], self.slot_value[at] = keys[free[first]], values[free[first]]
+            rest, self.probes = np.setdiff1d(rest, free[first]), self.probes + 1
+
+    def _slot(self, key: np.ndarray) -> np.ndarray:
+        return ((key * np.int64(0x2545F4914F6CDD1D)) >> np.int64(30)) & self.slots
+
     def _offers(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         """The piece that each pair makes, or -1."""
-        key = np.where((a >= 0) & (b >= 0), a * self.width + b, -1)
-        at = np.searchsorted(self.keys, key)
-        return np.where(self.keys[at] == key, self.merged[at], -1)
+        key = np.where((a >= 0) & (b >= 0), a.astype(np.int64) * self.width + b, -2)
+        at = self._slot(key)
+        found = self.slot_key[at]
+        out = np.where(found == key, self.slot_value[at], np.int32(-1))
+        open_ = np.flatnonzero((found != key) & (found != -1))
+        for d in range(1, self.probes):
+            if not len(open_):
+                break
+            at = (self._slot(key[open_]) + d) & self.slots
+            found = self.slot_key[at]
+            hit = found == key[open_]
+            out[open_[hit]] = self.slot_value[at[hit]]
+            open_ = open_[~hit & (found != -1)]
+        return out
 
     def together(self, chunks: list[str]) -> list[list[int]]:
         """Ids of many short chunks: in each round every chunk takes the first entry of its own agenda."""
         if not chunks:
             return []
-        chars = list("".join(chunks))
-        distinct = {c: self.symbol.get(c, -1) for c in set(chars)}
+        chars = "".join(chunks)
         sizes = np.fromiter(map(len, chunks), dtype=np.int64, count=len(chunks))
-        of = np.repeat(np.arange(len(chunks)), sizes)
-        sym = np.fromiter((distinct[c] for c in chars), dtype=np.int64, count=len(chars))
-        first = np.arange(len(sym))  # the character with which a symbol begins
+        of = np.repeat(np.arange(len(chunks), dtype=np.int32), sizes)
+        sym = self.by_code[np.frombuffer(chars.encode("utf-32-le", "surrogatepass"), dtype="<u4")]
+        first = np.arange(len(sym), dtype=np.int32)  # the character with which a symbol begins
         done_of, done_sym, done_first = [], [], []
-        pair = np.full(len(sym), -1, dtype=np.int64)
+        pair = np.full(len(sym), -1, dtype=np.int32)
         same = of[1:] == of[:-1]
         pair[:-1][same] = self._offers(sym[:-1][same], sym[1:][same])
         while len(sym):
             rank = np.where(pair >= 0, self.rank[pair], self.nothing)
             starts = np.flatnonzero(np.r_[True, of[1:] != of[:-1]])
             best = np.minimum.reduceat(rank, starts)
-            run = np.repeat(np.arange(len(starts)), np.diff(np.r_[starts, len(sym)]))
-            live = best[run] < self.nothing
+            best = np.repeat(best, np.diff(np.r_[starts, len(sym)]))
+            live = best < self.nothing
             if not live.all():  # these chunks are finished
                 done_of.append(of[~live])
                 done_sym.append(sym[~live])
                 done_first.append(first[~live])
-                of, sym, first, pair, rank, run = (x[live] for x in (of, sym, first, pair, rank, run))
+                of, sym, first, pair, rank, best = (x[live] for x in (of, sym, first, pair, rank, best))
                 if not len(sym):
                     break
-            hit = np.flatnonzero(rank == best[run])
+            hit = np.flatnonzero(rank == best)
             hit = hit[np.r_[True, of[hit[1:]] != of[hit[:-1]]]]  # the leftmost of each chunk
             sym[hit] = pair[hit]
             keep = np.ones(len(sym), dtype=bool)
@@ -159,19 +199,20 @@ class MergeVocabulary:
         order = np.argsort(first)
         of, sym, first = of[order], sym[order], first[order]
         cuts = np.searchsorted(of, np.arange(len(chunks) + 1))
-        odd = {int(c) for c in of[(sym < 0) | (sym >= self.real)]}
+        odd = set(of[(sym < 0) | (sym >= self.real)].tolist())
+        cuts = cuts.tolist()
         flat, ends = sym.tolist(), np.append(first[1:], len(chars))
         out = []
         for c in range(len(chunks)):
             a, b = cuts[c], cuts[c + 1]
             if c in odd:
-                out.append(self._ids((flat[i], "".join(chars[first[i] : ends[i]])) for i in range(a, b)))
+                out.append(self._ids((flat[i], chars[first[i] : ends[i]]) for i in range(a, b)))
             else:
                 out.append(flat[a:b])
         return out
 
     def chunks(self, text: str) -> list[str]:
-        return _CHUNK.findall(MARK + text.replace(" ", MARK)) if text else []
+        return self.chunk.findall(MARK + text.replace(" ", MARK)) if text else []
 
     def encode(self, text: str) -> list[int]:
         """Ids of one text without the end id, by heap alone."""
@@ -179,12 +220,15 @@ class MergeVocabulary:
 
     def encode_chunks(self, chunks: list[str]) -> tuple[list[list[int]], list[bool]]:
         """Ids of each chunk, and whether the library gives the same for it."""
+        if not chunks:
+            return [], []
         short = [c for c in chunks if len(c) <= SHORT]
         found = dict(zip(short, self.together(short), strict=True))
         ids = [found[c] if c in found else self.by_heap(c) for c in chunks]
-        # the library itself puts one mark in front
-        library = self.library.encode([c[1:].replace(MARK, " ") for c in chunks], num_threads=1)
-        return ids, [a == b or c == MARK for a, b, c in zip(ids, library, chunks, strict=True)]
+        # the library itself puts one mark in front; where a chunk has none, a line feed keeps it apart
+        library = self.library.encode([c[1:].replace(MARK, " ") if c[0] == MARK else "\n" + c for c in chunks], num_threads=1)
+        skip = 1 + (len(self.library.encode("\n")) - 1)
+        return ids, [a == (b if c[0] == MARK else b[skip:]) or c == MARK for a, b, c in zip(ids, library, chunks, strict=True)]
 
 
 @lru_cache(maxsize=4)
@@ -192,21 +236,18 @@ def vocabulary(path: str) -> MergeVocabulary:
     return MergeVocabulary(path)
 
 
-def encode_texts(voc: MergeVocabulary, texts: list[str | None]) -> list[tuple[list[list[int]], bool]]:
-    """For each text its chunks' ids and whether they come from the library."""
-    known: dict[str, int] = {}
-    cut = []
-    for t in texts:
-        cut.append([known.setdefault(c, len(known)) for c in voc.chunks(t or "")])
-    ids, agreed = voc.encode_chunks(list(known))
-    bad = {i for i, ok in enumerate(agreed) if not ok}
-    out = []
-    for t, parts in zip(texts, cut, strict=True):
-        if bad and not bad.isdisjoint(parts):
-            out.append(([voc.library.encode(t)], True))
-        else:
-            out.append(([ids[i] for i in parts], False))
-    return out
+def encode_texts(voc: MergeVocabulary, texts: list[str | None]) -> list[list[int] | None]:
+    """For each text the places of its chunks in voc.ids; None where the library's ids hold."""
+    if len(voc.known) > CACHE:
+        voc.forget()
+    known = voc.known
+    cut = [[known.setdefault(c, len(known)) for c in voc.chunks(t or "")] for t in texts]
+    fresh = list(islice(known, len(voc.ids), None))
+    ids, agreed = voc.encode_chunks(fresh)
+    voc.bad.update(len(voc.ids) + i for i, ok in enumerate(agreed) if not ok)
+    voc.ids += ids
+    voc.said += [" ".join(map(str, x)) for x in ids]
+    return [None if voc.bad and not voc.bad.isdisjoint(parts) else parts for parts in cut]
 
 
 def _batches(batches: Iterator[pa.RecordBatch], most_chars: int) -> Iterator[pa.RecordBatch]:
@@ -238,21 +279,17 @@ def encode_column(df: DataFrame, model_path: str, id_col: str = "doc_id", text_c
         for b in _batches(batches, 4_000_000):
             texts = b.column(1).to_pylist()
             found = encode_texts(voc, texts)
-            rows = [[*chain.from_iterable(parts), voc.end_id] for parts, _ in found]
+            own = [[voc.library.encode(t)] if parts is None else [voc.ids[i] for i in parts] for t, parts in zip(texts, found, strict=True)]
+            rows = [[*chain.from_iterable(parts), voc.end_id] for parts in own]
             decoded = voc.library.decode(rows)
             out = [b.column(0), *b.columns[2:], pa.array(map(len, rows), pa.int64())]
             if with_ids:
                 out.append(pa.array(rows, pa.list_(pa.int32())))
             if digests:
-                said: dict[int, str] = {}
-                sha = []
-                for parts, _ in found:
-                    for p in parts:
-                        if id(p) not in said:
-                            said[id(p)] = " ".join(map(str, p))
-                    sha.append(hashlib.sha256(" ".join([*(said[id(p)] for p in parts if p), end]).encode()).hexdigest())
+                told = [map(str, x[0]) if parts is None else [voc.said[i] for i in parts if voc.ids[i]] for parts, x in zip(found, own, strict=True)]
+                sha = [hashlib.sha256(" ".join([*x, end]).encode()).hexdigest() for x in told]
                 out += [pa.array(sha), pa.array([hashlib.sha256(d.encode()).hexdigest() for d in decoded])]
-            out += [pa.array([d == (t or "") for d, t in zip(decoded, texts, strict=True)]), pa.array([lib for _, lib in found])]
+            out += [pa.array([d == (t or "") for d, t in zip(decoded, texts, strict=True)]), pa.array([parts is None for parts in found])]
             yield pa.RecordBatch.from_arrays(out, names=names)
 
     names = [id_col, *keep, *(m.split()[0] for m in made)]
