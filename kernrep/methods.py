@@ -834,8 +834,8 @@ for _n in ("db4", "coif6"):
     query(f"SELECT series_id, round(list_inner_product(x, x), 4) AS energy FROM ({z_sql('emb')})", f"reduce_{_n}")(lambda spark, sf, n=_n: map_rows(z(spark, sf, "emb"), lambda v: {"e": (reductions.dwt(v, n, 64) ** 2).sum(1)}, {"e": "double"}).select("series_id", F.round("e", 4).alias("energy")))
 query(digest_sql(f"""WITH n AS (SELECT unnest(range(0, 64)) AS p), t AS (SELECT p, (cos(pi() * (p + 0.5) / 64) + 1) / 2 * 63 AS q FROM n),
   v AS (SELECT series_id, p, x[floor(q)::INT + 1] + (x[least(floor(q)::INT + 2, 64)] - x[floor(q)::INT + 1]) * (q - floor(q)) AS y FROM ({z_sql('emb')}) CROSS JOIN t),
-  c AS (SELECT series_id, j, sum(y * cos(j * pi() * (p + 0.5) / 64)) * 2 / 64 / (CASE WHEN j = 0 THEN 2 ELSE 1 END) AS c FROM v CROSS JOIN (SELECT unnest(range(0, 8)) AS j) GROUP BY ALL)
-  SELECT series_id, list(c ORDER BY j) AS "values" FROM c GROUP BY series_id"""), "reduce_chebyshev")(_z_digest("emb", lambda v: reductions.chebyshev(v, 8)))
+  c AS (SELECT series_id, j, sum(y * cos(j * pi() * (p + 0.5) / 64) * 2 / 64 / (CASE WHEN j = 0 THEN 2 ELSE 1 END)) AS c FROM v CROSS JOIN (SELECT unnest(range(0, 8)) AS j) GROUP BY ALL)
+  SELECT series_id, list(v ORDER BY j) AS "values" FROM (SELECT series_id, j, c AS v FROM c) GROUP BY series_id"""), "reduce_chebyshev")(_z_digest("emb", lambda v: reductions.chebyshev(v, 8)))
 query(digest_sql(f"""WITH p AS (SELECT series_id, s, t, x[16 * s + t + 1] AS y FROM ({z_sql('emb')}) CROSS JOIN (SELECT unnest(range(0, 4)) AS s) CROSS JOIN (SELECT unnest(range(0, 16)) AS t)),
   r AS (SELECT series_id, s, regr_slope(y, t) AS a, regr_intercept(y, t) AS b FROM p GROUP BY ALL) SELECT series_id, flatten(list([a, b] ORDER BY s)) AS "values" FROM r GROUP BY series_id"""), "reduce_pla")(_z_digest("emb", lambda v: reductions.pla(v, 4)))
 query(f"""SELECT series_id, string_agg(substr('abcd', 1 + (v >= -0.67)::INT + (v >= 0.0)::INT + (v >= 0.67)::INT, 1), '' ORDER BY s) AS word FROM
