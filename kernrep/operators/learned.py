@@ -92,11 +92,28 @@ def spiral_fit(x: np.ndarray, k: int = 20, pairs_per_row: int | None = None, rou
             at = np.arange(cut[r], cut[r + 1])
             other = at[jj[at] != r]
             zo = z[jj[other]]
-            g = zo.T @ zo + 1e-6 * np.eye(k)
-            z[r] = np.linalg.solve(g, zo.T @ ss[other])
+            g, h, v = zo.T @ zo, zo.T @ ss[other], z[r].copy()
+            for c in range(k):
+                own = sq[r] - (v @ v - v[c] ** 2)  # what the row's own product still lacks
+                rest = h[c] - (g[c] @ v - g[c, c] * v[c])
+                v[c] = _least(g[c, c] - 2 * own, rest, own)
+            z[r] = v
     return z
 
 
+def _least(linear: float, rest: float, own: float) -> float:
+    """The real root of 2t³ + linear t - rest that makes (own - t²)² + (linear + 2 own) t² - 2 rest t least."""
+    p, q = linear / 2, -rest / 2
+    disc = (q / 2) ** 2 + (p / 3) ** 3
+    if disc >= 0:
+        s = np.sqrt(disc)
+        return float(np.cbrt(-q / 2 + s) + np.cbrt(-q / 2 - s))
+    angle = np.arccos(np.clip(3 * q / (2 * p) * np.sqrt(-3 / p), -1, 1)) / 3
+    roots = 2 * np.sqrt(-p / 3) * np.cos(angle - 2 * np.pi * np.arange(3) / 3)
+    cost = (own - roots**2) ** 2 + (linear + 2 * own) * roots**2 - 2 * rest * roots
+    return float(roots[cost.argmin()])
+
+
 def spiral(x: DataFrame, k: int = 20, rows: int = 2000, seed: int = 0) -> DataFrame:
     """(series_id, z): the factorisation of a bounded sample; other rows by least squares against the sample's nearest 64 anchors."""
     _, block = sample(x, rows)

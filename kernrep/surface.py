@@ -305,17 +305,18 @@ def win_rank_family(t, spark, sf):
     return t("supplier").select("s_suppkey", big(F.row_number().over(w), "rn"), big(F.rank().over(r), "rk"), big(F.dense_rank().over(r), "dr"), F.round(F.percent_rank().over(r), 6).alias("pr"), F.round(F.cume_dist().over(r), 6).alias("cd"), big(F.ntile(4).over(w), "nt"))
 
 
-BY_USER = W.partitionBy("user_id").orderBy("ts", "event_id")
+def by_user():
+    return W.partitionBy("user_id").orderBy("ts", "event_id")
 
 
 @query("SELECT event_id, round(value - lag(value) OVER w, 6) + 0.0 AS back, round(lead(value) OVER w - value, 6) + 0.0 AS fore FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
 def win_lag_lead_diff(t, spark, sf):
-    return t("events").select("event_id", (F.round(F.col("value") - F.lag("value").over(BY_USER), 6) + 0.0).alias("back"), (F.round(F.lead("value").over(BY_USER) - F.col("value"), 6) + 0.0).alias("fore"))
+    return t("events").select("event_id", (F.round(F.col("value") - F.lag("value").over(by_user()), 6) + 0.0).alias("back"), (F.round(F.lead("value").over(by_user()) - F.col("value"), 6) + 0.0).alias("fore"))
 
 
 @query("SELECT event_id, round(avg(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND 2 FOLLOWING), 6) AS mean5 FROM events")
 def win_rows_moving_avg(t, spark, sf):
-    return t("events").select("event_id", F.round(F.avg("value").over(BY_USER.rowsBetween(-2, 2)), 6).alias("mean5"))
+    return t("events").select("event_id", F.round(F.avg("value").over(by_user().rowsBetween(-2, 2)), 6).alias("mean5"))
 
 
 @query("SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch(ts)::BIGINT RANGE BETWEEN 86400 PRECEDING AND CURRENT ROW) AS n, sum(value::DECIMAL(18,2)) OVER (PARTITION BY user_id ORDER BY epoch(ts)::BIGINT RANGE BETWEEN 86400 PRECEDING AND CURRENT ROW)::DOUBLE AS v FROM (SELECT *, ts AS t0 FROM events)")
@@ -328,8 +329,8 @@ def win_range_time(t, spark, sf):
 @query("SELECT event_id, sum(value::DECIMAL(18,2)) OVER (PARTITION BY user_id ORDER BY ts, event_id)::DOUBLE AS upto, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) / count(*) OVER (PARTITION BY user_id) AS share FROM events")
 def win_cumulative(t, spark, sf):
     w = W.partitionBy("user_id")
-    run = BY_USER.rowsBetween(W.unboundedPreceding, 0)
-    return t("events").select("event_id", F.sum(F.col("value").cast("decimal(18,2)")).over(run).cast("double").alias("upto"), (F.row_number().over(BY_USER) / F.count("*").over(w)).alias("share"))
+    run = by_user().rowsBetween(W.unboundedPreceding, 0)
+    return t("events").select("event_id", F.sum(F.col("value").cast("decimal(18,2)")).over(run).cast("double").alias("upto"), (F.row_number().over(by_user()) / F.count("*").over(w)).alias("share"))
 
 
 @query("SELECT DISTINCT user_id, ts::DATE::VARCHAR AS day, first_value(value) OVER w AS open, last_value(value) OVER w AS close, nth_value(value, 2) OVER w AS second FROM events WINDOW w AS (PARTITION BY user_id, ts::DATE ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
@@ -342,7 +343,7 @@ def win_first_last_nth(t, spark, sf):
 @query("SELECT event_id, last_value(CASE WHEN value > 50 THEN value END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS known FROM events")
 def win_locf(t, spark, sf):
     v = F.when(F.col("value") > 50, F.col("value"))
-    return t("events").select("event_id", F.last(v, True).over(BY_USER.rowsBetween(W.unboundedPreceding, 0)).alias("known"))
+    return t("events").select("event_id", F.last(v, True).over(by_user().rowsBetween(W.unboundedPreceding, 0)).alias("known"))
 
 
 # order, limits, sets
