@@ -1,16 +1,22 @@
 """Line-level near-duplicate removal (operator 6): an exact set-similarity join of line token sets.
 
-A line is the text between line feeds, its tokens are its distinct white-space separated words. Lines are ordered by
+A line is the text between line feeds, its tokens are its distinct words between ASCII white space. Lines are ordered by
 (id, row hash, line number). A line goes if an earlier line of the corpus has Jaccard similarity >= threshold to it,
 whether or not that earlier line stays. Lines without tokens always stay.
 
 1. Word counts of all documents go to a count sketch of fixed size, summed block by block.
 2. Tokens of a line are ordered by (sketch count, hash), rare ones first. Any order is right; a rarer one is only faster.
-3. Equal sets meet by a 128-bit signature and are represented by their first line. Each set stands under its prefix
-   tokens and size class; the join keeps pairs that pass the length filter, the positional filter, and a bound on the
-   symmetric difference by parity bitmaps, all of which are necessary conditions.
-4. Sets in surviving pairs are read again (documents are skipped by a Bloom filter, exactness doesn't depend on it) and
-   their Jaccard similarity is counted from token hashes of 64 bits.
+   Words that occur once can't be shared and are left out of the index.
+3. Equal sets meet by a 64-bit signature and are represented by their first line. A set that has an earlier similar
+   set is decided: all its lines go. Of other sets all lines but the first go.
+4. Groups of many variants are thinned first: each set is compared with the earliest set that shares one of its two
+   min-hash keys, which decides most members of a group in linear time.
+5. Each set stands under its prefix tokens and size class; the join keeps pairs of which one set is still undecided and that
+   pass the length filter, the positional filter, and a bound on the symmetric difference by parity bitmaps, all of
+   which are necessary conditions. So the result is exact whatever step 4 has found.
+6. Sets in such pairs are read again (lines are skipped by a Bloom filter, exactness doesn't depend on it) and
+   their Jaccard similarity is counted from token hashes of 64 bits. The index itself holds 32 bits of a token's hash: tokens
+   that agree in them only make pairs that are checked in vain.
 
 No step gathers a group: hot lines are partially aggregated, joins are ones that adaptive execution can split.
 Null text: no lines, stays null. Null ids come after all others. Rows that repeat in id and text are one document: they
@@ -25,62 +31,88 @@ from fractions import Fraction
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-import xxhash
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut
-
-SKETCH_BITS, SKETCH_BLOCK = 20, 1 << 12
-#: Size classes begin where a set is over 5/4 of the class's first size.
-CLASS_STARTS = [1]
-while CLASS_STARTS[-1] < 1 << 40:
-    CLASS_STARTS.append(CLASS_STARTS[-1] * 5 // 4 + 1)
-
-
-def _hashes(words: dict[str, int]) -> np.ndarray:
-    digest = xxhash.xxh3_64_intdigest
-    return np.fromiter((digest(w) for w in words), dtype=np.uint64, count=len(words))
-
-
-def _coded(lines: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Per token occurrence its line and word code; hashes by word code."""
-    known: dict[str, int] = {}
-    sizes, codes = [], []
-    for line in lines:
-        words = line.split()
-        sizes.append(len(words))
-        codes += [known.setdefault(w, len(known)) for w in words]
-    of = np.repeat(np.arange(len(lines)), np.array(sizes, dtype=np.int64))
-    return of, np.array(codes, dtype=np.int64), _hashes(known)
+from .common import cut, release, small_batches, stored
+
+SKETCH_BITS, BLOCK_BITS = 24, 16
+#: Size class k holds sets of 2**k to 2**(k + 1) - 1 tokens.
+BANDS = 2
+#: The index is joined in so many rounds; flags of at most so many sets are broadcast, more are joined by a shuffle.
+ROUNDS, BROADCAST_ROWS = 2, 1_000_000
+
+
+def _coded(lines: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Per token occurrence its line and word code; hashes by word code. Words end at ASCII white space."""
+    words = pc.ascii_split_whitespace(lines)
+    sizes = pc.list_value_length(words).to_numpy(zero_copy_only=False).astype(np.int64)
+    coded = words.flatten().dictionary_encode()
+    codes, known = coded.indices.to_numpy(), coded.dictionary
+    of = np.repeat(np.arange(len(sizes)), sizes)
+    hashes, length = _hashes(known)
+    blank = np.flatnonzero(length == 0)  # before and after the words of a line
+    if len(blank):
+        keep = codes != blank[0]
+        of, codes = of[keep], codes[keep]
+    return of, codes, hashes
+
+
+def _hashes(words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """(64-bit hash, bytes) of each word: a polynomial in an odd 64-bit base, mixed with the length."""
+    words = words.cast(pa.large_binary())
+    ends = np.frombuffer(words.buffers()[1], np.int64)[words.offset : words.offset + len(words) + 1] if len(words) else np.zeros(1, np.int64)
+    length = np.diff(ends)
+    data = np.frombuffer(words.buffers()[2] or b"", np.uint8)[ends[0] : ends[-1]].astype(np.uint64)
+    power = np.ones(max(1, int(length.max(initial=1))), dtype=np.uint64)
+    with np.errstate(over="ignore"):
+        power[1:] = np.uint64(0xD1B54A32D192ED03)
+        power = np.multiply.accumulate(power)
+        place = np.arange(len(data)) - np.repeat(ends[:-1] - ends[0], length)
+        some = length > 0
+        out = np.zeros(len(length), dtype=np.uint64)
+        if len(data):
+            out[some] = np.add.reduceat((data + np.uint64(1)) * power[place], (ends[:-1] - ends[0])[some])
+        return _mixed(out + length.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15), 0x2F), length
+
+
+def _parts(batches: Iterator[pa.RecordBatch], most: int = 4_000_000) -> Iterator[pa.RecordBatch]:
+    """Batches cut to a bounded amount of text (one text at least); the text is the last column."""
+    for b in batches:
+        total = np.cumsum(pc.fill_null(pc.binary_length(b.column(b.num_columns - 1)), 0).to_numpy(zero_copy_only=False))
+        start = 0
+        while start < len(b):
+            base = total[start - 1] if start else 0
+            end = max(start + 1, int(np.searchsorted(total, base + most, "right")))
+            yield b.slice(start, end - start)
+            start = end
 
 
-def _texts(batches: Iterator[pa.RecordBatch], most: int = 4_000_000) -> Iterator[tuple[pa.RecordBatch, list[str | None]]]:
-    """Batches cut to a bounded amount of text (one text at least)."""
-    for b in batches:
-        texts = b.column(b.num_columns - 1).to_pylist()
-        start, total = 0, 0
-        for i, t in enumerate(texts):
-            n = len(t or "")
-            if total and total + n > most:
-                yield b.slice(start, i - start), texts[start:i]
-                start, total = i, 0
-            total += n
-        if start < len(texts):
-            yield b.slice(start), texts[start:]
+def _lines(texts: pa.Array) -> tuple[pa.Array, np.ndarray, np.ndarray]:
+    """(lines, their texts' places, their numbers); a null text has no lines."""
+    parts = pc.split_pattern(texts, "\n")
+    sizes = pc.fill_null(pc.list_value_length(parts), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+    doc = np.repeat(np.arange(len(sizes)), sizes)
+    return parts.flatten(), doc, np.arange(len(doc)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
 
 
 def count_sketch(docs: DataFrame) -> np.ndarray:
-    """Counts of all words by hash bucket: 2**SKETCH_BITS numbers whatever the input's size. docs: one column, text."""
-    n = 1 << SKETCH_BITS
+    """Counts of all words by hash bucket on a logarithmic scale: 2**SKETCH_BITS bytes whatever the input's size. docs: one column, text.
+
+    A code over ONCE means a count of at least 2.
+    """
+    n, width = 1 << SKETCH_BITS, 1 << BLOCK_BITS
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = np.zeros(n, dtype=np.int64)
-        for _, texts in _texts(batches):
-            _, codes, hashes = _coded([t for t in texts if t])
-            if len(hashes):
-                np.add.at(total, (hashes & np.uint64(n - 1)).astype(np.int64), np.bincount(codes, minlength=len(hashes)))
-        blocks = total.reshape(-1, SKETCH_BLOCK)
+        total = np.zeros(n, dtype=np.uint16)  # full at 65535, which is as good as more for an order by rarity
+        for b in _parts(batches):
+            _, codes, hashes = _coded(b.column(0).drop_null())
+            if len(codes):
+                at, to = np.unique((hashes & np.uint64(n - 1)).astype(np.int32), return_inverse=True)
+                more = np.bincount(to, weights=np.bincount(codes, minlength=len(hashes)))
+                total[at] = np.minimum(total[at] + more, 65535)
+        blocks = total.reshape(-1, width)
         some = np.flatnonzero(blocks.any(1))
         yield pa.RecordBatch.from_arrays([pa.array(some), pa.array([_packed(blocks[i]) for i in some], pa.binary())], names=["block", "counts"])
 
@@ -89,23 +121,34 @@ def count_sketch(docs: DataFrame) -> np.ndarray:
         sums: dict[int, np.ndarray] = {}
         for f in frames:
             for i, c in zip(f["block"], f["counts"], strict=True):
-                sums[i] = sums.get(i, 0) + _unpacked(c)
-        yield pd.DataFrame({"block": list(sums), "counts": [_packed(x) for x in sums.values()]})
+                at, k = _unpacked(c)
+                if i not in sums:
+                    sums[i] = np.zeros(width, dtype=np.int64)
+                sums[i][at] += k
+        codes = [np.minimum(255, 8 * np.log2(x + 1.0)).astype(np.uint8).tobytes() for x in sums.values()]
+        yield pd.DataFrame({"block": list(sums), "codes": codes})
 
     parts = docs.mapInArrow(count, "block long, counts binary")
-    summed = parts.repartition("block").mapInPandas(add, "block long, counts binary")
-    out = np.zeros((n // SKETCH_BLOCK, SKETCH_BLOCK), dtype=np.int64)
-    for r in summed.collect():  # n / SKETCH_BLOCK rows
-        out[r["block"]] = _unpacked(bytes(r["counts"]))
+    summed = parts.repartition("block").mapInPandas(add, "block long, codes binary")
+    out = np.zeros((n // width, width), dtype=np.uint8)
+    for r in summed.collect():  # at most n / width rows of width bytes
+        out[r["block"]] = np.frombuffer(bytes(r["codes"]), dtype=np.uint8)
     return out.reshape(-1)
 
 
+#: The code of a count of one.
+ONCE = 8
+
+
 def _packed(x: np.ndarray) -> bytes:
-    return x.astype("<u4" if x.max(initial=0) < 1 << 32 else "<u8").tobytes()
+    """The counts that aren't zero, with their places."""
+    at = np.flatnonzero(x)
+    return at.astype("<u2").tobytes() + x[at].astype("<u2").tobytes()
 
 
-def _unpacked(x: bytes) -> np.ndarray:
-    return np.frombuffer(x, dtype="<u4" if len(x) == 4 * SKETCH_BLOCK else "<u8").astype(np.int64)
+def _unpacked(x: bytes) -> tuple[np.ndarray, np.ndarray]:
+    n = len(x) // 4
+    return np.frombuffer(x, "<u2", n).astype(np.int64), np.frombuffer(x, "<u2", n, 2 * n).astype(np.int64)
 
 
 def _mixed(h: np.ndarray, seed: int) -> np.ndarray:
@@ -116,101 +159,164 @@ def _mixed(h: np.ndarray, seed: int) -> np.ndarray:
         return x ^ (x >> np.uint64(32))
 
 
-def line_sets(lines: list[str], sketch: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(which lines have tokens, their set sizes, all sets' hashes rare first, 128-bit signatures as an array of bytes)."""
+def line_sets(lines: pa.Array, sketch: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(which lines have tokens, their set sizes, all sets' hashes rare first, 64-bit signatures)."""
     of, codes, hashes = _coded(lines)
     if not len(of):
-        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint64), np.zeros((0, 2), np.uint64)
+        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint64), np.zeros(0, np.uint64)
     counts = sketch[(hashes & np.uint64(len(sketch) - 1)).astype(np.int64)]
     order = np.lexsort((hashes, counts))
     rank = np.empty(len(order), dtype=np.int64)
     rank[order] = np.arange(len(order))
-    key = np.unique(of * len(order) + rank[codes])
+    key = np.sort(of * len(order) + rank[codes])
+    key = key[np.r_[True, key[1:] != key[:-1]]]
     of, tokens = key // len(order), hashes[order[key % len(order)]]
     starts = np.flatnonzero(np.r_[True, of[1:] != of[:-1]])
     sizes = np.diff(np.r_[starts, len(of)])
     with np.errstate(over="ignore"):
-        signature = np.stack([np.add.reduceat(_mixed(tokens, s), starts) for s in (0x51, 0xA7F3)], axis=1)
+        signature = _mixed(np.add.reduceat(_mixed(tokens, 0x51), starts) + sizes.astype(np.uint64), 0xA7F3)
     return of[starts], sizes, tokens, signature
 
 
-def overlap_needed(total: int, threshold: Fraction) -> int:
-    """Least number of common tokens of two sets with so many tokens together."""
-    need = threshold * total / (1 + threshold)
-    return -int(-need.numerator // need.denominator)
-
-
 def _row_key(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
     text = F.col(text_col).cast("string")
     return df.select(F.col(id_col).cast("long").alias("id"), F.xxhash64(text).alias("row"), text.alias("text"))
 
 
-def lines_of(docs: DataFrame, sketch: np.ndarray, threshold: Fraction) -> DataFrame:
-    """(id, row, line, sig, n, odd0, odd1, prefix): a row per line with tokens. docs: (id, row, text)."""
-    spark = docs.sparkSession
-    known = spark.sparkContext.broadcast(sketch)
+_PLACE = "id long, row long, line int"
+
+
+def indexed_lines(docs: DataFrame, sketch: np.ndarray, threshold: Fraction) -> DataFrame:
+    """(id, row, line, sid, ...): a row per line with tokens. docs: (id, row, text).
+
+    The first line of each set in a batch also has what the joins need (n, odd0, odd1, prefix tokens and their places, min-hash
+    bands) and times, the batch's lines with that set; for other lines these are null.
+    """
+    known = docs.sparkSession.sparkContext.broadcast(sketch)
     num, den = threshold.numerator, threshold.denominator
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b, texts in _texts(batches):
-            lines, doc, number = [], [], []
-            for i, t in enumerate(texts):
-                parts = t.split("\n") if t else []
-                lines += parts
-                doc += [i] * len(parts)
-                number += range(len(parts))
+        for b in _parts(batches):
+            lines, doc, number = _lines(b.column(2))
             which, sizes, tokens, sig = line_sets(lines, known.value)
             if not len(which):
                 continue
+            # each set once in a batch, under its earliest line; the others only have to be counted
+            doc, number = doc[which], number[which].astype(np.int32)
+            null, ids, row = b.column(0).is_null().to_numpy(zero_copy_only=False), b.column(0).fill_null(0).to_numpy(), b.column(1).to_numpy()
+            order = np.lexsort((number, row[doc], ids[doc], null[doc]))
+            _, first, inverse = np.unique(sig[order], return_index=True, return_inverse=True)
+            first = order[first]
             starts = np.r_[0, np.cumsum(sizes)[:-1]]
             bit = np.uint64(1) << (tokens & np.uint64(63))
             high = (tokens >> np.uint64(6)) & np.uint64(1)
             odd = [np.bitwise_xor.reduceat(np.where(high == k, bit, np.uint64(0)), starts) for k in (0, 1)]
             length = sizes - -(-sizes * num // den) + 1
-            place = np.arange(len(tokens)) - np.repeat(starts, sizes)
-            prefix = tokens[place < np.repeat(length, sizes)].view(np.int64)
-            at = pa.array(np.array(doc)[which])
-            yield pa.RecordBatch.from_arrays(
-                [
-                    b.column(0).take(at), b.column(1).take(at), pa.array(np.array(number, dtype=np.int32)[which]),
-                    pa.array([x.tobytes() for x in sig], pa.binary()), pa.array(sizes), *(pa.array(x.view(np.int64)) for x in odd),
-                    pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(length)].astype(np.int32)), pa.array(prefix)),
-                ],
-                names=["id", "row", "line", "sig", "n", "odd0", "odd1", "prefix"],
-            )
+            of = np.repeat(np.arange(len(sizes)), sizes)
+            place = np.arange(len(tokens)) - starts[of]
+            rare = known.value[(tokens & np.uint64(len(known.value) - 1)).astype(np.int64)] <= ONCE
+            use = (place < length[of]) & ~rare
+            ends = np.r_[0, np.cumsum(np.bincount(of[use], minlength=len(sizes)))].astype(np.int32)
+            with np.errstate(over="ignore"):
+                least = [np.minimum.reduceat(tokens * np.uint64(0x9E3779B97F4A7C15 + 2 * k * 0x1F123BB5), starts) for k in range(2 * BANDS)]
+                bands = np.stack([_mixed(least[2 * k] ^ (least[2 * k + 1] << np.uint64(1)), k) for k in range(BANDS)], axis=1)
+            at = pa.array(doc)
+            times = np.zeros(len(sizes), dtype=np.int64)
+            times[first] = np.bincount(inverse)
+            only = pa.array(np.arange(len(sizes)), mask=times == 0)  # others have no payload
+            payload = [
+                pa.array(sizes), *(pa.array(x.view(np.int64)) for x in odd),
+                pa.ListArray.from_arrays(pa.array(ends), pa.array((tokens[use] >> np.uint64(32)).astype(np.uint32).view(np.int32))),
+                pa.ListArray.from_arrays(pa.array(ends), pa.array(np.minimum(place[use], 127).astype(np.int8))),
+                pa.ListArray.from_arrays(pa.array(np.arange(0, BANDS * len(sizes) + 1, BANDS, dtype=np.int32)), pa.array((bands.reshape(-1) >> np.uint64(32)).astype(np.uint32).view(np.int32))),
+                pa.array(times),
+            ]
+            yield pa.RecordBatch.from_arrays([b.column(0).take(at), b.column(1).take(at), pa.array(number), pa.array(sig.view(np.int64)), *(x.take(only) for x in payload)], names=names)
+
+    names = ["id", "row", "line", "sid", "n", "odd0", "odd1", "prefix", "places", "bands", "times"]
+    return docs.mapInArrow(run, f"{_PLACE}, sid long, n long, odd0 long, odd1 long, prefix array<int>, places array<tinyint>, bands array<int>, times long")
+
+
+def distinct_sets(lines: DataFrame) -> DataFrame:
+    """One row per sid: first (place of the earliest line), times (lines of all rows) and the payload, which is the same for all.
+
+    A batch has sent each set once, so a hot line is as many rows as there are batches.
+    """
+    place = F.struct(F.col("id").isNull().alias("no_id"), "id", "row", "line")
+    payload = ["n", "odd0", "odd1", "prefix", "places", "bands"]
+    rows = lines.where("times IS NOT NULL").repartition("sid")  # dealt out before any aggregate: partial ones would find next to nothing
+    return rows.groupBy("sid").agg(F.min(place).alias("first"), F.sum("times").alias("times"), *(F.first(c).alias(c) for c in payload))
 
-    return docs.mapInArrow(run, "id long, row long, line int, sig binary, n long, odd0 long, odd1 long, prefix array<long>")
 
+def _alike(threshold: Fraction, nx: str, ny: str, apart: str) -> str:
+    """SQL for the length filter, and that sets so far apart at least may still overlap enough: o >= t / (1 + t) (nx + ny), without divisions."""
+    num, den = threshold.numerator, threshold.denominator
+    enough = f"shiftright({nx} + {ny} - ({apart}), 1) * {num + den} >= ({nx} + {ny}) * {num}"
+    return f"least({nx}, {ny}) * {den} >= greatest({nx}, {ny}) * {num} AND {enough}"
 
-def _size_class(n: str) -> str:
-    """Of a set of n tokens, as SQL: how many classes begin at or below n."""
-    return f"size(filter({_starts()}, s -> s <= {n}))"
 
+def leader_pairs(sets: DataFrame, threshold: Fraction) -> DataFrame:
+    """(x, y): each set y with the earliest set x of its min-hash keys, where the filters let them be similar.
 
-def _starts() -> str:
-    return "array(" + ", ".join(f"{s}L" for s in CLASS_STARTS) + ")"
+    A row carries its size and 47 of its parity bits in one number, so that no join has to bring them; of documents of one id
+    any set may lead, which is as good.
+    """
+    w = F.shiftleft(F.least("n", F.lit(65535)), 47).bitwiseOR(F.col("odd0").bitwiseAND(F.lit((1 << 47) - 1)))
+    b = sets.select("sid", F.coalesce("first.id", F.lit(2**63 - 1)).alias("at"), w.alias("w"), F.explode(F.array_distinct("bands")).alias("band"))
+    lead = b.groupBy("band").agg(F.min_by("sid", "at").alias("x"), F.min_by("w", "at").alias("wx"), F.count("*").alias("k")).where("k > 1").select("band", "x", "wx")
+    nx, ny = "shiftrightunsigned(wx, 47)", "shiftrightunsigned(w, 47)"
+    near = _alike(threshold, nx, ny, f"bit_count((wx ^ w) & {(1 << 47) - 1}L)")
+    # sizes that were cut at 65535 pass: only pairs to be verified come from here
+    return b.join(lead, "band").where(f"x <> sid AND (greatest({nx}, {ny}) = 65535 OR ({near}))").select("x", F.col("sid").alias("y")).distinct()
 
 
-def candidate_pairs(sets: DataFrame, threshold: Fraction) -> DataFrame:
-    """(x, y): signatures of set pairs that pass all filters. sets: (sig, n, odd0, odd1, prefix)."""
+def candidate_pairs(sets: DataFrame, threshold: Fraction, part: int = 0, parts: int = 0) -> DataFrame:
+    """(x, y): pairs of sets of which one at least is open and that pass all filters. sets: (sid, n, odd0, odd1, prefix, places, open).
+
+    The posting's number holds the set's size, the token's place, whether the posting stands for the smaller set of a pair (in the
+    set's own size class, within its short prefix), and whether the set is open. Both sides of the join are the same postings, so that they are dealt out once; what would tell the sides
+    apart before the join (the own class of x) is therefore written as a condition on both. Keys are taken in rounds (part of
+    parts), so that the disk holds the postings of one round.
+    """
     num, den = threshold.numerator, threshold.denominator
-    s = sets.withColumn("hi", F.expr(_size_class("n"))).withColumn("lo", F.expr(_size_class(f"(n * {num} + {den - 1}) div {den}")))
-    x = s.select(F.col("sig").alias("x"), F.col("n").alias("nx"), F.col("odd0").alias("p0"), F.col("odd1").alias("p1"), F.col("hi").alias("cx"), F.posexplode("prefix").alias("i", "tx"))
-    y = s.select(
-        F.col("sig").alias("y"), F.col("n").alias("ny"), F.col("odd0").alias("q0"), F.col("odd1").alias("q1"), F.posexplode("prefix").alias("j", "ty"), "lo", "hi"
-    ).withColumn("cy", F.explode(F.sequence("lo", "hi")))
-    need = f"((nx + ny) * {num} + {num + den - 1}) div {num + den}"
+    size_class = "cast(log2({0}) + 1e-9 as int)"
+    s = sets.withColumn("hi", F.expr(size_class.format("n"))).withColumn("lo", F.expr(size_class.format(f"((n * {num} + {den - 1}) div {den})")))
+    post = s.select("sid", "n", "odd0", "odd1", "open", "hi", F.explode(F.sequence("lo", "hi")).alias("class"), "prefix", "places")
+    post = post.select("sid", "n", "odd0", "odd1", "open", "hi", "class", F.posexplode("prefix").alias("i", "t"), "places")
+    # of two sets the smaller one x overlaps by 2t / (1 + t) of its size at least, so it is found by a shorter prefix
+    short = f"n - (n * {2 * num} + {num + den - 1}) div {num + den} + 1"
+    word = f"n * 1024 + cast(element_at(places, i + 1) as long) * 4 + if(class = hi AND (element_at(places, i + 1) < {short} OR element_at(places, i + 1) = 127), 2, 0) + if(open, 1, 0)"
+    post = post.select(F.hash("t", "class").alias("key"), "sid", F.expr(word).alias("w"), "odd0", "odd1")
+    post = post.where(F.pmod(F.shiftright("key", 8), F.lit(parts or ROUNDS)) == part)
+    x = post.select(F.col("key").alias("kx"), F.col("sid").alias("x"), F.col("w").alias("wx"), F.col("odd0").alias("p0"), F.col("odd1").alias("p1"))
+    y = post.select(F.col("key").alias("ky"), F.col("sid").alias("y"), F.col("w").alias("wy"), F.col("odd0").alias("q0"), F.col("odd1").alias("q1"))
+    nx, ny, i, j = "shiftright(wx, 10)", "shiftright(wy, 10)", "(shiftright(wx, 2) & 255)", "(shiftright(wy, 2) & 255)"
+    near = _alike(threshold, nx, ny, "bit_count(p0 ^ q0) + bit_count(p1 ^ q1)")
+    # places are cut at 127, where the bound that they give is only weaker
+    rest = f"least({nx} - {i}, {ny} - {j})"
     met = x.join(
         y,
         F.expr(
-            f"tx = ty AND cx = cy AND nx <= ny AND nx * {den} >= ny * {num} AND (nx < ny OR x < y)"
-            f" AND 1 + least(nx - i, ny - j) - 1 >= {need}"
-            f" AND bit_count(p0 ^ q0) + bit_count(p1 ^ q1) <= nx + ny - 2 * ({need})"
+            f"kx = ky AND (wx & 2) + (wy & 0) = 2 AND {nx} <= {ny} AND ({nx} < {ny} OR x < y) AND x <> y"
+            f" AND ((wx | wy) & 1) = 1 AND {rest} * {num + den} >= ({nx} + {ny}) * {num} AND {near}"
         ),
     )
     return met.select("x", "y").distinct()
 
 
+def similar(pairs: DataFrame, sets: DataFrame, docs: DataFrame, threshold: Fraction) -> DataFrame:
+    """(sid): sets of the pairs that have an earlier set of enough similarity among them."""
+    pairs = cut(pairs)
+    both = cut(pairs.select(F.col("x").alias("sid")).unionAll(pairs.select(F.col("y").alias("sid"))).distinct())
+    both = F.broadcast(both) if both.count() <= BROADCAST_ROWS else both
+    wanted = cut(sets.select("sid", "first").join(both, "sid"))
+    tokens = cut(token_sets(docs, wanted))
+    tx, ty = (tokens.select(F.col("sid").alias(k), F.col("tokens").alias(f"t{k}"), F.col("first").alias(f"f{k}")) for k in "xy")
+    common = F.size(F.array_intersect("tx", "ty"))
+    alike = pairs.join(tx, "x").join(ty, "y").where(common * (threshold.numerator + threshold.denominator) >= threshold.numerator * (F.size("tx") + F.size("ty")))
+    return alike.select(F.when(F.col("fx") < F.col("fy"), F.col("y")).otherwise(F.col("x")).alias("sid")).distinct()
+
+
 class _Bloom:
     """A fixed-size filter of ids, from their hashes; built in the cluster block by block."""
 
@@ -248,55 +354,67 @@ class _Bloom:
         return np.logical_and.reduce([(bits[p >> 3] >> (7 - (p & 7)) & 1).astype(bool) for p in cls.places(h)])
 
 
-def token_sets(docs: DataFrame, wanted: DataFrame, sketch_size: int = 1 << SKETCH_BITS) -> DataFrame:
-    """(sig, tokens) of the wanted sets, each from its first line. wanted: (sig, first struct<.., id, row, line>)."""
-    spark = docs.sparkSession
-    bloom = spark.sparkContext.broadcast(_Bloom.of(wanted.select("first.row").distinct()))
-    flat = np.zeros(1, dtype=np.int64)  # order within a set doesn't matter here
+#: An odd number below 2**30: a line's number times it changes its text's hash, without overflow in SQL.
+_LINE_STEP = 1061846037
+
+
+def token_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """(sid, tokens, first) of the wanted sets, each from its first line. wanted: (sid, first struct<.., id, row, line>).
+
+    A Bloom filter of the wanted lines goes to all tasks; only lines that pass it are tokenised, and the join drops the few that pass
+    it by chance.
+    """
+    key = F.col("first.row").bitwiseXOR(F.col("first.line").cast("long") * _LINE_STEP)
+    bloom = docs.sparkSession.sparkContext.broadcast(_Bloom.of(wanted.select(key.alias("key")).distinct()))
+    flat = np.zeros(1, dtype=np.uint8)  # order within a set doesn't matter here
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b, texts in _texts(batches):
-            row = b.column(1).to_numpy()
-            keep = np.flatnonzero(_Bloom.has(bloom.value, row)) if len(row) else []
-            lines, doc, number = [], [], []
-            for i in keep:
-                parts = texts[i].split("\n") if texts[i] else []
-                lines += parts
-                doc += [i] * len(parts)
-                number += range(len(parts))
-            which, sizes, tokens, sig = line_sets(lines, flat)
+        for b in _parts(batches):
+            lines, doc, number = _lines(b.column(2))
+            if not len(doc):
+                continue
+            keep = np.flatnonzero(_Bloom.has(bloom.value, b.column(1).to_numpy()[doc] ^ (number * np.int64(_LINE_STEP))))
+            which, sizes, tokens, _ = line_sets(lines.take(pa.array(keep)), flat)
             if len(which):
-                at = pa.array(np.array(doc)[which])
-                yield pa.RecordBatch.from_arrays(
-                    [b.column(0).take(at), b.column(1).take(at), pa.array(np.array(number, dtype=np.int32)[which]), pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(sizes)].astype(np.int32)), pa.array(tokens.view(np.int64)))],
-                    names=["id", "row", "line", "tokens"],
-                )
-
-    read = docs.mapInArrow(run, "id long, row long, line int, tokens array<long>").alias("r")
-    w = wanted.select("sig", F.col("first.id").alias("id"), F.col("first.row").alias("row"), F.col("first.line").alias("line")).alias("w")
+                doc, number = doc[keep][which], number[keep][which]
+                sets = pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(sizes)].astype(np.int32)), pa.array(tokens.view(np.int64)))
+                yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(doc)), b.column(1).take(pa.array(doc)), pa.array(number.astype(np.int32)), sets], names=["id", "row", "line", "tokens"])
+
+    read = docs.mapInArrow(run, f"{_PLACE}, tokens array<long>").alias("r")
+    w = wanted.select("sid", "first", F.col("first.id").alias("id"), F.col("first.row").alias("row"), F.col("first.line").alias("line")).alias("w")
     same = (F.col("r.row") == F.col("w.row")) & (F.col("r.line") == F.col("w.line")) & F.col("r.id").eqNullSafe(F.col("w.id"))
-    return read.join(w, same).select("sig", "tokens").dropDuplicates(["sig"])
+    return read.join(w, same).select("sid", "tokens", "first")
 
 
 def repeated_lines(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float | str = "0.8") -> DataFrame:
     """(id, row, line) of each line to remove; row is xxhash64 of the text, which tells apart texts of one id."""
-    limit = Fraction(str(threshold))
+    limit, spark = Fraction(str(threshold)), df.sparkSession
+    small_batches(spark)
     docs = _row_key(df, id_col, text_col)
     sketch = count_sketch(docs.select("text"))
-    lines = cut(lines_of(docs, sketch, limit))
     place = F.struct(F.col("id").isNull().alias("no_id"), "id", "row", "line")
-    sets = cut(lines.groupBy("sig").agg(F.min(place).alias("first"), F.max(place).alias("last"), F.first("n").alias("n"), F.first("odd0").alias("odd0"), F.first("odd1").alias("odd1"), F.first("prefix").alias("prefix")))
-    pairs = cut(candidate_pairs(sets, limit))
-    both = pairs.select(F.col("x").alias("sig")).unionAll(pairs.select(F.col("y").alias("sig"))).distinct()
-    wanted = cut(sets.join(both, "sig").select("sig", "first"))
-    tokens = cut(token_sets(docs, wanted).join(wanted, "sig").select("sig", "tokens", "first"))
-    tx, ty = (tokens.select(F.col("sig").alias(k), F.col("tokens").alias(f"t{k}"), F.col("first").alias(f"f{k}")) for k in "xy")
-    common = F.size(F.array_intersect("tx", "ty"))
-    alike = pairs.join(tx, "x").join(ty, "y").where(common * (limit.numerator + limit.denominator) >= limit.numerator * (F.size("tx") + F.size("ty")))
-    either = alike.select(F.col("x").alias("sig"), F.col("fy").alias("first")).unionAll(alike.select(F.col("y").alias("sig"), F.col("fx").alias("first")))
-    earliest = sets.where("first < last").select("sig", "first").unionAll(either).groupBy("sig").agg(F.min("first").alias("other"))
-    limits = sets.select("sig", "first").join(earliest, "sig").select("sig", F.least("first", "other").alias("from"))
-    return lines.join(limits, "sig").where(place > F.col("from")).select("id", "row", "line").distinct()
+    lines = stored(indexed_lines(docs, sketch, limit), "lines")
+    sets = stored(distinct_sets(lines), "line-sets")
+    release(spark)
+    early = cut(similar(leader_pairs(sets, limit), sets, docs, limit))
+    release(spark)
+    # a checked bound decides how the flag comes to the sets
+    done = early.select("sid", F.lit(True).alias("done"))
+    done = F.broadcast(done) if early.count() <= BROADCAST_ROWS else done
+    opened = sets.join(done, "sid", "left").withColumn("open", F.col("done").isNull())
+    parts = []
+    for k in range(ROUNDS):
+        parts.append(cut(candidate_pairs(opened, limit, k)))
+        release(spark)
+    pairs = parts[0]
+    for p in parts[1:]:
+        pairs = pairs.unionAll(p)
+    late = cut(similar(pairs.distinct(), sets, docs, limit))
+    release(spark)
+    decided = early.unionAll(late).distinct().select("sid", F.lit(True).alias("decided"))
+    limits = sets.select("sid", "first", "times").join(decided, "sid", "left").where("times > 1 OR decided")
+    gone = lines.select("id", "row", "line", "sid").join(limits, "sid").where(F.coalesce(F.col("decided"), F.lit(False)) | (place > F.col("first")))
+    return gone.select("id", "row", "line").distinct()
 
 
 def removed_by_document(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float | str = "0.8") -> DataFrame:
