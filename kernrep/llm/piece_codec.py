@@ -24,11 +24,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import small_batches
+
 MARK = "▁"
 #: Chunks of more symbols than this use the heap.
 SHORT = 64
 #: A worker keeps the ids of at most about so many chunks between batches.
-CACHE = 400_000
+CACHE = 200_000
 
 
 class MergeVocabulary:
@@ -236,9 +238,9 @@ def vocabulary(path: str) -> MergeVocabulary:
     return MergeVocabulary(path)
 
 
-def encode_texts(voc: MergeVocabulary, texts: list[str | None]) -> list[list[int] | None]:
+def encode_texts(voc: MergeVocabulary, texts: list[str | None], digests: bool = True) -> list[list[int] | None]:
     """For each text the places of its chunks in voc.ids; None where the library's ids hold."""
-    if len(voc.known) > CACHE:
+    if len(voc.known) > CACHE or digests and len(voc.said) < len(voc.ids):
         voc.forget()
     known = voc.known
     cut = [[known.setdefault(c, len(known)) for c in voc.chunks(t or "")] for t in texts]
@@ -246,7 +248,8 @@ def encode_texts(voc: MergeVocabulary, texts: list[str | None]) -> list[list[int
     ids, agreed = voc.encode_chunks(fresh)
     voc.bad.update(len(voc.ids) + i for i, ok in enumerate(agreed) if not ok)
     voc.ids += ids
-    voc.said += [" ".join(map(str, x)) for x in ids]
+    if digests:
+        voc.said += [" ".join(map(str, x)) for x in ids]
     return [None if voc.bad and not voc.bad.isdisjoint(parts) else parts for parts in cut]
 
 
@@ -276,9 +279,9 @@ def encode_column(df: DataFrame, model_path: str, id_col: str = "doc_id", text_c
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         voc = vocabulary(model_path)
         end = str(voc.end_id)
-        for b in _batches(batches, 4_000_000):
+        for b in _batches(batches, 2_000_000):
             texts = b.column(1).to_pylist()
-            found = encode_texts(voc, texts)
+            found = encode_texts(voc, texts, digests)
             own = [[voc.library.encode(t)] if parts is None else [voc.ids[i] for i in parts] for t, parts in zip(texts, found, strict=True)]
             rows = [[*chain.from_iterable(parts), voc.end_id] for parts in own]
             decoded = voc.library.decode(rows)
@@ -293,6 +296,7 @@ def encode_column(df: DataFrame, model_path: str, id_col: str = "doc_id", text_c
             yield pa.RecordBatch.from_arrays(out, names=names)
 
     names = [id_col, *keep, *(m.split()[0] for m in made)]
+    small_batches(df.sparkSession)
     return df.select(id_col, F.col(text_col).cast("string").alias(text_col), *keep).mapInArrow(run, ", ".join([*schema, *made]))
 
 

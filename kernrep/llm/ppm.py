@@ -20,6 +20,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import small_batches
+
 ORDER = 3
 BLOCK = 1 << 18
 
@@ -112,6 +114,7 @@ def learn(df: DataFrame, lang_col: str = "lang", id_col: str = "doc_id", text_co
 
 def predict(df: DataFrame, trees: ContextTrees, text_col: str = "text", keep: tuple[str | Column, ...] = ()) -> DataFrame:
     """The columns in keep, then lang_pred string, score double, bits_per_byte double."""
+    small_batches(df.sparkSession)
     model = df.sparkSession.sparkContext.broadcast(trees)
     inner = df.select(F.col(text_col).cast("string").alias("__text"), *keep)
     schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in inner.schema.fields[1:]), "lang_pred string", "score double", "bits_per_byte double"])

@@ -23,7 +23,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import connected_components, cut
+from .common import connected_components, cut, small_batches
 
 SEGMENTS, SEGMENT_BITS = 16, 4
 RADIUS = 2
@@ -64,6 +64,7 @@ def fingerprints(df: DataFrame, id_col: str, text_col: str, width: int) -> DataF
             fp = np.fromiter((fingerprint(t or b"", width) for t in b.column(1).cast(pa.binary()).to_pylist()), dtype=np.uint64, count=len(b))
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fp.view(np.int64))], names=["id", "fp"])
 
+    small_batches(df.sparkSession)
     return df.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "id long, fp long")
 
 
