@@ -196,6 +196,9 @@ def indexed_lines(docs: DataFrame, sketch: np.ndarray, threshold: Fraction) -> D
     num, den = threshold.numerator, threshold.denominator
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from pyspark import TaskContext
+
+        seq = TaskContext.get().partitionId() << 40  # rows are numbered apart from their places, which may repeat
         for b in _parts(batches):
             lines, doc, number = _lines(b.column(2))
             which, sizes, tokens, sig = line_sets(lines, known.value)
@@ -231,21 +234,28 @@ def indexed_lines(docs: DataFrame, sketch: np.ndarray, threshold: Fraction) -> D
                 pa.ListArray.from_arrays(pa.array(np.arange(0, BANDS * len(sizes) + 1, BANDS, dtype=np.int32)), pa.array((bands.reshape(-1) >> np.uint64(32)).astype(np.uint32).view(np.int32))),
                 pa.array(times),
             ]
-            yield pa.RecordBatch.from_arrays([b.column(0).take(at), b.column(1).take(at), pa.array(number), pa.array(sig.view(np.int64)), *(x.take(only) for x in payload)], names=names)
+            yield pa.RecordBatch.from_arrays([b.column(0).take(at), b.column(1).take(at), pa.array(number), pa.array(sig.view(np.int64)), *(x.take(only) for x in payload), pa.array(np.arange(seq, seq + len(sizes)))], names=names)
+            seq += len(sizes)
 
-    names = ["id", "row", "line", "sid", "n", "odd0", "odd1", "prefix", "places", "bands", "times"]
-    return docs.mapInArrow(run, f"{_PLACE}, sid long, n long, odd0 long, odd1 long, prefix array<int>, places array<tinyint>, bands array<int>, times long")
+    names = ["id", "row", "line", "sid", "n", "odd0", "odd1", "prefix", "places", "bands", "times", "seq"]
+    return docs.mapInArrow(run, f"{_PLACE}, sid long, n long, odd0 long, odd1 long, prefix array<int>, places array<tinyint>, bands array<int>, times long, seq long")
 
 
-def distinct_sets(lines: DataFrame) -> DataFrame:
-    """One row per sid: first (place of the earliest line), times (lines of all rows) and the payload, which is the same for all.
+def distinct_sets(lines: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(sets, indexed). sets(sid, first, times): each set's earliest line and number of lines; indexed: of the rows with a payload that of the earliest line.
 
-    A batch has sent each set once, so a hot line is as many rows as there are batches.
+    A batch has sent each set once, so few rows are others than the earliest, and only the light columns are dealt out to find them.
+    A hot line is as many rows as there are batches, which partial aggregates take first.
     """
-    place = F.struct(F.col("id").isNull().alias("no_id"), "id", "row", "line")
-    payload = ["n", "odd0", "odd1", "prefix", "places", "bands"]
-    rows = lines.where("times IS NOT NULL").repartition("sid")  # dealt out before any aggregate: partial ones would find next to nothing
-    return rows.groupBy("sid").agg(F.min(place).alias("first"), F.sum("times").alias("times"), *(F.first(c).alias(c) for c in payload))
+    some = lines.where("times IS NOT NULL")
+    light = some.select("sid", F.struct(F.col("id").isNull().alias("no_id"), "id", "row", "line", "seq").alias("place"), "times")
+    sets = light.groupBy("sid").agg(F.min("place").alias("first"), F.sum("times").alias("times"), F.count("*").alias("rows"))
+    sets = stored(sets, "line-sets")
+    again = light.join(sets.where("rows > 1").select("sid", F.col("first.seq").alias("held")), "sid")
+    others = cut(again.where(F.col("place.seq") != F.col("held")).select(F.col("place.seq").alias("seq")))
+    few = F.broadcast(others) if others.count() <= BROADCAST_ROWS else others
+    first = F.struct("first.no_id", "first.id", "first.row", "first.line").alias("first")
+    return sets.select("sid", first, "times"), some.join(few, "seq", "left_anti")
 
 
 def _alike(threshold: Fraction, nx: str, ny: str, apart: str) -> str:
@@ -262,7 +272,7 @@ def leader_pairs(sets: DataFrame, threshold: Fraction) -> DataFrame:
     any set may lead, which is as good.
     """
     w = F.shiftleft(F.least("n", F.lit(65535)), 47).bitwiseOR(F.col("odd0").bitwiseAND(F.lit((1 << 47) - 1)))
-    b = sets.select("sid", F.coalesce("first.id", F.lit(2**63 - 1)).alias("at"), w.alias("w"), F.explode(F.array_distinct("bands")).alias("band"))
+    b = sets.select("sid", F.coalesce("id", F.lit(2**63 - 1)).alias("at"), w.alias("w"), F.explode(F.array_distinct("bands")).alias("band"))
     lead = b.groupBy("band").agg(F.min_by("sid", "at").alias("x"), F.min_by("w", "at").alias("wx"), F.count("*").alias("k")).where("k > 1").select("band", "x", "wx")
     nx, ny = "shiftrightunsigned(wx, 47)", "shiftrightunsigned(w, 47)"
     near = _alike(threshold, nx, ny, f"bit_count((wx ^ w) & {(1 << 47) - 1}L)")
@@ -394,14 +404,14 @@ def repeated_lines(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     sketch = count_sketch(docs.select("text"))
     place = F.struct(F.col("id").isNull().alias("no_id"), "id", "row", "line")
     lines = stored(indexed_lines(docs, sketch, limit), "lines")
-    sets = stored(distinct_sets(lines), "line-sets")
+    sets, indexed = distinct_sets(lines)
     release(spark)
-    early = cut(similar(leader_pairs(sets, limit), sets, docs, limit))
+    early = cut(similar(leader_pairs(indexed, limit), sets, docs, limit))
     release(spark)
     # a checked bound decides how the flag comes to the sets
     done = early.select("sid", F.lit(True).alias("done"))
     done = F.broadcast(done) if early.count() <= BROADCAST_ROWS else done
-    opened = sets.join(done, "sid", "left").withColumn("open", F.col("done").isNull())
+    opened = indexed.join(done, "sid", "left").withColumn("open", F.col("done").isNull())
     parts = []
     for k in range(ROUNDS):
         parts.append(cut(candidate_pairs(opened, limit, k)))
