@@ -218,7 +218,8 @@ def indexed_lines(docs: DataFrame, sketch: np.ndarray, threshold: Fraction) -> D
             of = np.repeat(np.arange(len(sizes)), sizes)
             place = np.arange(len(tokens)) - starts[of]
             rare = known.value[(tokens & np.uint64(len(known.value) - 1)).astype(np.int64)] <= ONCE
-            use = (place < length[of]) & ~rare
+            fit = sizes * den >= num * (sizes + 1)  # smaller sets resemble no other
+            use = (place < length[of]) & ~rare & fit[of]
             ends = np.r_[0, np.cumsum(np.bincount(of[use], minlength=len(sizes)))].astype(np.int32)
             with np.errstate(over="ignore"):
                 least = [np.minimum.reduceat(tokens * np.uint64(0x9E3779B97F4A7C15 + 2 * k * 0x1F123BB5), starts) for k in range(2 * BANDS)]
@@ -272,7 +273,8 @@ def leader_pairs(sets: DataFrame, threshold: Fraction) -> DataFrame:
     any set may lead, which is as good.
     """
     w = F.shiftleft(F.least("n", F.lit(65535)), 47).bitwiseOR(F.col("odd0").bitwiseAND(F.lit((1 << 47) - 1)))
-    b = sets.select("sid", F.coalesce("id", F.lit(2**63 - 1)).alias("at"), w.alias("w"), F.explode(F.array_distinct("bands")).alias("band"))
+    num, den = threshold.numerator, threshold.denominator
+    b = sets.where(F.col("n") * den >= num * (F.col("n") + 1)).select("sid", F.coalesce("id", F.lit(2**63 - 1)).alias("at"), w.alias("w"), F.explode(F.array_distinct("bands")).alias("band"))
     lead = b.groupBy("band").agg(F.min_by("sid", "at").alias("x"), F.min_by("w", "at").alias("wx"), F.count("*").alias("k")).where("k > 1").select("band", "x", "wx")
     nx, ny = "shiftrightunsigned(wx, 47)", "shiftrightunsigned(w, 47)"
     near = _alike(threshold, nx, ny, f"bit_count((wx ^ w) & {(1 << 47) - 1}L)")
@@ -292,12 +294,11 @@ def candidate_pairs(sets: DataFrame, threshold: Fraction, part: int = 0, parts:
     size_class = "cast(log2({0}) + 1e-9 as int)"
     s = sets.withColumn("hi", F.expr(size_class.format("n"))).withColumn("lo", F.expr(size_class.format(f"((n * {num} + {den - 1}) div {den})")))
     post = s.select("sid", "n", "odd0", "odd1", "open", "hi", F.explode(F.sequence("lo", "hi")).alias("class"), "prefix", "places")
-    post = post.select("sid", "n", "odd0", "odd1", "open", "hi", "class", F.posexplode("prefix").alias("i", "t"), "places")
+    post = post.select("sid", "n", "odd0", "odd1", "open", "hi", "class", F.posexplode("prefix").alias("i", "t"), "places").where(F.pmod("t", F.lit(parts or ROUNDS)) == part)
     # of two sets the smaller one x overlaps by 2t / (1 + t) of its size at least, so it is found by a shorter prefix
     short = f"n - (n * {2 * num} + {num + den - 1}) div {num + den} + 1"
     word = f"n * 1024 + cast(element_at(places, i + 1) as long) * 4 + if(class = hi AND (element_at(places, i + 1) < {short} OR element_at(places, i + 1) = 127), 2, 0) + if(open, 1, 0)"
     post = post.select(F.hash("t", "class").alias("key"), "sid", F.expr(word).alias("w"), "odd0", "odd1")
-    post = post.where(F.pmod(F.shiftright("key", 8), F.lit(parts or ROUNDS)) == part)
     x = post.select(F.col("key").alias("kx"), F.col("sid").alias("x"), F.col("w").alias("wx"), F.col("odd0").alias("p0"), F.col("odd1").alias("p1"))
     y = post.select(F.col("key").alias("ky"), F.col("sid").alias("y"), F.col("w").alias("wy"), F.col("odd0").alias("q0"), F.col("odd1").alias("q1"))
     nx, ny, i, j = "shiftright(wx, 10)", "shiftright(wy, 10)", "(shiftright(wx, 2) & 255)", "(shiftright(wy, 2) & 255)"
@@ -390,6 +391,9 @@ def token_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
                 sets = pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(sizes)].astype(np.int32)), pa.array(tokens.view(np.int64)))
                 yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(doc)), b.column(1).take(pa.array(doc)), pa.array(number.astype(np.int32)), sets], names=["id", "row", "line", "tokens"])
 
+    texts = wanted.select(F.col("first.row").alias("row")).distinct()
+    if wanted.count() <= BROADCAST_ROWS:  # then other texts need not go to Python at all
+        docs = docs.join(F.broadcast(texts), "row", "left_semi").select("id", "row", "text")
     read = docs.mapInArrow(run, f"{_PLACE}, tokens array<long>").alias("r")
     w = wanted.select("sid", "first", F.col("first.id").alias("id"), F.col("first.row").alias("row"), F.col("first.line").alias("line")).alias("w")
     same = (F.col("r.row") == F.col("w.row")) & (F.col("r.line") == F.col("w.line")) & F.col("r.id").eqNullSafe(F.col("w.id"))
@@ -398,6 +402,11 @@ def token_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
 
 def repeated_lines(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float | str = "0.8") -> DataFrame:
     """(id, row, line) of each line to remove; row is xxhash64 of the text, which tells apart texts of one id."""
+    return _repeated(df, id_col, text_col, threshold).distinct()
+
+
+def _repeated(df: DataFrame, id_col: str, text_col: str, threshold: float | str) -> DataFrame:
+    """repeated_lines(), where lines of rows that repeat come as often as the rows."""
     limit, spark = Fraction(str(threshold)), df.sparkSession
     small_batches(spark)
     docs = _row_key(df, id_col, text_col)
@@ -424,13 +433,13 @@ def repeated_lines(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     decided = early.unionAll(late).distinct().select("sid", F.lit(True).alias("decided"))
     limits = sets.select("sid", "first", "times").join(decided, "sid", "left").where("times > 1 OR decided")
     gone = lines.select("id", "row", "line", "sid").join(limits, "sid").where(F.coalesce(F.col("decided"), F.lit(False)) | (place > F.col("first")))
-    return gone.select("id", "row", "line").distinct()
+    return gone.select("id", "row", "line")
 
 
 def removed_by_document(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float | str = "0.8") -> DataFrame:
     """One row per (id, text) that loses lines: id, row, removed array<int> in order."""
-    gone = repeated_lines(df, id_col, text_col, threshold)
-    return gone.groupBy("id", "row").agg(F.sort_array(F.collect_list("line")).alias("removed"))
+    gone = _repeated(df, id_col, text_col, threshold)
+    return gone.groupBy("id", "row").agg(F.sort_array(F.collect_set("line")).alias("removed"))
 
 
 def without_repeated_lines(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float | str = "0.8") -> DataFrame:
