@@ -169,14 +169,17 @@ def coefficient_reduction(spark, sf):
 @query(f"SELECT i, j, lag, round(c, 6) + 0.0 AS ncc FROM (SELECT i, j, unnest(range(-29, 30)) AS lag, unnest(sim) AS c FROM ({pairs_sql('user_month', ncc_sql('a.x', 'b.x', 30))}))")
 def ncc_lags(spark, sf):
     x = z(spark, sf, "user_month")
-    ids, block, _ = next(pairs.runs(x))
-    shared = spectral.spectra(block)
-    m, n = 30, shared.length
-    rows = map_rows(x, lambda v: {"c": spectral.ncc(spectral.spectra(v), shared)[:, :, np.arange(-(m - 1), m) % n].reshape(len(v), -1)}, {"c": "array<double>"})
-    known = x.sparkSession.createDataFrame([(k, int(q)) for k, q in enumerate(ids)], "at int, j long")
-    far = rows.select(F.col("series_id").alias("i"), F.posexplode("c").alias("p", "ncc"))
-    far = far.withColumn("at", F.floor(F.col("p") / 59).cast("int")).withColumn("lag", (F.col("p") % 59 - 29).cast("long")).join(F.broadcast(known), "at")
-    return far.where("i <= j").select("i", "j", "lag", rnd("ncc").alias("ncc"))
+
+    def part(ids, block):
+        shared = spectral.spectra(block)
+        m, n = 30, shared.length
+        rows = map_rows(x, lambda v: {"c": spectral.ncc(spectral.spectra(v), shared)[:, :, np.arange(-(m - 1), m) % n].reshape(len(v), -1)}, {"c": "array<double>"})
+        known = x.sparkSession.createDataFrame([(k, int(q)) for k, q in enumerate(ids)], "at int, j long")
+        far = rows.select(F.col("series_id").alias("i"), F.posexplode("c").alias("p", "ncc"))
+        far = far.withColumn("at", F.floor(F.col("p") / 59).cast("int")).withColumn("lag", (F.col("p") % 59 - 29).cast("long")).join(F.broadcast(known), "at")
+        return far.where("i <= j").select("i", "j", "lag", rnd("ncc").alias("ncc"))
+
+    return pairs.in_runs(x, part)
 
 
 def _sbd_sql(name: str, where: str = "a.series_id <= b.series_id", right: str | None = None) -> str:
@@ -193,11 +196,14 @@ def _sbd(v: np.ndarray, block: np.ndarray) -> dict:
 @query(f"SELECT i, j, round(dist, 6) + 0.0 AS dist, lag FROM ({_sbd_sql('supp_month')})")
 def sbd_pairs(spark, sf):
     x = z(spark, sf, "supp_month")
-    ids, block, _ = next(pairs.runs(x))
-    known = spark.createDataFrame([(k, int(q)) for k, q in enumerate(ids)], "at int, j long")
-    rows = map_rows(x, lambda v: _sbd(v, block), {"d": "array<double>", "l": "array<double>"})
-    far = rows.select(F.col("series_id").alias("i"), F.posexplode(F.arrays_zip("d", "l")).alias("at", "q")).join(F.broadcast(known), "at")
-    return far.where("i <= j").select("i", "j", rnd("q.d").alias("dist"), F.col("q.l").cast("long").alias("lag"))
+
+    def part(ids, block):
+        known = spark.createDataFrame([(k, int(q)) for k, q in enumerate(ids)], "at int, j long")
+        rows = map_rows(x, lambda v: _sbd(v, block), {"d": "array<double>", "l": "array<double>"})
+        far = rows.select(F.col("series_id").alias("i"), F.posexplode(F.arrays_zip("d", "l")).alias("at", "q")).join(F.broadcast(known), "at")
+        return far.where("i <= j").select("i", "j", rnd("q.d").alias("dist"), F.col("q.l").cast("long").alias("lag"))
+
+    return pairs.in_runs(x, part)
 
 
 def kernel_pairs(spark, sf, name: str, kernel: Kernel) -> DataFrame:
@@ -233,11 +239,14 @@ def _neighbours(spark, sf):
 def shift_kernel_raw(spark, sf):
     """Not normalised, in the form that leaves e to the gamma out."""
     x = z(spark, sf, "supp_month")
-    ids, block, _ = next(pairs.runs(x))
-    s = spectral.spectra(block)
-    rows = map_rows(x, lambda v: {"s": spectral.raw_kernel(spectral.spectra(v), s, np.array([GAMMA]))[0]}, {"s": "array<double>"})
-    known = spark.createDataFrame([(k, int(q)) for k, q in enumerate(ids)], "at int, j long")
-    return rows.select(F.col("series_id").alias("i"), F.posexplode("s").alias("at", "sim")).join(F.broadcast(known), "at").where("i <= j").select("i", "j", F.round("sim", 5).alias("sim"))
+
+    def part(ids, block):
+        s = spectral.spectra(block)
+        rows = map_rows(x, lambda v: {"s": spectral.raw_kernel(spectral.spectra(v), s, np.array([GAMMA]))[0]}, {"s": "array<double>"})
+        known = spark.createDataFrame([(k, int(q)) for k, q in enumerate(ids)], "at int, j long")
+        return rows.select(F.col("series_id").alias("i"), F.posexplode("s").alias("at", "sim")).join(F.broadcast(known), "at").where("i <= j").select("i", "j", F.round("sim", 5).alias("sim"))
+
+    return pairs.in_runs(x, part)
 
 
 def _cut_sql() -> str:
@@ -278,11 +287,14 @@ def warp_sql(name: str, width: int | None = None, on: str = "a.series_id < b.ser
 
 def warp_pairs(spark, sf, name: str, window: float | None = None):
     x = z(spark, sf, name)
-    ids, block, _ = next(pairs.runs(x))
     d = pairs.measure("cdtw", window=window)
-    known = spark.createDataFrame([(k, int(q)) for k, q in enumerate(ids)], "at int, j long")
-    rows = map_rows(x, lambda v: {"d": d(v, block)}, {"d": "array<double>"}, rows=64)
-    return rows.select(F.col("series_id").alias("i"), F.posexplode("d").alias("at", "sim")).join(F.broadcast(known), "at").where("i < j").select("i", "j", rnd("sim").alias("sim"))
+
+    def part(ids, block):
+        known = spark.createDataFrame([(k, int(q)) for k, q in enumerate(ids)], "at int, j long")
+        rows = map_rows(x, lambda v: {"d": d(v, block)}, {"d": "array<double>"}, rows=64)
+        return rows.select(F.col("series_id").alias("i"), F.posexplode("d").alias("at", "sim")).join(F.broadcast(known), "at").where("i < j").select("i", "j", rnd("sim").alias("sim"))
+
+    return pairs.in_runs(x, part)
 
 
 query(_rounded(warp_sql("user_month")), "dtw_pairs")(lambda spark, sf: warp_pairs(spark, sf, "user_month"))
@@ -302,9 +314,15 @@ for _n in ("ddtw", "wdtw", "wddtw", "lcss", "msm", "twe", "erp"):
 
     def _elastic(spark, sf, n=_n):
         x = z(spark, sf, "user_month")
-        ids, block, _ = next(pairs.runs(x))
         d = pairs.measure(n)
-        return map_rows(x, lambda v: {"mean": d(v, block).mean(1)}, {"mean": "double"}, rows=64)
+
+        def part(ids, block):
+            rows = map_rows(x, lambda v: {"total": d(v, block).sum(1)}, {"total": "double"}, rows=64)
+            return rows.select("series_id", F.struct(F.lit(int(ids[0])).alias("first"), F.lit(len(ids)).alias("n"), "total").alias("part"))
+
+        # runs are added in the order of their ids, so that the sum doesn't depend on timing
+        every = pairs.in_runs(x, part).groupBy("series_id").agg(F.array_sort(F.collect_list("part")).alias("parts"))
+        return every.select("series_id", (series.total(F.col("parts.total")) / series.total(F.col("parts.n").cast("array<double>"))).alias("mean"))
 
     query(None, f"elastic_{_n}")(_elastic)
 
@@ -677,24 +695,26 @@ def two_step_knn(spark, sf):
     """Filter by a lower bound on ten spectral numbers, then verify: the k-th smallest bound-side distance first fixes a radius."""
     x = z(spark, sf, "part_month")
     q = x.where("series_id % 10 = 0")
-    ids, block, _ = next(pairs.runs(q))
-    code = reductions.dft(block, 10)
 
-    def run(v: np.ndarray) -> dict:
-        low, d = pairs.ed(reductions.dft(v, 10), code), np.full((len(v), len(block)), np.inf)
-        order = np.argsort(low, axis=0)[:4]  # the block's own best by bound give a radius (one may be the query itself)
-        d0 = np.sqrt(((v[order] - block[None]) ** 2).sum(2))
-        radius = np.sort(d0, axis=0)[-1]
-        i, j = np.nonzero(low <= radius[None] + 1e-9)
-        d[i, j] = np.sqrt(((v[i] - block[j]) ** 2).sum(1))
-        return {"d": d}
-
-    known = spark.createDataFrame([(k, int(i)) for k, i in enumerate(ids)], "at int, query_id long")
-    rows = map_rows(x, run, {"d": "array<double>"}, rows=1024)
-    far = rows.select("series_id", F.posexplode("d").alias("at", "dist")).where("dist < double('infinity')").join(F.broadcast(known), "at").where("query_id <> series_id")
+    def part(ids, block):
+        code = reductions.dft(block, 10)
+
+        def run(v: np.ndarray) -> dict:
+            low, d = pairs.ed(reductions.dft(v, 10), code), np.full((len(v), len(block)), np.inf)
+            order = np.argsort(low, axis=0)[:4]  # the block's own best by bound give a radius (one may be the query itself)
+            d0 = np.sqrt(((v[order] - block[None]) ** 2).sum(2))
+            radius = np.sort(d0, axis=0)[-1]
+            i, j = np.nonzero(low <= radius[None] + 1e-9)
+            d[i, j] = np.sqrt(((v[i] - block[j]) ** 2).sum(1))
+            return {"d": d}
+
+        known = spark.createDataFrame([(k, int(i)) for k, i in enumerate(ids)], "at int, query_id long")
+        rows = map_rows(x, run, {"d": "array<double>"}, rows=1024)
+        return rows.select("series_id", F.posexplode("d").alias("at", "dist")).where("dist < double('infinity')").join(F.broadcast(known), "at").where("query_id <> series_id")
+
     from pyspark.sql.window import Window as W
 
-    far = far.withColumn("dist", F.round("dist", 9)).withColumn("rank", F.row_number().over(W.partitionBy("query_id").orderBy("dist", "series_id")))
+    far = pairs.in_runs(q, part).withColumn("dist", F.round("dist", 9)).withColumn("rank", F.row_number().over(W.partitionBy("query_id").orderBy("dist", "series_id")))
     return far.where("rank <= 3").select("query_id", "series_id", F.col("rank").cast("long").alias("rank"), rnd("dist").alias("dist"))
 
 
@@ -742,10 +762,13 @@ def _pair_query(name: str, f, k: int = 6):
 
     def run(spark, sf, n=name):
         x = z(spark, sf, n)
-        ids, block, _ = next(pairs.runs(x))
-        known = spark.createDataFrame([(q, int(i)) for q, i in enumerate(ids)], "at int, j long")
-        rows = map_rows(x, lambda v: {"d": f(v, block)}, {"d": "array<double>"}, rows=128)
-        return rows.select(F.col("series_id").alias("i"), F.posexplode("d").alias("at", "sim")).join(F.broadcast(known), "at").where("i < j").select("i", "j", rnd("sim", k).alias("sim"))
+
+        def part(ids, block):
+            known = spark.createDataFrame([(q, int(i)) for q, i in enumerate(ids)], "at int, j long")
+            rows = map_rows(x, lambda v: {"d": f(v, block)}, {"d": "array<double>"}, rows=128)
+            return rows.select(F.col("series_id").alias("i"), F.posexplode("d").alias("at", "sim")).join(F.broadcast(known), "at").where("i < j").select("i", "j", rnd("sim", k).alias("sim"))
+
+        return pairs.in_runs(x, part)
 
     return run
 

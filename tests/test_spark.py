@@ -1,11 +1,13 @@
 """Operators on DataFrames: same results whatever the partitioning, edges, persistence, plans, statistics."""
 
+import functools
+
 import numpy as np
 import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
-from kernrep import schemas
+from kernrep import methods, schemas
 from kernrep.functions import spectral
 from kernrep.functions.kernels import Kernel
 from kernrep.operators import cluster, kshape, landmarks, measures, pairs, representation, sampling, search, series, visual
@@ -130,6 +132,26 @@ def test_nearest_in_runs(spark, x, block, monkeypatch):
     assert len(list(pairs.runs(x.withColumn("label", F.lit(0)), 40))) == 4
 
 
+_ALL_PAIRS = ["ncc_lags", "sbd_pairs", "shift_kernel_raw", "dtw_pairs", "cdtw5_pairs", "dft_lb_pairs", "two_step_knn", *(f"elastic_{n}" for n in ("ddtw", "wdtw", "wddtw", "lcss", "msm", "twe", "erp"))]
+
+
+@pytest.mark.parametrize("name", _ALL_PAIRS)
+def test_pair_queries_take_all_runs(spark, monkeypatch, name):
+    few = series.znormalize(walks(spark, 12, 30, seed=6, partitions=2)).withColumn("label", F.lit(0)).cache()
+    monkeypatch.setattr(methods, "z", lambda *a: few)
+    plain = lambda: sorted(tuple(round(v, 6) if isinstance(v, float) else v for v in r) for r in methods.QUERIES[name](spark, "").collect())
+    want = plain()
+    monkeypatch.setattr(pairs, "runs", functools.partial(pairs.runs, most=1 if name == "two_step_knn" else 5))
+    assert plain() == want and want
+
+
+def test_search_goes_by_blocks_of_queries(x, model, monkeypatch):
+    knn, near = (lambda: sorted(map(tuple, search.knn(x, x, model, 2).collect()))), (lambda: sorted(map(tuple, search.range_search(x, x, model, 0.5).collect())))
+    want = knn(), near()
+    monkeypatch.setattr(search, "MOST_QUERIES", 60)
+    assert (knn(), near()) == want and len(want[0]) == 300
+
+
 def test_distributed_kshape(x, block):
     g = kshape.fit(x, 3, 4, refine="gram")
     want = kshape.fit(x.repartition(9), 3, 4, refine="gram")
