@@ -152,6 +152,20 @@ def test_search_goes_by_blocks_of_queries(x, model, monkeypatch):
     assert (knn(), near()) == want and len(want[0]) == 300
 
 
+def test_streams_are_drained_however_long_they_take(spark, tmp_path, monkeypatch):
+    """A wait with a limit is over at once here: what waits without one has all rows."""
+    from pyspark.sql.streaming.query import StreamingQuery
+
+    from kernrep.streaming import events
+
+    wait = StreamingQuery.awaitTermination
+    monkeypatch.setattr(StreamingQuery, "awaitTermination", lambda q, timeout=None: wait(q) if timeout is None else wait(q, 0.001))
+    spark.range(60).select(F.array(*(F.col("id") * k + 1.0 for k in range(4))).alias("values")).write.parquet(str(tmp_path / "s"))
+    stream = lambda: spark.readStream.schema("values array<double>").parquet(str(tmp_path / "s"))
+    assert events.drain(stream()).count() == 60
+    assert events.sketch_sink(stream(), 8).count == 60
+
+
 def test_distributed_kshape(x, block):
     g = kshape.fit(x, 3, 4, refine="gram")
     want = kshape.fit(x.repartition(9), 3, 4, refine="gram")
