@@ -311,6 +311,28 @@ def test_mined_url_rules(spark):
     assert got == {where[i] for i, t in items.items() if any(t.issuperset(s) for s in want)}
 
 
+def test_mined_url_rules_of_any_length(spark):
+    """The bad label needs five tokens together; all item sets are enumerated."""
+    parts = [("n", "x"), ("s", "t"), ("com", "org"), ("a", "b"), ("c", "d")]
+    rows = [(i, "http://{}.{}.{}/{}/{}".format(*p)) for i, p in enumerate(list(itertools.product(*parts)) * 8)]
+    bad = {i: u == "http://n.s.com/a/c" for i, u in rows}
+    df = spark.createDataFrame(rows, "page_id long, url string")
+    labels = spark.createDataFrame(list(bad.items()), "id long, bad boolean")
+    urls = url_rules.parsed(df, "page_id", "url")
+    items = {r.id: set(r.t) for r in urls.select("id", url_rules.tokens().alias("t")).collect()}
+    every, rules = sorted(set().union(*items.values())), {}
+    for n in range(1, max(map(len, items.values())) + 1):
+        for s in itertools.combinations(every, n):
+            held = [i for i, t in items.items() if t.issuperset(s)]
+            hits = sum(bad[i] for i in held)
+            if hits >= 0.02 * len(rows) and hits >= 0.6 * len(held):
+                rules[s] = hits / len(held)
+    want = {s for s, c in rules.items() if not any(set(o) < set(s) and d >= c for o, d in rules.items())}
+    assert {tuple(r["items"]) for r in url_rules.mine(urls, labels, 0.02, 0.6).collect()} == want and {len(s) for s in want} == {5}
+    got = {r.page_id: r.verdict for r in url_rules.judge(df, labels, [], min_support=0.02).collect()}
+    assert got == {i: "block" if b else "allow" for i, b in bad.items()}
+
+
 def test_pipeline(spark, tmp_path):
     import corpus_pipeline as cp
 
