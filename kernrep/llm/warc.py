@@ -12,8 +12,8 @@ the ``response``, the others ``revisit`` it and store no payload, only its diges
 
 Reading parses headers and hashes blocks: rows of unsegmented records where they are, segments after a shuffle by record.
 Null payload: empty. Null ids: their records are read back with a null id, and lose to any other. Rows that repeat an id: with
-equal payloads all with the largest id are responses; with different payloads each is a record of its own, told apart by the
-digest. Null urls become ``urn:no-url``. Line breaks in urls are percent-encoded. Empty table: no archives.
+equal payloads all with the largest id are responses, told apart by a number after the digest from the second on; with different
+payloads each is a record of its own, told apart by the digest. Null urls become ``urn:no-url``. Line breaks in urls are percent-encoded. Empty table: no archives.
 """
 
 from __future__ import annotations
@@ -26,6 +26,7 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window as W
 
 from .common import cut, shared_dir
 
@@ -73,11 +74,22 @@ def plan_records(digests: DataFrame, least_bytes: int) -> DataFrame:
     return d.select("id", "url", "length", "digest", F.when(again, "revisit").otherwise("response").alias("type"), F.when(again, F.col("holder")).alias("refers_to"))
 
 
-def _uri(id_col: Column, digest: Column, chunk: Column | None = None) -> Column:
+def _uri(id_col: Column, digest: Column, n: Column | None = None, chunk: Column | None = None) -> Column:
     parts = [F.lit("urn:record:"), F.coalesce(id_col.cast("string"), F.lit("null")), F.lit(":"), digest]
+    if n is not None:  # the first of rows that repeat id and payload has the plain id, which a revisit refers to
+        parts.append(F.when(n > 0, F.concat(F.lit("."), n.cast("string"))).otherwise(""))
     return F.concat(*parts, *([F.lit(":"), chunk.cast("string")] if chunk is not None else []))
 
 
+def _numbered(rows: DataFrame, repeated: DataFrame | None, id_col: str, sha_col: str, url_col: str) -> DataFrame:
+    """rows with __n: 0, 1, 2 and so on within rows of one id and digest. repeated(__id, __sha): where there is more than one; only those rows are dealt anew."""
+    if repeated is None:
+        return rows.withColumn("__n", F.lit(0))
+    key = rows[id_col].cast("long").eqNullSafe(repeated["__id"]) & (rows[sha_col] == repeated["__sha"])
+    order = W.partitionBy(id_col, sha_col).orderBy(url_col)
+    return rows.join(repeated, key, "left_anti").withColumn("__n", F.lit(0)).unionByName(rows.join(repeated, key, "left_semi").withColumn("__n", F.row_number().over(order) - 1))
+
+
 def record_rows(df: DataFrame, id_col: str = "page_id", url_col: str = "url", payload_col: str = "html", least_bytes: int = 0, chunk_bytes: int = CHUNK_BYTES, archive_bytes: int = ARCHIVE_BYTES) -> DataFrame:
     """(archive, record_id, chunk, chunks, data): the archives' rows, not yet written."""
     plan = cut(plan_records(payload_digests(chunk_rows(df, id_col, url_col, payload_col, chunk_bytes)), least_bytes))
@@ -86,14 +98,20 @@ def record_rows(df: DataFrame, id_col: str = "page_id", url_col: str = "url", pa
     # a revisit needs no payload; a response is found again by id and digest
     text = F.coalesce(F.col(payload_col).cast("string"), F.lit(""))
     source = df.select(F.col(id_col), F.col(url_col), text.alias(payload_col), F.sha1(F.encode(text, "UTF-8")).alias("__sha"))
-    key = plan.where("type = 'revisit'").select(F.col("id").alias("__id"), F.lower(F.hex(_unbase32(F.col("digest")))).alias("__sha")).distinct()
+    sha = F.lower(F.hex(_unbase32(F.col("digest")))).alias("__sha")
+    key = plan.where("type = 'revisit'").select(F.col("id").alias("__id"), sha).distinct()
     stays = source.join(key, source[id_col].cast("long").eqNullSafe(key["__id"]) & (source["__sha"] == key["__sha"]), "left_anti")
-    body = chunk_rows(stays.select(id_col, url_col, payload_col, "__sha").withColumn(url_col, F.to_json(F.struct(F.col(url_col).alias("u"), F.col("__sha").alias("s")))), id_col, url_col, payload_col, chunk_bytes)
-    body = body.withColumn("__j", F.from_json("url", "u string, s string")).select("id", F.col("__j.u").alias("url"), _base32(F.col("__j.s")).alias("digest"), "length", F.lit("response").alias("type"), F.lit(None).cast("long").alias("refers_to"), "chunk", "chunks", "data")
-    again = plan.where("type = 'revisit'").select("id", "url", "digest", "length", "type", "refers_to", F.lit(1).alias("chunk"), F.lit(1).alias("chunks"), F.lit(b"").alias("data"))
+    repeated = cut(plan.groupBy("id", "digest").agg(F.count("*").alias("n")).where("n > 1").select(F.col("id").alias("__id"), sha))
+    repeated = None if repeated.isEmpty() else repeated
+    stays = _numbered(stays, repeated, id_col, "__sha", url_col)
+    told = F.to_json(F.struct(F.col(url_col).alias("u"), F.col("__sha").alias("s"), F.col("__n").alias("n")))
+    body = chunk_rows(stays.select(id_col, url_col, payload_col, "__sha", "__n").withColumn(url_col, told), id_col, url_col, payload_col, chunk_bytes)
+    body = body.withColumn("__j", F.from_json("url", "u string, s string, n int")).select("id", F.col("__j.u").alias("url"), _base32(F.col("__j.s")).alias("digest"), F.col("__j.n").alias("n"), "length", F.lit("response").alias("type"), F.lit(None).cast("long").alias("refers_to"), "chunk", "chunks", "data")
+    again = _numbered(plan.where("type = 'revisit'").withColumn("__sha", sha), repeated, "id", "__sha", "url")
+    again = again.select("id", "url", "digest", F.col("__n").alias("n"), "length", "type", "refers_to", F.lit(1).alias("chunk"), F.lit(1).alias("chunks"), F.lit(b"").alias("data"))
     rows = body.unionByName(again)
     one = F.col("chunk") == 1
-    uri = _uri(F.col("id"), F.col("digest"))
+    uri = _uri(F.col("id"), F.col("digest"), F.col("n"))
     url = F.regexp_replace(F.regexp_replace(F.coalesce("url", F.lit("urn:no-url")), "\r", "%0D"), "\n", "%0A")
 
     def line(name: str, value: Column, when: Column | None = None) -> Column:
@@ -104,7 +122,7 @@ def record_rows(df: DataFrame, id_col: str = "page_id", url_col: str = "url", pa
     header = F.concat(
         F.lit("WARC/1.1" + CRLF),
         line("WARC-Type", F.when(one, F.col("type")).otherwise("continuation")),
-        line("WARC-Record-ID", F.concat(F.lit("<"), F.when(one, uri).otherwise(_uri(F.col("id"), F.col("digest"), F.col("chunk"))), F.lit(">"))),
+        line("WARC-Record-ID", F.concat(F.lit("<"), F.when(one, uri).otherwise(_uri(F.col("id"), F.col("digest"), F.col("n"), F.col("chunk"))), F.lit(">"))),
         line("WARC-Target-URI", url),
         F.lit(f"WARC-Date: {DATE}{CRLF}"),
         line("WARC-Payload-Digest", F.concat(F.lit("sha1:"), F.col("digest")), one),

@@ -5,6 +5,7 @@ import collections
 import hashlib
 import itertools
 import random
+import re
 
 import numpy as np
 import pytest
@@ -167,6 +168,23 @@ def test_warc_round_trip(spark, tmp_path):
     assert warc.round_trip(df.limit(0), path=str(tmp_path / "e")).count() == 0
 
 
+def test_warc_repeated_oversized_rows(spark, tmp_path):
+    """Rows that repeat id and a payload of several chunks are records of their own, and so are repeated revisits."""
+    a, b = "".join(map(str, range(900))), "".join(map(str, range(2000, 2500)))
+    rows = [(7, "u", a), (7, "u", a), (7, "v", a), (None, "u", b), (None, "u", b), (3, "w", a), (3, "w", a), (9, None, "x"), (9, None, "x")]
+    got = warc.round_trip(spark.createDataFrame(rows, "page_id long, url string, html string").repartition(3), chunk_bytes=300, path=str(tmp_path / "t")).collect()
+    sha = lambda t: base64.b32encode(hashlib.sha1(t.encode()).digest()).decode()
+    assert sorted((r.id or 0, r.payload_bytes, r.payload_digest) for r in got) == sorted((p or 0, len(h), sha(h)) for p, _, h in rows)
+    assert all(r.payload_digest == r.declared for r in got) and len({r.record_id for r in got}) == len(rows)
+    assert sorted((r.id, r.refers_to) for r in got if r.record_type == "revisit") == [(3, 7), (3, 7)]
+    assert f"urn:record:7:{sha(a)}" in {r.record_id for r in got}
+    files = warc.export_files(spark, str(tmp_path / "t"), f"file://{tmp_path}/files").collect()
+    raw = b"".join(open(f.file, "rb").read() for f in files)
+    # segments of a record follow one another
+    numbers = [int(n) for n in re.findall(rb"WARC-Segment-Number: (\d+)", raw)]
+    assert all(n == 1 or n == m + 1 for m, n in zip([0, *numbers], numbers))
+
+
 def test_warc_least_bytes(spark, tmp_path):
     df = spark.createDataFrame([(1, "u", "x"), (2, "u", "x"), (3, "u", "long" * 9), (4, "u", "long" * 9)], "page_id long, url string, html string")
     got = {r.id: r.record_type for r in warc.round_trip(df, least_bytes=10, path=str(tmp_path / "t")).collect()}
