@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from .functions import spectral
 from .functions.kernels import Kernel, check_gram
 from .operators import classify, cluster, kshape, landmarks, learned, measures, pairs, reductions, representation, sampling, search, series, tuner, visual
-from .operators.blocks import bounded, map_rows, matrix, sample
+from .operators.blocks import bounded, map_rows, matrix
 from .session import fresh_path
 from .sources import views
 from .sources.views import LENGTH, VIEW_SQL, view
@@ -370,8 +370,8 @@ def afkmc2_proposal(spark, sf):
 
 @query("SELECT 20 AS r, 20.0::DOUBLE AS total")
 def leverage_sum(spark, sf):
-    """Leverage scores of rank 20 sum to 20."""
-    _, block = sample(z(spark, sf, "planted"), 400)
+    """Leverage scores of rank 20 sum to 20, over all rows (refused over 2500: they need the Gram matrix)."""
+    block = matrix(bounded(z(spark, sf, "planted"), 2500).column("values"))
     s = landmarks.leverage(Kernel("shift", {"gamma": GAMMA}).gram(block), 20)
     return spark.createDataFrame([(20, round(float(s.sum()), 6))], "r int, total double")
 
@@ -879,8 +879,8 @@ def _learned(name: str, f):
 
 
 _learned("rws", lambda spark, sf: learned.rws(z(spark, sf, "planted"), 16))
-_learned("sidl", lambda spark, sf: learned.sidl(z(spark, sf, "planted"), 12, rows=300))
-_learned("spiral", lambda spark, sf: learned.spiral(z(spark, sf, "supp_month"), 10, rows=300))
+_learned("sidl", lambda spark, sf: learned.sidl(z(spark, sf, "planted"), 12))
+_learned("spiral", lambda spark, sf: learned.spiral(z(spark, sf, "supp_month"), 10))
 
 
 @query(None)

@@ -4,9 +4,10 @@ from __future__ import annotations
 
 import numpy as np
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from ..functions import elastic
-from .blocks import map_rows, sample
+from .blocks import SAMPLE_ROWS, map_rows, sample
 
 
 def random_series(r: int, longest: int, sigma: float = 1.0, seed: int = 0) -> list[np.ndarray]:
@@ -65,7 +66,7 @@ def sidl_fit(x: np.ndarray, a: int = 20, q: int | None = None, lam: float = 0.1,
     return atoms
 
 
-def sidl(x: DataFrame, a: int = 20, q: int | None = None, lam: float = 0.1, rows: int = 2000, seed: int = 0) -> DataFrame:
+def sidl(x: DataFrame, a: int = 20, q: int | None = None, lam: float = 0.1, rows: int = SAMPLE_ROWS, seed: int = 0) -> DataFrame:
     """(series_id, z): coefficients of all rows under atoms learnt from a bounded sample."""
     atoms = sidl_fit(sample(x, rows)[1], a, q, lam, seed=seed)
     return map_rows(x, lambda v: {"z": sidl_code(v, atoms, lam)[0]}, {"z": "array<double>"}, rows=1024)
@@ -114,19 +115,22 @@ def _least(linear: float, rest: float, own: float) -> float:
     return float(roots[cost.argmin()])
 
 
-def spiral(x: DataFrame, k: int = 20, rows: int = 2000, seed: int = 0) -> DataFrame:
-    """(series_id, z): the factorisation of a bounded sample; other rows by least squares against the sample's nearest 64 anchors."""
-    _, block = sample(x, rows)
+def spiral(x: DataFrame, k: int = 20, rows: int = 2000, near: int = 64, seed: int = 0) -> DataFrame:
+    """(series_id, z): the factorisation of a bounded sample; other rows by least squares against the ``near`` sampled rows nearest to each by DTW."""
+    ids, block = sample(x, rows)
     z = spiral_fit(block, k, seed=seed)
-    anchors, za = block[:64], z[:64]
-    pinv = np.linalg.pinv(za, rcond=1e-6)
-    sq = (anchors**2).sum(1)
+    fitted = x.sparkSession.createDataFrame([(int(i), [float(v) for v in r]) for i, r in zip(ids, z, strict=True)], "series_id long, z array<double>")
+    shared = x.sparkSession.sparkContext.broadcast((block, z, (block**2).sum(1)))
 
     def run(v: np.ndarray) -> dict:
+        anchors, za, sq = shared.value
         d2 = elastic.all_pairs(elastic.dtw, v, anchors, window=0.1) ** 2
-        return {"z": (((v * v).sum(1)[:, None] + sq[None] - d2) / 2) @ pinv.T}
+        at = np.argsort(d2, axis=1, kind="stable")[:, :near]
+        s = ((v * v).sum(1)[:, None] + sq[at] - np.take_along_axis(d2, at, 1)) / 2
+        return {"z": (np.linalg.pinv(za[at], rcond=1e-6) @ s[:, :, None])[:, :, 0]}
 
-    return map_rows(x, run, {"z": "array<double>"}, rows=512)
+    others = x.select("series_id", "values").join(F.broadcast(fitted.select("series_id")), "series_id", "left_anti")
+    return fitted.unionAll(map_rows(others, run, {"z": "array<double>"}, rows=64))
 
 
 class ConvEncoder:

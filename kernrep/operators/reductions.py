@@ -167,7 +167,7 @@ def vq_paa(x: DataFrame, segments: int, codes: int, seed=0) -> DataFrame:
     """Histogram of codebook words over the segments; the codebook is learnt from a bounded sample's segments."""
     from .landmarks import choose_block
 
-    ids, block = sample(x, 2000)
+    ids, block = sample(x)
     cut = [s for s in _segments(block.shape[1], segments)]
     width = min(map(len, cut))
     words = np.concatenate([block[:, s[:width]] for s in cut])

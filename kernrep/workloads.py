@@ -422,7 +422,7 @@ def w21_meter_groups(spark, sf):
     """Days of users grouped by their representation: hourly profile and size of each group."""
     raw = view(spark, sf, "user_day")
     x = series.znormalize(raw)
-    model = representation.learn_representation(x, d=60, gamma=5.0, f=0.95, method="kshape", rows=2000, max_iter=5)
+    model = representation.learn_representation(x, d=60, gamma=5.0, f=0.95, method="kshape", max_iter=5)
     got = cluster.kmeans(model.transform(x), 5)
     hours = raw.join(got, "series_id").select("cluster", F.posexplode("values").alias("hour", "value"))
     return hours.groupBy("cluster", "hour").agg(F.avg("value").alias("mean"), F.count("*").alias("size"))

@@ -7,10 +7,10 @@ import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
-from kernrep import methods, schemas
-from kernrep.functions import spectral
+from kernrep import methods, schemas, workloads
+from kernrep.functions import elastic, spectral
 from kernrep.functions.kernels import Kernel
-from kernrep.operators import cluster, kshape, landmarks, measures, pairs, representation, sampling, search, series, visual
+from kernrep.operators import blocks, cluster, kshape, landmarks, learned, measures, pairs, reductions, representation, sampling, search, series, visual
 from kernrep.plans import lazy
 from kernrep.sources.walks import walks
 
@@ -166,6 +166,38 @@ def test_streams_are_drained_however_long_they_take(spark, tmp_path, monkeypatch
     assert events.sketch_sink(stream(), 8).count == 60
 
 
+@pytest.mark.parametrize("name", ["learned_sidl", "learned_spiral", "leverage_sum", "reduce_vq_paa", "w21_meter_groups"])
+def test_samples_of_learnt_queries(spark, monkeypatch, name):
+    """What the queries learn from: the operators' samples, and all rows for leverage."""
+    few = series.znormalize(walks(spark, 420, 24, seed=6, partitions=2)).cache()
+    taken = []
+
+    def note(x, rows=blocks.SAMPLE_ROWS, *a, real=blocks.sample, **k):
+        taken.append(rows)
+        return real(x, min(rows, 50), *a, **k)
+
+    for m in (learned, reductions, landmarks, representation, methods):
+        monkeypatch.setattr(m, "sample", note, raising=False)
+    monkeypatch.setattr(methods, "z", lambda *a: few)
+    leverage = landmarks.leverage
+    monkeypatch.setattr(landmarks, "leverage", lambda k, r, *a: taken.append(len(k)) or leverage(k, r, *a))
+    (methods.QUERIES | workloads.QUERIES)[name](spark, "/root/testdata/sf0.001")
+    assert taken and min(taken) >= {"learned_spiral": 2000, "leverage_sum": 420}.get(name, blocks.SAMPLE_ROWS)
+
+
+def test_spiral_keeps_fitted_rows_and_places_others_by_nearest(spark):
+    x = series.znormalize(walks(spark, 40, 16, seed=3, partitions=2))
+    ids, block = blocks.sample(x, 30)
+    z = learned.spiral_fit(block, 3)
+    got = {r.series_id: np.array(r.z) for r in learned.spiral(x, 3, rows=30, near=8).collect()}
+    assert len(got) == 40 and all(np.allclose(got[i], v) for i, v in zip(ids, z))
+    for r in x.where(~F.col("series_id").isin([int(i) for i in ids])).collect():
+        v = np.array(r["values"])
+        d2 = elastic.all_pairs(elastic.dtw, v[None], block, window=0.1)[0] ** 2
+        at = np.argsort(d2, kind="stable")[:8]
+        assert np.allclose(got[r.series_id], np.linalg.pinv(z[at], rcond=1e-6) @ ((v @ v + (block[at] ** 2).sum(1) - d2[at]) / 2))
+
+
 def test_distributed_kshape(x, block):
     g = kshape.fit(x, 3, 4, refine="gram")
     want = kshape.fit(x.repartition(9), 3, 4, refine="gram")
