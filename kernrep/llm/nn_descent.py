@@ -8,7 +8,8 @@ other, which are the neighbours' neighbours. Rounds stop when few lists change.
 A list whose every entry passes the threshold is saturated: more links may lie beyond it. Saturated points get lists
 without end: they are compared, in tiles, with all points of their label, so no link of a crowded group is lost and
 no group is gathered in one task. A hashed sample of points is compared in the same tiles as the audit: ``audit`` reports
-found and true links. If an audit misses more than is allowed, the search is repeated with lists of twice the length.
+found and true links. If an audit misses more than is allowed, the search is repeated with lists of twice the length and
+twice the orders, and the links of all tries count; if the last audit fails too, all points are compared in tiles.
 
 Cosine is taken in double precision from the original components. Null labels, null or zero vectors, vectors with null
 or non-finite components: no links. Rows that repeat (same id, same vector) are rows of their own and link with each other.
@@ -189,10 +190,10 @@ def near_duplicates(
     rows, pts = points(df, id_col, vec_col, label_col)
     n = pts.count()
     report: dict = {"points": n}
-    links = None
+    found = links = None
     for attempt in range(tries if n else 0):
         length = k << attempt
-        lists = cut(_nearest(first_lists(pts, orders, window, seed + attempt), length))
+        lists = cut(_nearest(first_lists(pts, orders << attempt, window, seed + attempt), length))
         for r in range(rounds):
             new = cut(_nearest(lists.select("a", "b", "sim").unionAll(local_join(lists, pts, length)), length))
             changed = new.join(lists.select("a", "b"), ["a", "b"], "left_anti").count()
@@ -206,13 +207,19 @@ def near_duplicates(
         sample = pts.where(F.pmod(F.xxhash64("pid", F.lit(seed)), F.lit(audit_share)) == 0)
         asks = cut(pts.join(full, "pid", "left_semi").unionAll(sample).dropDuplicates(["pid"]).select("pid", "label", "vec"))
         exact = cut(in_tiles(asks, pts.select("pid", "label", "vec"), threshold))
-        near = edges.select("a", "b").unionAll(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct()
+        near = edges.select("a", "b").unionAll(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
+        found = near = (near if found is None else near.unionAll(found)).distinct()
         true = exact.join(sample.select(F.col("pid").alias("a")), "a", "left_semi").join(full.select(F.col("pid").alias("a")), "a", "left_anti").select("a", "b")
         want, have = true.count(), true.join(near, ["a", "b"], "left_semi").count()
         report |= {"list": length, "saturated": full.count(), "true": want, "found": have}
-        links = near.unionAll(exact.select("a", "b")).unionAll(exact.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct()
+        new = near.unionAll(exact.select("a", "b")).unionAll(exact.select(F.col("b").alias("a"), F.col("a").alias("b")))
+        links = (new if links is None else new.unionAll(links)).distinct()
         if have >= least_recall * want:
             break
+    else:
+        if n:  # the last audit failed as well: nothing less than all pairs of a label is sure
+            links = cut(in_tiles(pts.select("pid", "label", "vec"), pts.select("pid", "label", "vec"), threshold)).select("a", "b").distinct()
+            report["all_pairs"] = True
     if links is None:
         links = rows.sparkSession.createDataFrame([], "a long, b long")
     links = cut(_verified(links, pts, threshold))

@@ -230,6 +230,19 @@ def test_nn_descent(spark):
     assert nn_descent.near_duplicates(spark.createDataFrame([], "vec_id long, embedding array<double>, label int"))[0].count() == 0
 
 
+@pytest.mark.parametrize("tries", [1, 2])
+def test_nn_descent_with_failed_audits(spark, tries):
+    """Isolated pairs that a narrow search misses: no link is lost when the last audit fails."""
+    x = np.repeat(np.random.default_rng(6).standard_normal((150, 12)), 2, axis=0)
+    x[1::2] *= 1 + 0.05 * np.random.default_rng(7).standard_normal((150, 12))
+    df = spark.createDataFrame([(i, [float(v) for v in r], 1) for i, r in enumerate(x)], "vec_id long, embedding array<double>, label int")
+    u = x / np.linalg.norm(x, axis=1, keepdims=True)
+    near = u @ u.T >= 0.98
+    out, report = nn_descent.near_duplicates(df, k=4, orders=1, window=1, rounds=1, audit_share=3, least_recall=1.1, tries=tries)
+    assert {r.vec_id: r.n_links for r in out.collect()} == dict(enumerate(near.sum(1) - 1)) and near.sum() >= 2 * 300 - 20
+    assert report["all_pairs"]
+
+
 def test_sharding(spark):
     texts = ["x" * (i % 50) for i in range(400)] + [None, "y" * 5000]
     df = docs(spark, texts).unionAll(spark.createDataFrame([(777, f"z{i % 7}" * 20, "en", "s", 0) for i in range(100)], DOCS))
