@@ -1,7 +1,7 @@
 """The experiments, re-expressed on the given tables.
 
-A data set is a view; sets are united into one DataFrame and each is worked on by one task (``per_dataset``), which takes at
-most ``MOST`` series a set: the compared methods need all pairs. The representation itself has no such bound. Where an
+A data set is a view. w01 and w03 take whole views by the distributed operators. In the others sets are united into one DataFrame
+and each is worked on by one task (``per_dataset``), which takes at most ``MOST`` series a set or fewer. The representation itself has no such bound. Where an
 experiment scales, it runs the distributed pipeline.
 """
 
@@ -18,6 +18,7 @@ from pyspark.sql import functions as F
 from .functions import spectral
 from .functions.kernels import Kernel
 from .operators import classify, cluster, kshape, landmarks, learned, measures, pairs, reductions, representation, sampling, search, series, tuner, visual
+from .operators.blocks import map_rows
 from .operators.search import operational_power, pruning_power
 from .schemas import RESULTS
 from .sources.views import view
@@ -80,21 +81,51 @@ def _rep(x, ids, test, **p):
     return m, m.project(x[~test]), m.project(x[test])
 
 
-@query
-def w01_width20_accuracy(spark, sf):
-    """1-NN accuracy: raw shape distance, spectral coefficients and the representation at width 20."""
+def whole(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame, DataFrame]:
+    """(train, test): all rows of a view, z-normalised."""
+    x = series.znormalize(view(spark, sf_dir, name)).select("series_id", "values", "label", "split").cache()
+    return x.where("split <> 'test'"), x.where("split = 'test'")
+
+
+def _nn_score(train: DataFrame, test: DataFrame, dist: Callable) -> float:
+    """1-NN accuracy: the train rows are broadcast in runs, each keeps a test row's nearest; ties to the smaller id."""
+    out = None
+    for ids, block, labels in pairs.runs(train, 2000):
+        shared = train.sparkSession.sparkContext.broadcast((block, labels))
+
+        def run(v: np.ndarray, shared=shared) -> dict:
+            d = np.round(dist(v, shared.value[0]), 9)
+            at = d.argmin(1)
+            return {"d": d[np.arange(len(v)), at], "pred": shared.value[1][at]}
+
+        part = map_rows(test, run, {"d": "double", "pred": "int"}, keep=("series_id", "label"), rows=64).withColumn("first", F.lit(int(ids[0])))
+        out = part if out is None else out.unionAll(part)
+    best = out.groupBy("series_id", "label").agg(F.min_by("pred", F.struct("d", "first")).alias("pred"))
+    return pairs.accuracy(best).first()["accuracy"]
+
+
+def _columns(x: DataFrame, f: Callable[[np.ndarray], np.ndarray]) -> DataFrame:
+    return map_rows(x, lambda v: {"z": f(v)}, {"z": "array<double>"}, keep=("series_id", "label", "split")).withColumnRenamed("z", "values")
 
-    def f(name, x, ids, y, test):
-        out = []
-        (d, s) = timed(pairs.measure("sbd"), x[test], x[~test])
-        out.append((name, "sbd_raw", 0, _score(_nn(d, y[~test]), y[test]), s))
-        (d, s) = timed(lambda: pairs.ed(reductions.dft(x[test], 20), reductions.dft(x[~test], 20)))
-        out.append((name, "dft", 0, _score(_nn(d, y[~test]), y[test]), s))
-        _, a, b = _rep(x, ids, test, k=20)
-        (d, s) = timed(pairs.ed, b, a)
-        return out + [(name, "rep", 0, _score(_nn(d, y[~test]), y[test]), s)]
 
-    return per_dataset(sets(spark, sf), f)
+def _embedded(model, x: DataFrame) -> DataFrame:
+    return model.transform(x, ("series_id", "label", "split")).withColumnRenamed("z", "values")
+
+
+@query
+def w01_width20_accuracy(spark, sf):
+    """1-NN accuracy over whole views: raw shape distance, spectral coefficients and the representation at width 20."""
+    out = []
+    for name in LABELLED:
+        train, test = whole(spark, sf, name)
+        p, s = timed(_nn_score, train, test, pairs.measure("sbd"))
+        out.append((name, "sbd_raw", 0, p, s))
+        p, s = timed(_nn_score, *(_columns(x, lambda v: reductions.dft(v, 20)) for x in (train, test)), pairs.ed)
+        out.append((name, "dft", 0, p, s))
+        m = representation.learn_representation(train, d=40, gammas=(1.0, 2.0, 5.0, 10.0, 20.0), k=20)
+        p, s = timed(_nn_score, _embedded(m, train), _embedded(m, test), pairs.ed)
+        out.append((name, "rep", 0, p, s))
+    return spark.createDataFrame(out, RESULTS)
 
 
 @query
@@ -111,16 +142,13 @@ def w02_energy_curve(spark, sf):
 
 @query
 def w03_gamma_sweep(spark, sf):
-    """Per gamma: components for 90 % of the variance and 1-NN accuracy with them."""
-
-    def f(name, x, ids, y, test):
-        out = []
-        for g in tuner.GRID:
-            m, a, b = _rep(x, ids, test, gamma=float(g), f=0.9, method="random")
-            out.append((name, float(g), m.k, _score(_nn(pairs.ed(b, a), y[~test]), y[test])))
-        return out
-
-    return per_dataset(sets(spark, sf, ("planted",)), f, "dataset string, gamma double, k int, accuracy double")
+    """Per gamma: components for 90 % of the variance and 1-NN accuracy with them, over the whole view."""
+    train, test = whole(spark, sf, "planted")
+    out = []
+    for g in tuner.GRID:
+        m = representation.learn_representation(train, d=40, gamma=float(g), f=0.9, method="random")
+        out.append(("planted", float(g), m.k, _nn_score(_embedded(m, train), _embedded(m, test), pairs.ed)))
+    return spark.createDataFrame(out, "dataset string, gamma double, k int, accuracy double")
 
 
 def _kernel_svm(x, y, test, kernel):
@@ -206,7 +234,7 @@ def w08_error_by_landmarks(spark, sf):
     """Error for 10 to 100 landmarks by every dictionary method."""
 
     def f(name, x, ids, y, test):
-        return [(name, m, d, *timed(_dictionary_error, x, ids, d, m)) for d in range(10, 101, 30) for m in landmarks.METHODS[:-1]]
+        return [(name, m, d, *timed(_dictionary_error, x, ids, d, m)) for d in range(10, 101, 10) for m in landmarks.METHODS[:-1]]
 
     return per_dataset(sets(spark, sf, ("part_month", "planted"), 300), f)
 

@@ -198,6 +198,34 @@ def test_spiral_keeps_fitted_rows_and_places_others_by_nearest(spark):
         assert np.allclose(got[r.series_id], np.linalg.pinv(z[at], rcond=1e-6) @ ((v @ v + (block[at] ** 2).sum(1) - d2[at]) / 2))
 
 
+@pytest.mark.parametrize("name", ["w01_width20_accuracy", "w03_gamma_sweep"])
+def test_workloads_over_whole_views(spark, monkeypatch, name):
+    """More rows than MOST; the test rows past it are what spectral coefficients and raw shapes are scored on, too."""
+    x = series.znormalize(walks(spark, 500, 24, seed=8, partitions=2)).withColumn("label", (F.col("series_id") % 3).cast("int")).withColumn("split", F.when(F.col("series_id") % 5 == 0, "test").otherwise("train"))
+    monkeypatch.setattr(workloads, "view", lambda *a: x)
+    monkeypatch.setattr(workloads, "LABELLED", ("a",))
+    monkeypatch.setattr(workloads.tuner, "GRID", (5,))
+    seen = []
+    count = pairs.accuracy
+    monkeypatch.setattr(pairs, "accuracy", lambda p: seen.append(p.count()) or count(p))
+    got = workloads.QUERIES[name](spark, "").collect()
+    assert seen == [100] * (3 if name.startswith("w01") else 1)
+    if name.startswith("w01"):
+        p = x.orderBy("series_id").toPandas()
+        v, y, test = np.array(p["values"].tolist()), p["label"].to_numpy(), (p["split"] == "test").to_numpy()
+        for method, d in (("sbd_raw", pairs.measure("sbd")(v[test], v[~test])), ("dft", pairs.ed(reductions.dft(v[test], 20), reductions.dft(v[~test], 20)))):
+            want = (y[~test][np.round(d, 9).argmin(1)] == y[test]).mean()
+            assert [r.score for r in got if r.method == method] == [pytest.approx(want)]
+
+
+def test_landmark_sweep_has_every_step(spark, monkeypatch):
+    x = series.znormalize(walks(spark, 110, 16, seed=8, partitions=1)).select(F.lit("a").alias("dataset"), "series_id", "values", F.lit(0).alias("label"), F.lit("train").alias("split"))
+    monkeypatch.setattr(workloads, "sets", lambda *a: x)
+    monkeypatch.setattr(workloads.landmarks, "METHODS", ("random", "kmeans"))
+    got = workloads.QUERIES["w08_error_by_landmarks"](spark, "").collect()
+    assert sorted({r.run for r in got}) == list(range(10, 101, 10))
+
+
 def test_distributed_kshape(x, block):
     g = kshape.fit(x, 3, 4, refine="gram")
     want = kshape.fit(x.repartition(9), 3, 4, refine="gram")
