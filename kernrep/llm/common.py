@@ -26,9 +26,21 @@ def shared_dir(spark: SparkSession) -> str:
             warehouse = spark.conf.get("spark.sql.warehouse.dir")
             named = tempfile.mkdtemp(prefix="checkpoint-") if sc.master.startswith("local") else f"{warehouse}/_checkpoints"
         sc.setCheckpointDir(named)
+    _end_with(spark, sc.getCheckpointDir())
     return sc.getCheckpointDir()
 
 
+_ENDING: set[str] = set()
+
+
+def _end_with(spark: SparkSession, path: str) -> None:
+    """Let the application's own checkpoint folder, which holds all that cut() and stored() write, go when the application ends."""
+    if path not in _ENDING:
+        _ENDING.add(path)
+        where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(where)
+
+
 def cut(df: DataFrame) -> DataFrame:
     """Write df to the shared checkpoint folder and go on from there, so that a lost executor costs no recomputation."""
     shared_dir(df.sparkSession)
@@ -48,7 +60,10 @@ TEXT_BATCH_ROWS = 1000
 
 
 def small_batches(spark: SparkSession) -> None:
-    """Arrow batches of few rows: of long texts ten thousand at once would take the executors' memory beside the heap."""
+    """Arrow batches of few rows: of long texts ten thousand at once would take the executors' memory beside the heap.
+
+    The session keeps the setting, because plans read it when they run, which is after an operator has returned.
+    """
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(TEXT_BATCH_ROWS))
 
 
@@ -63,7 +78,8 @@ def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
 
     Alternates large-star and small-star steps (Kiveris et al., 2014) until no edge changes. A hub's edges are never
     gathered: its smallest neighbour is a partially aggregated minimum, and the join that brings it back is one that
-    adaptive execution may split. Loops are dropped; an empty input gives an empty result.
+    adaptive execution may split. Loops are dropped; an empty input gives an empty result. Rounds grow with the logarithm
+    of the longest chain; an error, not an unfinished result, follows if ``max_rounds`` of them don't suffice.
     """
     e = cut(
         edges.where("a IS NOT NULL AND b IS NOT NULL AND a <> b")
@@ -86,5 +102,7 @@ def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
         if tuple(now) == before:
             break
         before = tuple(now)
+    else:
+        raise RuntimeError(f"components are unfinished after {max_rounds} rounds")
     roots = e.select(F.col("b").alias("node")).distinct()
     return e.select(F.col("a").alias("node"), F.col("b").alias("root")).unionAll(roots.select("node", F.col("node").alias("root")))
