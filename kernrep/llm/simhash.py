@@ -1,16 +1,19 @@
 """SimHash near-duplicates (operator 2) by segment popcounts.
 
-A fingerprint is mapped to the vector of its 16 four-bit segments' bit counts. The Manhattan distance of two such
-vectors never exceeds the Hamming distance of the fingerprints, so a range join on the integer grid with radius 2 loses
-no link. Two grid points at most 2 apart share a point at most 1 from both, so each fingerprint stands in at most 33
-cells and meets its partners by an equality join; the exact distance is checked in the join.
+A fingerprint is mapped to the vector of its segments' bit counts. The Manhattan distance of two such vectors never
+exceeds the Hamming distance of the fingerprints, so a range join on the integer grid with radius 2 loses no link. Two
+grid points at most 2 apart share a point at most 1 from both, so each fingerprint stands in the cells at most 1 from its
+own point and meets its partners by an equality join; the exact distance is checked in the join.
 
-A cell with more than ``dense`` fingerprints isn't paired. Its fingerprints go by the same midpoint argument on bits: two
-at most 2 bits apart share a word at most one bit from both, and at most 65 fingerprints stand around one word. Each
-such word links its fingerprints to the smallest one, which keeps every component whole in linear space.
+Segments have 4 bits first. Fingerprints of a cell that holds more than ``dense`` of them are told apart by segments of 2
+bits, and where that still leaves crowded cells by segments of one bit, on whose grid the bound is the Hamming distance itself
+and a cell holds at most 65 fingerprints. There each cell links its fingerprints to the smallest one, which keeps
+components whole in linear space. Two partners that share a crowded cell both go on, so no link is lost on the way.
 
 Only distinct fingerprints are joined; copies come in at the end. Null or empty texts have fingerprint zero and link like
-any other. Rows with a null id keep their row; they take part in links but never give a component its id.
+any other. Rows with a null id keep their row; they take part in links but never give a component its id. Rows that repeat
+are rows of their own. Very long texts: memory in proportion to the text. Columns of df other than the two named are not
+read, so none can clash. Empty table: no rows.
 """
 
 from __future__ import annotations
@@ -20,12 +23,13 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import connected_components, cut, small_batches
 
-SEGMENTS, SEGMENT_BITS = 16, 4
+#: Bits of a segment, from the coarsest grid to the finest.
+SEGMENT_BITS = (4, 2, 1)
 RADIUS = 2
 
 
@@ -57,65 +61,75 @@ def _majority(parts: list[np.ndarray]) -> int:
 
 
 def fingerprints(df: DataFrame, id_col: str, text_col: str, width: int) -> DataFrame:
-    """(id, fp): fp is the fingerprint as a signed long."""
+    """(id, row, fp): row is xxhash64 of the text, fp the fingerprint as a signed long."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            fp = np.fromiter((fingerprint(t or b"", width) for t in b.column(1).cast(pa.binary()).to_pylist()), dtype=np.uint64, count=len(b))
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fp.view(np.int64))], names=["id", "fp"])
+            fp = np.fromiter((fingerprint(t or b"", width) for t in b.column(2).cast(pa.binary()).to_pylist()), dtype=np.uint64, count=len(b))
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(fp.view(np.int64))], names=["id", "row", "fp"])
 
     small_batches(df.sparkSession)
-    return df.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "id long, fp long")
+    text = F.col(text_col).cast("string")
+    return df.select(F.col(id_col).cast("long").alias("id"), F.xxhash64(text).alias("row"), text.alias("text")).mapInArrow(run, "id long, row long, fp long")
 
 
-def _counts() -> list[Column]:
-    return [F.bit_count(F.shiftrightunsigned("fp", SEGMENT_BITS * s).bitwiseAND(F.lit((1 << SEGMENT_BITS) - 1))).cast("long") for s in range(SEGMENTS)]
-
-
-def _cells(base: int = SEGMENT_BITS + 1) -> Column:
-    """The grid points at most one from a fingerprint's counts, each as one number."""
-    unit = [base**s for s in range(SEGMENTS)]
-    c = [F.col(f"c{s}") for s in range(SEGMENTS)]
-    own = sum((c[s] * unit[s] for s in range(1, SEGMENTS)), c[0])
-    down = [F.when(c[s] > 0, F.col("own") - unit[s]) for s in range(SEGMENTS)]
-    up = [F.when(c[s] < SEGMENT_BITS, F.col("own") + unit[s]) for s in range(SEGMENTS)]
-    return own, F.array(F.col("own"), *down, *up)
+def _cells(fps: DataFrame, bits: int) -> DataFrame:
+    """(fp, cell): the grid points at most one from a fingerprint's counts in segments of so many bits, each as one number."""
+    if bits == 1:  # the grid's points are the words themselves
+        near = [F.col("fp").bitwiseXOR(F.lit(1 << i if i < 63 else -(1 << 63)).cast("long")) for i in range(64)]
+        return fps.select("fp", F.explode(F.array(F.col("fp"), *near)).alias("cell"))
+    n, unit = 64 // bits, [(bits + 1) ** s for s in range(64 // bits)]
+    counts = [F.bit_count(F.shiftrightunsigned("fp", bits * s).bitwiseAND(F.lit((1 << bits) - 1))).cast("long").alias(f"c{s}") for s in range(n)]
+    c = [F.col(f"c{s}") for s in range(n)]
+    own = fps.select("fp", *counts).withColumn("own", sum((c[s] * unit[s] for s in range(1, n)), c[0]))
+    steps = [F.when(c[s] > 0, F.col("own") - unit[s]) for s in range(n)] + [F.when(c[s] < bits, F.col("own") + unit[s]) for s in range(n)]
+    return own.select("fp", F.explode(F.array(F.col("own"), *steps)).alias("cell")).where("cell IS NOT NULL")
 
 
 def links(fps: DataFrame, dense: int = 48) -> DataFrame:
     """Edges (a, b) between distinct fingerprints ``fps(fp)`` whose components are those of all pairs at most 2 bits apart."""
-    own, around = _cells()
-    cells = (
-        fps.select("fp", *(c.alias(f"c{s}") for s, c in enumerate(_counts())))
-        .withColumn("own", own)
-        .select("fp", F.explode(around).alias("cell"))
-        .where("cell IS NOT NULL")
-    )
-    met = cells.groupBy("cell").agg(F.count("*").alias("n")).where("n > 1")
-    live = cut(cells.join(met, "cell"))
-    few = live.where(F.col("n") <= dense)
-    a, b = few.select("cell", F.col("fp").alias("a")), few.select("cell", F.col("fp").alias("b"))
-    pairs = a.join(b, (a["cell"] == b["cell"]) & (F.col("a") < F.col("b")) & (F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= RADIUS)).select("a", "b")
-    crowd = live.where(F.col("n") > dense).select("fp").distinct()
-    near = F.array(F.col("fp"), *(F.col("fp").bitwiseXOR(F.lit(1 << i if i < 63 else -(1 << 63)).cast("long")) for i in range(64)))
-    stars = (
-        crowd.select("fp", F.explode(near).alias("mid"))
-        .groupBy("mid")
-        .agg(F.collect_set("fp").alias("fps"))  # at most 65
-        .where(F.size("fps") > 1)
-        .select(F.array_min("fps").alias("a"), F.explode("fps").alias("b"))
-        .where("a <> b")
-    )
-    return pairs.unionAll(stars).distinct()
-
-
-def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, dense: int = 48) -> DataFrame:
-    """One row per row of df: id_col, fp (signed), component_id (smallest id reachable over links of at most 2 bits)."""
+    out, left = None, fps.select("fp")
+    for bits in SEGMENT_BITS:
+        cells = _cells(left, bits)
+        if bits == 1:
+            around = cells.groupBy("cell").agg(F.collect_set("fp").alias("fps")).where(F.size("fps") > 1)  # at most 65
+            new = around.select(F.array_min("fps").alias("a"), F.explode("fps").alias("b")).where("a <> b")
+        else:
+            met = cells.groupBy("cell").agg(F.count("*").alias("n")).where("n > 1")
+            live = cut(cells.join(met, "cell"))
+            few = live.where(F.col("n") <= dense)
+            a, b = few.select("cell", F.col("fp").alias("a")), few.select("cell", F.col("fp").alias("b"))
+            new = a.join(b, (a["cell"] == b["cell"]) & (F.col("a") < F.col("b")) & (F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= RADIUS)).select("a", "b")
+            left = cut(live.where(F.col("n") > dense).select("fp").distinct())
+        out = new if out is None else out.unionAll(new)
+        if left.isEmpty():
+            break
+    return out.distinct()
+
+
+def components(df: DataFrame, id_col: str, text_col: str, width: int, dense: int) -> DataFrame:
+    """(id, row, fp, root, component_id): root is the component's smallest fingerprint, which no other component has."""
     of = cut(fingerprints(df, id_col, text_col, width))
     distinct = cut(of.groupBy("fp").agg(F.min("id").alias("low")))
     comps = connected_components(links(distinct.select("fp"), dense))
-    joined = distinct.join(comps, distinct["fp"] == comps["node"]).select("fp", "low", "root")
+    joined = distinct.join(comps, distinct["fp"] == comps["node"], "left").select("fp", "low", F.coalesce("root", "fp").alias("root"))
     lowest = joined.groupBy("root").agg(F.min("low").alias("component_id"))
-    linked = joined.join(lowest, "root").select("fp", "component_id")
-    ids = distinct.join(linked, "fp", "left").select("fp", F.coalesce("component_id", "low").alias("component_id"))
-    return of.join(ids, "fp").select(F.col("id").alias(id_col), "fp", "component_id")
+    return of.join(joined.join(lowest, "root").select("fp", "root", "component_id"), "fp")
+
+
+def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, dense: int = 48) -> DataFrame:
+    """One row per row of df: id_col, fp (signed), component_id (smallest id reachable over links of at most 2 bits)."""
+    return components(df, id_col, text_col, width, dense).select(F.col("id").alias(id_col), "fp", "component_id")
+
+
+def one_of_each(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, dense: int = 48) -> DataFrame:
+    """Of each component the row of smallest (id, row hash), with df's columns; null ids come last, so each component keeps one row.
+
+    Components that share an id are told apart by their fingerprints. Of rows that repeat in id and text any one stays.
+    """
+    found = components(df, id_col, text_col, width, dense)
+    first = found.groupBy("root").agg(F.min(F.struct(F.col("id").isNull().alias("no_id"), "id", "row")).alias("k"))
+    first = first.select(F.col("k.id").alias("__id"), F.col("k.row").alias("__row"))
+    keyed = df.withColumns({"__simhash_id": F.col(id_col).cast("long"), "__simhash_row": F.xxhash64(F.col(text_col).cast("string"))})
+    kept = keyed.join(first, keyed["__simhash_id"].eqNullSafe(first["__id"]) & (keyed["__simhash_row"] == first["__row"]), "left_semi")
+    return kept.dropDuplicates(["__simhash_id", "__simhash_row"]).select([F.col(f"`{c}`") for c in df.columns])
