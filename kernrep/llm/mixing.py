@@ -6,13 +6,16 @@ been given to the node's own siblings one level up, because capacities are summe
 whole epochs of its documents and the prefix of one more epoch, whose order is seeded by (seed, epoch, document).
 
 The share of the siblings is the exact water level, found with windows over the tree's nodes (never over documents):
-children fill up in the order of capacity / weight. The prefix of a leaf is cut by the token counts of its md5
-buckets first and then by a running sum inside one bucket, so a leaf with a third of all rows is no single task.
+children fill up in the order of capacity / weight. The prefix of a leaf is narrowed down: by the token counts of its md5
+buckets, then of the documents' places in the one bucket that holds the end, then of row hashes of that one place, and
+only then by a running sum over rows. So neither a leaf with a third of all rows nor an id that so many rows share is a single task.
 
 Null tree columns are a value of their own (the string ``null``); null text has no tokens; documents without tokens are kept
-as often as whole epochs are, and in the last one where the prefix reaches them. The document that crosses the budget is
-taken if at least half of its tokens fit. Weights not given are 1; weight 0 takes nothing. Rows that repeat are
-told apart by a row hash and, where they are wholly equal, ordered arbitrarily but alike. Empty table: no rows.
+as often as whole epochs are, and in the last one where the prefix reaches them. The document in which the prefix ends has
+the number of its tokens before the end in ``cut``; as a whole document it is taken if at least half of its tokens fit. Weights not
+given are 1; weight 0 takes nothing. Rows that repeat are told apart by a row hash and, where they are wholly
+equal, ordered arbitrarily but alike. Columns that aren't named are not read, so none can clash. Very long texts: only their
+number of tokens is kept. Empty table: no rows.
 """
 
 from __future__ import annotations
@@ -74,10 +77,11 @@ def choose(
     df: DataFrame, levels: Sequence[tuple[str, Column]], weights: Mapping[str, Mapping[str, float]], share: float = 1.0, epochs: int = 4, seed: int = 7,
     id_col: str = "doc_id", tokens: Column | None = None, row: Column | None = None,
 ) -> DataFrame:
-    """One row per row of df: __id, __row, the levels, __tokens, copies (how many times the mixture takes it).
+    """One row per row of df: __id, __row, the levels, __tokens, copies (how many times the mixture takes it), epoch, place, cut.
 
     levels: names and expressions from the root down; share: the mixture's tokens as a part of all tokens; row: tells apart
-    rows of one id (hash of text by default).
+    rows of one id (hash of text by default). epoch: the number of the leaf's last, partial epoch; place: where the document
+    stands in that epoch's order; cut: tokens of the document in which the prefix ends, null for all others.
     """
     names = [n for n, _ in levels]
     docs = cut(
@@ -93,17 +97,41 @@ def choose(
     plan = budgets(leaves, names, float(every) * share, weights, epochs)
     whole = F.when(F.col("tokens") > 0, F.floor(F.col("budget") / F.col("tokens") + 1e-9)).otherwise(0).cast("long")
     plan = cut(plan.select(*names, whole.alias("whole"), F.round(F.col("budget") - whole * F.col("tokens")).cast("long").alias("rest")))
-    d = docs.join(plan, names)
-    order = F.md5(F.concat_ws(":", F.lit(str(seed)), F.col("whole").cast("string"), F.coalesce(F.col("__id").cast("string"), F.lit("null"))))
-    d = d.withColumn("__order", order).withColumn("__bucket", F.substring("__order", 1, BUCKET_DIGITS))
-    sums = d.groupBy(*names, "__bucket").agg(F.sum("__tokens").alias("__t"))  # at most 16**BUCKET_DIGITS rows a leaf
-    before = F.coalesce(F.sum("__t").over(W.partitionBy(*names).orderBy("__bucket").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
-    starts = sums.withColumn("__before", before)
-    d = d.join(starts, [*names, "__bucket"])
-    sure, never = F.col("__before") + F.col("__t") <= F.col("rest"), F.col("__before") >= F.col("rest")
-    settled = d.where(sure | never).withColumn("extra", sure.cast("long"))
-    inside = W.partitionBy(*names, "__bucket").orderBy("__order", "__row").rowsBetween(W.unboundedPreceding, -1)
-    split = d.where(~sure & ~never).withColumn("__before", F.col("__before") + F.coalesce(F.sum("__tokens").over(inside), F.lit(0)))
-    split = split.withColumn("extra", (F.col("rest") - F.col("__before") >= F.greatest(F.lit(1), F.col("__tokens") / 2)).cast("long"))
-    out = settled.unionByName(split)
-    return out.select("__id", "__row", *names, "__tokens", (F.col("whole") + F.col("extra")).alias("copies"))
+    place = F.md5(F.concat_ws(":", F.lit(str(seed)), F.col("whole").cast("string"), F.coalesce(F.col("__id").cast("string"), F.lit("null"))))
+    left = docs.join(plan, names).withColumn("__place", place).withColumn("__before", F.lit(0).cast("long"))
+    parts = []
+    # each step's groups stand in the order of (place, row); a leaf's end lies in one of them, and only that one goes on
+    for k, group in enumerate((F.substring("__place", 1, BUCKET_DIGITS), F.col("__place"), F.shiftright("__row", 52))):
+        left = left.withColumn("__group", group)
+        sums = left.groupBy(*names, "__group").agg(F.sum("__tokens").alias("__t"))
+        upto = W.partitionBy(*names).orderBy("__group").rowsBetween(W.unboundedPreceding, -1)
+        starts = sums.select(*names, "__group", "__t", F.coalesce(F.sum("__t").over(upto), F.lit(0)).alias("__more"))
+        left = left.join(starts, [*names, "__group"]).withColumn("__before", F.col("__before") + F.col("__more"))
+        sure, never = F.col("__before") + F.col("__t") <= F.col("rest"), F.col("__before") >= F.col("rest")
+        parts.append(left.where(sure | never).withColumn("extra", sure.cast("long")).withColumn("__ends", F.lit(False)).drop("__group", "__t", "__more"))
+        left = left.where(~sure & ~never).drop("__group", "__t", "__more")
+        left = cut(left) if k == 0 else left
+    inside = W.partitionBy(*names).orderBy("__place", "__row").rowsBetween(W.unboundedPreceding, -1)
+    left = left.withColumn("__before", F.col("__before") + F.coalesce(F.sum("__tokens").over(inside), F.lit(0)))
+    fits = F.col("rest") - F.col("__before")
+    parts.append(left.withColumn("extra", (fits >= F.greatest(F.lit(1), F.col("__tokens") / 2)).cast("long")).withColumn("__ends", F.lit(True)))
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.unionByName(p)
+    out = out.withColumn("cut", F.when(F.col("__ends") & (fits > 0) & (fits < F.col("__tokens")), fits))
+    return out.select("__id", "__row", *names, "__tokens", (F.col("whole") + F.col("extra")).alias("copies"), F.col("whole").alias("epoch"), F.col("__place").alias("place"), "cut")
+
+
+def taken(df: DataFrame, mixed: DataFrame, id_col: str = "doc_id", row: Column | None = None) -> DataFrame:
+    """Rows of df that a mixture of one epoch takes, with df's columns, decided by id and row hash: as many of rows that repeat as are taken."""
+    key = {"__mix_id": F.col(id_col), "__mix_row": F.xxhash64("text") if row is None else row}
+    counts = mixed.groupBy("__id", "__row").agg(F.count("*").alias("__n"), F.count_if(F.col("copies") > 0).alias("__k")).where("__k > 0")
+    counts = cut(counts)
+    same = F.col("__mix_id").eqNullSafe(F.col("__id")) & (F.col("__mix_row") == F.col("__row"))
+    keyed, columns = df.withColumns(key), [F.col(f"`{c}`") for c in df.columns]
+    out = keyed.join(counts.where("__k = __n"), same, "left_semi").select(columns)
+    some = counts.where("__k < __n")
+    if some.isEmpty():
+        return out
+    nth = F.row_number().over(W.partitionBy("__id", "__row").orderBy(F.lit(0)))
+    return out.unionAll(keyed.join(some, same).withColumn("__nth", nth).where("__nth <= __k").select(columns))
