@@ -4,16 +4,18 @@ An archive is a table with a row per chunk: (archive, record_id, chunk, chunks,
 order of their chunk numbers are that record's bytes in WARC/1.1; the rows of an archive one after the other are a WARC
 file. A payload over ``chunk_bytes`` becomes a segmented record: the first chunk carries the record's own header, the
 others are ``continuation`` records, each with its segment number, the last with the total length. So every row
-is a whole WARC record of bounded size, and no task holds a record's payload beyond the text cell that it came from.
+is a whole WARC record of bounded size. A payload is held only as the text cell that it came from: chunks are windows on that
+cell's bytes and leave Python a bounded number at a time.
 
-Digests are SHA-1 over the payload's chunks in order, carried from one row to the next by the reading task, so records
+Digests are SHA-1 over the payload's chunks in order; on reading they are carried from one row to the next, so records
 are never put together. Payloads that are equal (digest and length) are written once: the record with the largest id is
 the ``response``, the others ``revisit`` it and store no payload, only its digest, length and the record they refer to.
 
 Reading parses headers and hashes blocks: rows of unsegmented records where they are, segments after a shuffle by record.
 Null payload: empty. Null ids: their records are read back with a null id, and lose to any other. Rows that repeat an id: with
 equal payloads all with the largest id are responses, told apart by a number after the digest from the second on; with different
-payloads each is a record of its own, told apart by the digest. Null urls become ``urn:no-url``. Line breaks in urls are percent-encoded. Empty table: no archives.
+payloads each is a record of its own, told apart by the digest. Null urls become ``urn:no-url``. Line breaks in urls are percent-encoded. Only the
+three named columns are read, so no other column can clash. Empty table: no archives.
 """
 
 from __future__ import annotations
@@ -23,47 +25,76 @@ import hashlib
 import uuid
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window as W
 
-from .common import cut, shared_dir
+from .common import cut, shared_dir, small_batches
 
 CHUNK_BYTES, ARCHIVE_BYTES = 1 << 18, 1 << 26
+#: Chunks that leave Python in one batch.
+CHUNKS_AT_ONCE = 128
 CRLF = "\r\n"
 #: Fixed value: the date written to records, as the tables have none.
 DATE = "2024-01-01T00:00:00Z"
 
 
-def chunk_rows(df: DataFrame, id_col: str, url_col: str, payload_col: str, chunk_bytes: int) -> DataFrame:
-    """(id, url, row, chunk from 1, chunks, length, data): a row per chunk of the payload's UTF-8; an empty payload has one chunk."""
-    b = F.encode(F.coalesce(F.col(payload_col).cast("string"), F.lit("")), "UTF-8")
-    p = df.select(F.col(id_col).cast("long").alias("id"), F.col(url_col).cast("string").alias("url"), b.alias("b"))
-    p = p.withColumn("length", F.octet_length("b").cast("long")).withColumn("chunks", F.greatest(F.lit(1), F.ceil(F.col("length") / chunk_bytes)).cast("int"))
-    piece = F.transform(F.sequence(F.lit(1), F.col("chunks")), lambda i: F.struct(i.alias("chunk"), F.substring(F.col("b"), (i - 1) * chunk_bytes + 1, F.lit(chunk_bytes)).alias("data")))
-    return p.select("id", "url", "chunks", "length", F.explode(piece).alias("c")).select("id", "url", "chunks", "length", "c.chunk", "c.data")
+def chunk_rows(df: DataFrame, payload_col: str, chunk_bytes: int, carry: tuple[str, ...] = ()) -> DataFrame:
+    """(carry, length, chunk from 1, chunks, data): a row per chunk of the payload's UTF-8; an empty payload has one chunk.
 
+    Chunks are windows on the batch's own buffer: nothing is copied until a few of them at a time are written out.
+    """
+    inner = df.select(*carry, F.coalesce(F.col(payload_col).cast("string"), F.lit("")).alias("__payload"))
+    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in inner.schema.fields[:-1]), "length long, chunk int, chunks int, data binary"])
+    names = [*carry, "length", "chunk", "chunks", "data"]
 
-def payload_digests(chunks: DataFrame) -> DataFrame:
-    """(id, url, length, digest) from chunk rows as chunk_rows() makes them: a record's rows follow each other in one task."""
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            ends, data = _buffers(b.column(b.num_columns - 1))
+            length = np.diff(ends)
+            n = np.maximum(1, -(-length // chunk_bytes))
+            row = np.repeat(np.arange(len(length)), n)
+            k = np.arange(len(row)) - np.repeat(np.cumsum(n) - n, n)
+            cuts = np.r_[ends[:-1][row] + k * chunk_bytes, ends[-1:]]
+            for i in range(0, len(row), CHUNKS_AT_ONCE):
+                some = slice(i, i + CHUNKS_AT_ONCE)
+                at, m = pa.array(row[some]), len(row[some])
+                offsets = (cuts[i : i + m + 1] - cuts[i]).astype(np.int32)
+                chunks = pa.Array.from_buffers(pa.binary(), m, [None, pa.py_buffer(offsets), data.slice(int(cuts[i]), int(offsets[-1]))])
+                yield pa.RecordBatch.from_arrays([*(c.take(at) for c in b.columns[:-1]), pa.array(length[row[some]]), pa.array((k[some] + 1).astype(np.int32)), pa.array(n[row[some]].astype(np.int32)), chunks], names=names)
+
+    return inner.mapInArrow(run, schema)
+
+
+def _buffers(text: pa.Array) -> tuple[np.ndarray, pa.Buffer]:
+    """(where each value begins and the last one ends, all bytes) of a text column without nulls; nothing is copied."""
+    wide = pa.types.is_large_string(text.type)
+    offsets, data = text.buffers()[1], text.buffers()[2]
+    if not len(text):
+        return np.zeros(1, np.int64), pa.py_buffer(b"")
+    ends = np.frombuffer(offsets, np.int64 if wide else np.int32)[text.offset : text.offset + len(text) + 1].astype(np.int64)
+    return ends, data if data is not None else pa.py_buffer(b"")
+
+
+def payload_digests(df: DataFrame, id_col: str, url_col: str, payload_col: str, chunk_bytes: int) -> DataFrame:
+    """(id, url, length, digest): SHA-1 over the payload's chunks in order, each a window on the batch's buffer."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        h = hashlib.sha1()
         for b in batches:
-            last, out = [], []
-            cols = {n: b.column(n) for n in ("chunk", "chunks", "data")}
-            for i, (k, n, d) in enumerate(zip(*(cols[c] for c in ("chunk", "chunks", "data")), strict=True)):
-                if k.as_py() == 1:
-                    h = hashlib.sha1()
-                h.update(d.as_buffer())
-                if k.as_py() == n.as_py():
-                    last.append(i)
-                    out.append(base64.b32encode(h.digest()).decode())
-            at = pa.array(last, pa.int64())
-            yield pa.RecordBatch.from_arrays([*(b.column(n).take(at) for n in ("id", "url", "length")), pa.array(out, pa.string())], names=["id", "url", "length", "digest"])
+            ends, data = _buffers(b.column(2))
+            view, out = memoryview(data), []
+            for s, e in zip(ends[:-1].tolist(), ends[1:].tolist(), strict=True):
+                h = hashlib.sha1()
+                for i in range(s, e, chunk_bytes):
+                    h.update(view[i : min(e, i + chunk_bytes)])
+                out.append(base64.b32encode(h.digest()).decode())
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(np.diff(ends)), pa.array(out, pa.string())], names=["id", "url", "length", "digest"])
 
-    return chunks.mapInArrow(run, "id long, url string, length long, digest string")
+    small_batches(df.sparkSession)
+    source = df.select(F.col(id_col).cast("long").alias("id"), F.col(url_col).cast("string").alias("url"), F.coalesce(F.col(payload_col).cast("string"), F.lit("")).alias("payload"))
+    return source.mapInArrow(run, "id long, url string, length long, digest string")
 
 
 def plan_records(digests: DataFrame, least_bytes: int) -> DataFrame:
@@ -92,7 +123,7 @@ def _numbered(rows: DataFrame, repeated: DataFrame | None, id_col: str, sha_col:
 
 def record_rows(df: DataFrame, id_col: str = "page_id", url_col: str = "url", payload_col: str = "html", least_bytes: int = 0, chunk_bytes: int = CHUNK_BYTES, archive_bytes: int = ARCHIVE_BYTES) -> DataFrame:
     """(archive, record_id, chunk, chunks, data): the archives' rows, not yet written."""
-    plan = cut(plan_records(payload_digests(chunk_rows(df, id_col, url_col, payload_col, chunk_bytes)), least_bytes))
+    plan = cut(plan_records(payload_digests(df, id_col, url_col, payload_col, chunk_bytes), least_bytes))
     total = plan.where("type = 'response'").agg(F.sum("length")).first()[0] or 0
     archives = max(1, -(-total // archive_bytes))
     # a revisit needs no payload; a response is found again by id and digest
@@ -104,11 +135,11 @@ def record_rows(df: DataFrame, id_col: str = "page_id", url_col: str = "url", pa
     repeated = cut(plan.groupBy("id", "digest").agg(F.count("*").alias("n")).where("n > 1").select(F.col("id").alias("__id"), sha))
     repeated = None if repeated.isEmpty() else repeated
     stays = _numbered(stays, repeated, id_col, "__sha", url_col)
-    told = F.to_json(F.struct(F.col(url_col).alias("u"), F.col("__sha").alias("s"), F.col("__n").alias("n")))
-    body = chunk_rows(stays.select(id_col, url_col, payload_col, "__sha", "__n").withColumn(url_col, told), id_col, url_col, payload_col, chunk_bytes)
-    body = body.withColumn("__j", F.from_json("url", "u string, s string, n int")).select("id", F.col("__j.u").alias("url"), _base32(F.col("__j.s")).alias("digest"), F.col("__j.n").alias("n"), "length", F.lit("response").alias("type"), F.lit(None).cast("long").alias("refers_to"), "chunk", "chunks", "data")
+    stays = stays.select(F.col(id_col).cast("long").alias("id"), F.col(url_col).cast("string").alias("url"), _base32(F.col("__sha")).alias("digest"), F.col("__n").cast("int").alias("n"), F.col(payload_col).alias("payload"))
+    body = chunk_rows(stays, "payload", chunk_bytes, ("id", "url", "digest", "n"))
+    body = body.select("id", "url", "digest", "n", "length", F.lit("response").alias("type"), F.lit(None).cast("long").alias("refers_to"), "chunk", "chunks", "data")
     again = _numbered(plan.where("type = 'revisit'").withColumn("__sha", sha), repeated, "id", "__sha", "url")
-    again = again.select("id", "url", "digest", F.col("__n").alias("n"), "length", "type", "refers_to", F.lit(1).alias("chunk"), F.lit(1).alias("chunks"), F.lit(b"").alias("data"))
+    again = again.select("id", "url", "digest", F.col("__n").cast("int").alias("n"), "length", "type", "refers_to", F.lit(1).alias("chunk"), F.lit(1).alias("chunks"), F.lit(b"").alias("data"))
     rows = body.unionByName(again)
     one = F.col("chunk") == 1
     uri = _uri(F.col("id"), F.col("digest"), F.col("n"))
