@@ -7,24 +7,28 @@ whether or not that earlier line stays. Lines without tokens always stay.
 1. Word counts of all documents go to a count sketch of fixed size, summed block by block.
 2. Tokens of a line are ordered by (sketch count, hash), rare ones first. Any order is right; a rarer one is only faster.
    Words that occur once can't be shared and are left out of the index.
-3. Equal sets meet by a 64-bit signature and are represented by their first line. A set that has an earlier similar
-   set is decided: all its lines go. Of other sets all lines but the first go.
+3. Equal sets meet by a 64-bit signature and are represented by their first line. A second signature from other hash bits
+   tells different sets apart that share the first; these get new signatures before anything else is done, so sets count
+   as equal only if 128 bits agree. A set that has an earlier similar set is decided: all its lines go. Of other sets
+   all lines but the first go.
 4. Groups of many variants are thinned first: each set is compared with the earliest set that shares one of its two
    min-hash keys, which decides most members of a group in linear time.
 5. Each set stands under its prefix tokens and size class; the join keeps pairs of which one set is still undecided and that
    pass the length filter, the positional filter, and a bound on the symmetric difference by parity bitmaps, all of
    which are necessary conditions. So the result is exact whatever step 4 has found.
 6. Sets in such pairs are read again (lines are skipped by a Bloom filter, exactness doesn't depend on it) and
-   their Jaccard similarity is counted from token hashes of 64 bits. The index itself holds 32 bits of a token's hash: tokens
-   that agree in them only make pairs that are checked in vain.
+   their Jaccard similarity is counted from token hashes of 64 bits (xxHash), which are only ever compared within a pair.
 
-No step gathers a group: hot lines are partially aggregated, joins are ones that adaptive execution can split.
+Exact means: but for agreeing hashes, 128 bits over all lines and 64 bits within a pair. No step gathers a group: hot lines are
+partially aggregated, the last join broadcasts the few sets that have most lines and deals out the others.
 Null text: no lines, stays null. Null ids come after all others. Rows that repeat in id and text are one document: they
-are treated alike. Empty table: no rows. Very long lines and texts: memory in proportion to the text.
+are treated alike. Empty table: no rows. Very long lines and texts: time and memory in proportion to the text. Other columns of
+df aren't touched, whatever their names.
 """
 
 from __future__ import annotations
 
+import itertools
 from collections.abc import Iterator
 from fractions import Fraction
 
@@ -32,8 +36,10 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 import pyarrow.compute as pc
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StringType
 
 from .common import cut, release, small_batches, stored
 
@@ -42,39 +48,22 @@ SKETCH_BITS, BLOCK_BITS = 24, 16
 BANDS = 2
 #: The index is joined in so many rounds; flags of at most so many sets are broadcast, more are joined by a shuffle.
 ROUNDS, BROADCAST_ROWS = 2, 1_000_000
+#: At most so many sets, those with most lines, are broadcast in the last join.
+HOT_MOST = 50_000
 
 
-def _coded(lines: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Per token occurrence its line and word code; hashes by word code. Words end at ASCII white space."""
+def _coded(lines: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Per token occurrence its line and word code; two hashes of 64 bits by word code. Words end at ASCII white space."""
     words = pc.ascii_split_whitespace(lines)
     sizes = pc.list_value_length(words).to_numpy(zero_copy_only=False).astype(np.int64)
     coded = words.flatten().dictionary_encode()
-    codes, known = coded.indices.to_numpy(), coded.dictionary
+    codes, known = coded.indices.to_numpy(), coded.dictionary.cast(pa.large_binary()).to_pylist()
     of = np.repeat(np.arange(len(sizes)), sizes)
-    hashes, length = _hashes(known)
-    blank = np.flatnonzero(length == 0)  # before and after the words of a line
-    if len(blank):
-        keep = codes != blank[0]
+    if b"" in known:  # before and after the words of a line
+        keep = codes != known.index(b"")
         of, codes = of[keep], codes[keep]
-    return of, codes, hashes
-
-
-def _hashes(words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    """(64-bit hash, bytes) of each word: a polynomial in an odd 64-bit base, mixed with the length."""
-    words = words.cast(pa.large_binary())
-    ends = np.frombuffer(words.buffers()[1], np.int64)[words.offset : words.offset + len(words) + 1] if len(words) else np.zeros(1, np.int64)
-    length = np.diff(ends)
-    data = np.frombuffer(words.buffers()[2] or b"", np.uint8)[ends[0] : ends[-1]].astype(np.uint64)
-    power = np.ones(max(1, int(length.max(initial=1))), dtype=np.uint64)
-    with np.errstate(over="ignore"):
-        power[1:] = np.uint64(0xD1B54A32D192ED03)
-        power = np.multiply.accumulate(power)
-        place = np.arange(len(data)) - np.repeat(ends[:-1] - ends[0], length)
-        some = length > 0
-        out = np.zeros(len(length), dtype=np.uint64)
-        if len(data):
-            out[some] = np.add.reduceat((data + np.uint64(1)) * power[place], (ends[:-1] - ends[0])[some])
-        return _mixed(out + length.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15), 0x2F), length
+    hashes = np.frombuffer(b"".join(map(xxhash.xxh3_128_digest, known)), "<u8").reshape(-1, 2)
+    return of, codes, hashes[:, 0], hashes[:, 1]
 
 
 def _parts(batches: Iterator[pa.RecordBatch], most: int = 4_000_000) -> Iterator[pa.RecordBatch]:
@@ -107,7 +96,7 @@ def count_sketch(docs: DataFrame) -> np.ndarray:
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(n, dtype=np.uint16)  # full at 65535, which is as good as more for an order by rarity
         for b in _parts(batches):
-            _, codes, hashes = _coded(b.column(0).drop_null())
+            _, codes, hashes, _ = _coded(b.column(0).drop_null())
             if len(codes):
                 at, to = np.unique((hashes & np.uint64(n - 1)).astype(np.int32), return_inverse=True)
                 more = np.bincount(to, weights=np.bincount(codes, minlength=len(hashes)))
@@ -159,23 +148,25 @@ def _mixed(h: np.ndarray, seed: int) -> np.ndarray:
         return x ^ (x >> np.uint64(32))
 
 
-def line_sets(lines: pa.Array, sketch: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(which lines have tokens, their set sizes, all sets' hashes rare first, 64-bit signatures)."""
-    of, codes, hashes = _coded(lines)
+def line_sets(lines: pa.Array, sketch: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(which lines have tokens, their set sizes, all sets' hashes rare first, two signatures of 64 bits)."""
+    of, codes, hashes, others = _coded(lines)
     if not len(of):
-        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint64), np.zeros(0, np.uint64)
+        return np.zeros(0, np.int64), np.zeros(0, np.int64), *(np.zeros(0, np.uint64) for _ in range(3))
     counts = sketch[(hashes & np.uint64(len(sketch) - 1)).astype(np.int64)]
     order = np.lexsort((hashes, counts))
     rank = np.empty(len(order), dtype=np.int64)
     rank[order] = np.arange(len(order))
     key = np.sort(of * len(order) + rank[codes])
     key = key[np.r_[True, key[1:] != key[:-1]]]
-    of, tokens = key // len(order), hashes[order[key % len(order)]]
+    of, at = key // len(order), order[key % len(order)]
+    tokens = hashes[at]
     starts = np.flatnonzero(np.r_[True, of[1:] != of[:-1]])
     sizes = np.diff(np.r_[starts, len(of)])
     with np.errstate(over="ignore"):
         signature = _mixed(np.add.reduceat(_mixed(tokens, 0x51), starts) + sizes.astype(np.uint64), 0xA7F3)
-    return of[starts], sizes, tokens, signature
+        second = np.add.reduceat(_mixed(others[at], 0x3D), starts)
+    return of[starts], sizes, tokens, signature, second
 
 
 def _row_key(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -186,8 +177,8 @@ def _row_key(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
 _PLACE = "id long, row long, line int"
 
 
-def indexed_lines(docs: DataFrame, sketch: np.ndarray, threshold: Fraction) -> DataFrame:
-    """(id, row, line, sid, ...): a row per line with tokens. docs: (id, row, text).
+def indexed_lines(docs: DataFrame, sketch: np.ndarray, threshold: Fraction, sid_bits: int = 64) -> DataFrame:
+    """(id, row, line, sid, sid2, ...): a row per line with tokens. docs: (id, row, text). sid_bits: of the first signature (fewer only to test the second).
 
     The first line of each set in a batch also has what the joins need (n, odd0, odd1, prefix tokens and their places, min-hash
     bands) and times, the batch's lines with that set; for other lines these are null.
@@ -201,15 +192,19 @@ def indexed_lines(docs: DataFrame, sketch: np.ndarray, threshold: Fraction) -> D
         seq = TaskContext.get().partitionId() << 40  # rows are numbered apart from their places, which may repeat
         for b in _parts(batches):
             lines, doc, number = _lines(b.column(2))
-            which, sizes, tokens, sig = line_sets(lines, known.value)
+            which, sizes, tokens, sig, sig2 = line_sets(lines, known.value)
             if not len(which):
                 continue
+            sig &= np.uint64((1 << sid_bits) - 1)
             # each set once in a batch, under its earliest line; the others only have to be counted
             doc, number = doc[which], number[which].astype(np.int32)
             null, ids, row = b.column(0).is_null().to_numpy(zero_copy_only=False), b.column(0).fill_null(0).to_numpy(), b.column(1).to_numpy()
             order = np.lexsort((number, row[doc], ids[doc], null[doc]))
-            _, first, inverse = np.unique(sig[order], return_index=True, return_inverse=True)
-            first = order[first]
+            nth = np.empty(len(order), dtype=np.int64)
+            nth[order] = np.arange(len(order))
+            alike = np.lexsort((nth, sig2, sig))
+            new = np.flatnonzero(np.r_[True, (sig[alike][1:] != sig[alike][:-1]) | (sig2[alike][1:] != sig2[alike][:-1])])
+            first = alike[new]
             starts = np.r_[0, np.cumsum(sizes)[:-1]]
             bit = np.uint64(1) << (tokens & np.uint64(63))
             high = (tokens >> np.uint64(6)) & np.uint64(1)
@@ -226,37 +221,48 @@ def indexed_lines(docs: DataFrame, sketch: np.ndarray, threshold: Fraction) -> D
                 bands = np.stack([_mixed(least[2 * k] ^ (least[2 * k + 1] << np.uint64(1)), k) for k in range(BANDS)], axis=1)
             at = pa.array(doc)
             times = np.zeros(len(sizes), dtype=np.int64)
-            times[first] = np.bincount(inverse)
+            times[first] = np.diff(np.r_[new, len(alike)])
             only = pa.array(np.arange(len(sizes)), mask=times == 0)  # others have no payload
             payload = [
                 pa.array(sizes), *(pa.array(x.view(np.int64)) for x in odd),
-                pa.ListArray.from_arrays(pa.array(ends), pa.array((tokens[use] >> np.uint64(32)).astype(np.uint32).view(np.int32))),
+                pa.ListArray.from_arrays(pa.array(ends), pa.array(tokens[use].view(np.int64))),
                 pa.ListArray.from_arrays(pa.array(ends), pa.array(np.minimum(place[use], 127).astype(np.int8))),
-                pa.ListArray.from_arrays(pa.array(np.arange(0, BANDS * len(sizes) + 1, BANDS, dtype=np.int32)), pa.array((bands.reshape(-1) >> np.uint64(32)).astype(np.uint32).view(np.int32))),
+                pa.ListArray.from_arrays(pa.array(np.arange(0, BANDS * len(sizes) + 1, BANDS, dtype=np.int32)), pa.array(bands.reshape(-1).view(np.int64))),
                 pa.array(times),
             ]
-            yield pa.RecordBatch.from_arrays([b.column(0).take(at), b.column(1).take(at), pa.array(number), pa.array(sig.view(np.int64)), *(x.take(only) for x in payload), pa.array(np.arange(seq, seq + len(sizes)))], names=names)
+            yield pa.RecordBatch.from_arrays([b.column(0).take(at), b.column(1).take(at), pa.array(number), pa.array(sig.view(np.int64)), pa.array(sig2.view(np.int64)), *(x.take(only) for x in payload), pa.array(np.arange(seq, seq + len(sizes)))], names=names)
             seq += len(sizes)
 
-    names = ["id", "row", "line", "sid", "n", "odd0", "odd1", "prefix", "places", "bands", "times", "seq"]
-    return docs.mapInArrow(run, f"{_PLACE}, sid long, n long, odd0 long, odd1 long, prefix array<int>, places array<tinyint>, bands array<int>, times long, seq long")
+    names = ["id", "row", "line", "sid", "sid2", "n", "odd0", "odd1", "prefix", "places", "bands", "times", "seq"]
+    return docs.mapInArrow(run, f"{_PLACE}, sid long, sid2 long, n long, odd0 long, odd1 long, prefix array<long>, places array<tinyint>, bands array<long>, times long, seq long")
 
 
-def distinct_sets(lines: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """(sets, indexed). sets(sid, first, times): each set's earliest line and number of lines; indexed: of the rows with a payload that of the earliest line.
+def distinct_sets(lines: DataFrame, tries: int = 8) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(sets, indexed, lines). sets(sid, first, times): each set's earliest line and number of lines; indexed: of the rows with a payload that
+    of the earliest line; lines: as given, with new signatures for sets that shared one.
 
     A batch has sent each set once, so few rows are others than the earliest, and only the light columns are dealt out to find them.
     A hot line is as many rows as there are batches, which partial aggregates take first.
     """
-    some = lines.where("times IS NOT NULL")
-    light = some.select("sid", F.struct(F.col("id").isNull().alias("no_id"), "id", "row", "line", "seq").alias("place"), "times")
-    sets = light.groupBy("sid").agg(F.min("place").alias("first"), F.sum("times").alias("times"), F.count("*").alias("rows"))
-    sets = stored(sets, "line-sets")
+    for _ in range(tries):
+        some = lines.where("times IS NOT NULL")
+        light = some.select("sid", "sid2", F.struct(F.col("id").isNull().alias("no_id"), "id", "row", "line", "seq").alias("place"), "times")
+        sets = light.groupBy("sid").agg(F.min("place").alias("first"), F.sum("times").alias("times"), F.count("*").alias("rows"), F.min("sid2").alias("low"), F.max("sid2").alias("high"))
+        sets = stored(sets, "line-sets")
+        shared = cut(sets.where("low <> high").select("sid", F.lit(True).alias("shared")))
+        n = shared.count()
+        if not n:
+            break
+        shared = F.broadcast(shared) if n <= BROADCAST_ROWS else shared
+        again = F.when(F.col("shared"), F.xxhash64("sid", "sid2")).otherwise(F.col("sid"))
+        lines = lines.join(shared, "sid", "left").withColumn("sid", again).drop("shared")
+    else:
+        raise RuntimeError("different lines still share a signature")
     again = light.join(sets.where("rows > 1").select("sid", F.col("first.seq").alias("held")), "sid")
     others = cut(again.where(F.col("place.seq") != F.col("held")).select(F.col("place.seq").alias("seq")))
     few = F.broadcast(others) if others.count() <= BROADCAST_ROWS else others
     first = F.struct("first.no_id", "first.id", "first.row", "first.line").alias("first")
-    return sets.select("sid", first, "times"), some.join(few, "seq", "left_anti")
+    return sets.select("sid", first, "times"), some.join(few, "seq", "left_anti"), lines
 
 
 def _alike(threshold: Fraction, nx: str, ny: str, apart: str) -> str:
@@ -298,7 +304,7 @@ def candidate_pairs(sets: DataFrame, threshold: Fraction, part: int = 0, parts:
     # of two sets the smaller one x overlaps by 2t / (1 + t) of its size at least, so it is found by a shorter prefix
     short = f"n - (n * {2 * num} + {num + den - 1}) div {num + den} + 1"
     word = f"n * 1024 + cast(element_at(places, i + 1) as long) * 4 + if(class = hi AND (element_at(places, i + 1) < {short} OR element_at(places, i + 1) = 127), 2, 0) + if(open, 1, 0)"
-    post = post.select(F.hash("t", "class").alias("key"), "sid", F.expr(word).alias("w"), "odd0", "odd1")
+    post = post.select(F.xxhash64("t", "class").alias("key"), "sid", F.expr(word).alias("w"), "odd0", "odd1")
     x = post.select(F.col("key").alias("kx"), F.col("sid").alias("x"), F.col("w").alias("wx"), F.col("odd0").alias("p0"), F.col("odd1").alias("p1"))
     y = post.select(F.col("key").alias("ky"), F.col("sid").alias("y"), F.col("w").alias("wy"), F.col("odd0").alias("q0"), F.col("odd1").alias("q1"))
     nx, ny, i, j = "shiftright(wx, 10)", "shiftright(wy, 10)", "(shiftright(wx, 2) & 255)", "(shiftright(wy, 2) & 255)"
@@ -385,7 +391,7 @@ def token_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
             if not len(doc):
                 continue
             keep = np.flatnonzero(_Bloom.has(bloom.value, b.column(1).to_numpy()[doc] ^ (number * np.int64(_LINE_STEP))))
-            which, sizes, tokens, _ = line_sets(lines.take(pa.array(keep)), flat)
+            which, sizes, tokens, *_ = line_sets(lines.take(pa.array(keep)), flat)
             if len(which):
                 doc, number = doc[keep][which], number[keep][which]
                 sets = pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(sizes)].astype(np.int32)), pa.array(tokens.view(np.int64)))
@@ -405,15 +411,15 @@ def repeated_lines(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     return _repeated(df, id_col, text_col, threshold).distinct()
 
 
-def _repeated(df: DataFrame, id_col: str, text_col: str, threshold: float | str) -> DataFrame:
+def _repeated(df: DataFrame, id_col: str, text_col: str, threshold: float | str, sid_bits: int = 64) -> DataFrame:
     """repeated_lines(), where lines of rows that repeat come as often as the rows."""
     limit, spark = Fraction(str(threshold)), df.sparkSession
     small_batches(spark)
     docs = _row_key(df, id_col, text_col)
     sketch = count_sketch(docs.select("text"))
     place = F.struct(F.col("id").isNull().alias("no_id"), "id", "row", "line")
-    lines = stored(indexed_lines(docs, sketch, limit), "lines")
-    sets, indexed = distinct_sets(lines)
+    lines = stored(indexed_lines(docs, sketch, limit, sid_bits), "lines")
+    sets, indexed, lines = distinct_sets(lines)
     release(spark)
     early = cut(similar(leader_pairs(indexed, limit), sets, docs, limit))
     release(spark)
@@ -432,8 +438,14 @@ def _repeated(df: DataFrame, id_col: str, text_col: str, threshold: float | str)
     release(spark)
     decided = early.unionAll(late).distinct().select("sid", F.lit(True).alias("decided"))
     limits = sets.select("sid", "first", "times").join(decided, "sid", "left").where("times > 1 OR decided")
-    gone = lines.select("id", "row", "line", "sid").join(limits, "sid").where(F.coalesce(F.col("decided"), F.lit(False)) | (place > F.col("first")))
-    return gone.select("id", "row", "line")
+    goes = F.coalesce(F.col("decided"), F.lit(False)) | (place > F.col("first"))
+    # sets with most lines come to the lines, of which each other set has a bounded number
+    total = sets.agg(F.sum("times")).first()[0] or 0
+    often = max(1000, -(-total // HOT_MOST))
+    hot = F.broadcast(limits.where(F.col("times") >= often).select("sid", "first", "decided", F.lit(True).alias("hot")))
+    every = lines.select("id", "row", "line", "sid").join(hot, "sid", "left")
+    rest = every.where("hot IS NULL").select("id", "row", "line", "sid").join(limits.where(F.col("times") < often), "sid")
+    return every.where(F.col("hot") & goes).select("id", "row", "line").unionAll(rest.where(goes).select("id", "row", "line"))
 
 
 def removed_by_document(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float | str = "0.8") -> DataFrame:
@@ -446,7 +458,21 @@ def without_repeated_lines(df: DataFrame, id_col: str = "doc_id", text_col: str
     """df with the same rows and columns, its texts without their repeated lines (null stays null)."""
     gone = removed_by_document(df, id_col, text_col, threshold).select(F.col("id").alias("__id"), F.col("row").alias("__row"), F.col("removed").alias("__removed"))
     text = F.col(text_col).cast("string")
-    kept = F.array_join(F.filter(F.split(text, "\n", -1), lambda x, i: ~F.array_contains(F.col("__removed"), i)), "\n")
     joined = df.join(gone, (F.xxhash64(text) == F.col("__row")) & F.col(id_col).cast("long").eqNullSafe(F.col("__id")), "left")
-    new = F.when(F.col("__removed").isNull(), text).otherwise(kept)
+    loses = F.col("__removed").isNotNull()
+    # texts that lose nothing don't go to Python
+    new = F.when(loses, _without(F.when(loses, text), F.col("__removed"))).otherwise(text)
     return joined.select(*(new.alias(c) if c == text_col else F.col(f"`{c}`") for c in df.columns))
+
+
+@F.arrow_udf(StringType())
+def _without(texts: pa.Array, removed: pa.Array) -> pa.Array:
+    """Each text without the lines of these numbers, in one pass over its lines."""
+    out = []
+    for text, gone in zip(texts.to_pylist(), removed.to_pylist(), strict=True):
+        if text is not None:
+            lines, keep = text.split("\n"), np.ones(text.count("\n") + 1, dtype=bool)
+            keep[gone] = False
+            text = "\n".join(itertools.compress(lines, keep.tolist()))
+        out.append(text)
+    return pa.array(out, pa.string())
