@@ -5,9 +5,12 @@ a bucket over the byte limit splits on its next bit, others stay. Bucket sizes a
 come from one histogram of the stretch's prefixes, and only rows of buckets that are still too large go to the next
 stretch. So a pass aggregates at most 2**STRIDE rows a task before its shuffle and there are at most 60 / STRIDE passes.
 
-Rows whose hashes are all equal (a hot key) can't be split by bits. Their bucket of full depth is cut into pages along the
-order of (row hash), by running bytes of fixed groups of rows. A single row over the limit is a page of its own and is the only
-thing that exceeds the limit. Null keys hash as the text ``null``; null texts weigh 0 bytes; an empty table has no shards.
+Rows whose hashes are all equal (a hot key) can't be split by bits. Their bucket of full depth is cut into pages. Its rows are
+dealt to as many groups as its bytes and rows need, by a hash; each group is paged by running bytes in the order of the
+row hash, so a hot key is no single task and has about as many pages as its bytes fill. A row over half of the limit is a page of its own, and
+one over the limit is the only thing that exceeds it. Null keys hash as the text ``null``; null texts weigh 0
+bytes; an empty table has no shards. Rows that repeat are rows of their own. Very long texts: only their lengths are kept.
+Only the named columns are read, under names of their own, so that no other column can clash.
 """
 
 from __future__ import annotations
@@ -77,20 +80,31 @@ def _histogram_depths(sizes: DataFrame, start: int, limit: int) -> DataFrame:
     return buckets.select(F.explode("ps").alias("p"), F.when(F.col("total") <= limit, F.col("d")).alias("d")).groupBy("p").agg(F.min("d").alias("depth"))
 
 
-def _pages(rows: DataFrame, limit: int, groups: int = 1 << 12) -> DataFrame:
-    """Overflow pages of buckets that no bit splits: rows in the order of a second hash, a page closed before it exceeds the limit.
+#: A group of a hot key's rows has about so many pages and at most about so many rows; sizes of at most so many hot keys are broadcast.
+GROUP_PAGES, GROUP_ROWS, BROADCAST_ROWS = 64, 1_000_000, 100_000
 
-    Rows are dealt to so many groups by a hash of their content; the groups' bytes give each group its first page, and
-    a window inside a group does the rest, so that one hot key is spread over the groups.
+
+def _pages(rows: DataFrame, limit: int) -> DataFrame:
+    """Overflow pages of buckets that no bit splits.
+
+    A page takes the rows that begin within the same stretch of running bytes; the stretch is the limit less the largest of
+    the rows that don't fill half a limit alone, so that the last row of a page still fits.
     """
-    g = F.pmod(F.xxhash64("__row", F.monotonically_increasing_id()), F.lit(groups))
-    r = cut(rows.withColumn("__g", g))
+    small = F.col("bytes") <= max(1, limit // 2)
+    hot = rows.groupBy("__h").agg(
+        F.ceil(F.greatest(F.sum("bytes") / (GROUP_PAGES * limit), F.count("*") / GROUP_ROWS, F.lit(1))).alias("__groups"),
+        (limit - F.coalesce(F.max(F.when(small, F.col("bytes"))), F.lit(0))).alias("__stretch"),
+    )
+    hot = cut(hot)
+    hot = F.broadcast(hot) if hot.count() <= BROADCAST_ROWS else hot
+    g = F.pmod(F.xxhash64("__row", F.monotonically_increasing_id()), F.col("__groups"))
+    r = cut(rows.join(hot, "__h").withColumn("__g", g))
     inside = W.partitionBy("__h", "__g").orderBy("__row", "bytes")
-    running = F.sum("bytes").over(inside.rowsBetween(W.unboundedPreceding, -1))
-    # a page takes rows that begin in the same half of the limit: at most the limit, unless a row alone exceeds half of it
-    half = max(1, limit // 2)
-    local = F.when(F.col("bytes") > half, -F.row_number().over(inside)).otherwise(F.floor(F.coalesce(running, F.lit(0)) / half))
-    p = r.withColumn("__local", local)
-    firsts = p.select("__h", "__g", "__local").distinct()
-    ranked = firsts.withColumn("page", F.dense_rank().over(W.partitionBy("__h").orderBy("__g", "__local")).cast("long"))
-    return p.join(ranked, ["__h", "__g", "__local"]).select("__id", "__row", "__h", "bytes", F.lit(BITS).alias("depth"), "page")
+    before = F.sum(F.when(small, F.col("bytes")).otherwise(0)).over(inside.rowsBetween(W.unboundedPreceding, -1))
+    place = F.when(small, F.floor(F.coalesce(before, F.lit(0)) / F.greatest(F.lit(1), F.col("__stretch")))).otherwise(-F.row_number().over(inside))
+    p = r.withColumn("__place", place)
+    p = p.withColumn("__nth", F.dense_rank().over(W.partitionBy("__h", "__g").orderBy("__place")).cast("long"))
+    per_group = p.groupBy("__h", "__g").agg(F.max("__nth").alias("__pages"))
+    first = F.coalesce(F.sum("__pages").over(W.partitionBy("__h").orderBy("__g").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
+    starts = per_group.select("__h", "__g", first.alias("__first"))
+    return p.join(starts, ["__h", "__g"]).select("__id", "__row", "__h", "bytes", F.lit(BITS).alias("depth"), (F.col("__first") + F.col("__nth")).alias("page"))
