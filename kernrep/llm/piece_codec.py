@@ -4,10 +4,11 @@ Merge-type vocabularies are applied by an agenda of adjacent symbol pairs ordere
 holds the space mark after another character, so merges never leave a chunk (a run of spaces with the word after it, or line feeds):
 each Arrow batch is cut into chunks, its distinct chunks are encoded once and compared with the sentencepiece library,
 and the texts are put together from them. Short chunks of a batch share one vectorised agenda, long ones use a heap.
-A text that has a chunk on which both disagree takes the library's ids (``from_library`` true).
+A text that has a chunk on which both disagree takes the library's ids, and its row says so (``from_library`` true).
 
 Null text: treated as empty. Empty text: no ids but the end id. Repeated rows, ties: each row by itself. Very long
-texts: memory in proportion to the text. Empty table: no rows.
+texts: memory in proportion to the text, beside a cache of chunks that is bounded by their number and characters.
+Other columns are not read, so none can clash. Empty table: no rows.
 """
 
 from __future__ import annotations
@@ -29,8 +30,8 @@ from .common import small_batches
 MARK = "▁"
 #: Chunks of more symbols than this use the heap.
 SHORT = 64
-#: A worker keeps the ids of at most about so many chunks between batches.
-CACHE = 200_000
+#: A worker keeps the ids of at most so many chunks, of so many characters together, between batches.
+CACHE, CACHE_CHARS = 200_000, 8_000_000
 
 
 class MergeVocabulary:
@@ -46,6 +47,11 @@ class MergeVocabulary:
             model.ParseFromString(f.read())
         if model.trainer_spec.model_type != 2 or model.normalizer_spec.precompiled_charsmap:
             raise ValueError("a merge-type model without character normalisation is needed")
+        normalizer = model.normalizer_spec
+        if normalizer.remove_extra_whitespaces or not normalizer.add_dummy_prefix or not normalizer.escape_whitespaces or model.trainer_spec.treat_whitespace_as_suffix:
+            raise ValueError("spaces must be kept, marked, and one put in front")
+        if any(p.type == 4 for p in model.pieces):
+            raise ValueError("pieces that users have defined aren't merged by score")
         normal = {p.piece: i for i, p in enumerate(model.pieces) if p.type == 1}
         if any(MARK in p.lstrip(MARK) for p in normal):
             raise ValueError("pieces with an inner space mark can't be applied by chunk")
@@ -86,6 +92,7 @@ class MergeVocabulary:
         self.ids: list[list[int]] = []
         self.said: list[str] = []
         self.bad: set[int] = set()
+        self.chars = 0
 
     def by_heap(self, chunk: str) -> list[int]:
         """Ids of one chunk: the agenda as a heap of (rank, left position)."""
@@ -240,7 +247,7 @@ def vocabulary(path: str) -> MergeVocabulary:
 
 def encode_texts(voc: MergeVocabulary, texts: list[str | None], digests: bool = True) -> list[list[int] | None]:
     """For each text the places of its chunks in voc.ids; None where the library's ids hold."""
-    if len(voc.known) > CACHE or digests and len(voc.said) < len(voc.ids):
+    if len(voc.known) > CACHE or voc.chars > CACHE_CHARS or digests and len(voc.said) < len(voc.ids):
         voc.forget()
     known = voc.known
     cut = [[known.setdefault(c, len(known)) for c in voc.chunks(t or "")] for t in texts]
@@ -248,6 +255,7 @@ def encode_texts(voc: MergeVocabulary, texts: list[str | None], digests: bool =
     ids, agreed = voc.encode_chunks(fresh)
     voc.bad.update(len(voc.ids) + i for i, ok in enumerate(agreed) if not ok)
     voc.ids += ids
+    voc.chars += sum(map(len, fresh))
     if digests:
         voc.said += [" ".join(map(str, x)) for x in ids]
     return [None if voc.bad and not voc.bad.isdisjoint(parts) else parts for parts in cut]
