@@ -50,6 +50,9 @@ def test_components(spark):
     real = [e for e in edges if None not in e and e[0] != e[1]]
     want = groups(300, real)
     assert got == {x: want[x] for e in real for x in e}
+    chain = spark.createDataFrame([(i, i + 1) for i in range(64)], "a long, b long")
+    with pytest.raises(RuntimeError):  # unfinished components are no result
+        connected_components(chain, max_rounds=1)
 
 
 def test_codec_equals_library(spark):
@@ -105,6 +108,19 @@ def test_simhash(spark, dense):
     assert simhash.near_duplicates(empty(spark)).count() == 0
 
 
+def test_simhash_keeps_one_of_each(spark):
+    """Rows that share an id or have none are decided one by one; repeated rows, clashing column names."""
+    a, b, c = ("alpha beta gamma delta epsilon zeta", "one two three four five six seven", "red green blue cyan black white pink")
+    rows = [(1, a, "x"), (1, b, "y"), (2, a, "z"), (None, c, "u"), (None, c, "v"), (3, c, "w"), (None, None, "n"), (4, "", "e"), (1, a, "x")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, fp string").withColumn("root", F.lit(0)).withColumn("component_id", F.lit("c"))
+    got = simhash.one_of_each(df)
+    assert got.columns == df.columns
+    assert sorted((r.doc_id or 0, r.text or "") for r in got.collect()) == [(1, a), (1, b), (3, c), (4, "")]
+    found = simhash.near_duplicates(df, width=3).collect()
+    assert len(found) == len(rows) and sum(r.doc_id is None for r in found) == 3
+    assert simhash.one_of_each(df.limit(0)).count() == 0
+
+
 def test_prefix_forest(spark):
     rng = np.random.default_rng(5)
     x = rng.standard_normal((900, 16)).round(3)
@@ -151,6 +167,30 @@ def test_mixing_copies(spark):
     assert mixing.choose(empty(spark), levels, {}).count() == 0
 
 
+def test_mixing_prefix(spark):
+    """One leaf against a plain walk over the seeded order: ids that repeat, null ids, the document in which the prefix ends; other columns."""
+    rows = [(None if i % 7 == 0 else 5 if i % 2 else i, "w " * (i % 11) + f"x{i}", 3) for i in range(200)] + [(5, "same text", 3)] * 4 + [(300, None, 3), (301, "v " * 5000, 3)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, copies int").withColumn("place", F.lit("clash"))
+    got = mixing.choose(df, [("all", F.lit("a"))], {}, share=0.4, epochs=1, seed=3).collect()
+    total = sum(len((t or "").split()) for _, t, _ in rows)
+    left, cuts = round(0.4 * total), []
+    for r in sorted(got, key=lambda r: (r.place, r["__row"])):
+        assert r.place == hashlib.md5(f"3:0:{'null' if r['__id'] is None else r['__id']}".encode()).hexdigest() and r.epoch == 0
+        n = r["__tokens"]
+        assert r.copies == int(n <= left and left > 0 or left >= max(1, n / 2))
+        if 0 < left < n:
+            cuts.append((r.cut, left))
+        else:
+            assert r.cut is None
+        left = max(0, left - n)
+    assert len(got) == len(rows) and all(a == b for a, b in cuts) and len(cuts) <= 1
+    kept = mixing.taken(df, spark.createDataFrame(got)).collect()
+    assert kept and sorted(str(r.doc_id) for r in kept) == sorted(str(r["__id"]) for r in got if r.copies)
+    twice = spark.createDataFrame([(1, "t", "x"), (1, "t", "y"), (1, "t", "z"), (1, "u", "w"), (None, None, "n")], "doc_id long, text string, q string")
+    some = mixing.choose(twice, [("all", F.lit("a"))], {}, share=0.5, epochs=1)
+    assert mixing.taken(twice, some).count() == some.where("copies > 0").count() == 2
+
+
 def test_warc_round_trip(spark, tmp_path):
     big = "é" * 5000
     rows = [(1, "http://a/", "x"), (2, "http://b/\r\nX: 1", "x"), (3, None, None), (4, "u", big), (5, "u", ""), (6, "u", big), (None, "u", "alone"), (7, "u", "y\r\n\r\nWARC/1.1"), (7, "u", "y\r\n\r\nWARC/1.1")]
@@ -209,6 +249,32 @@ def test_line_dedup(spark):
     for i, t in enumerate(texts):
         assert out[i] == (None if t is None else "\n".join(s for k, s in enumerate(t.split("\n")) if (i, k) not in want))
     assert line_dedup.without_repeated_lines(empty(spark)).count() == 0
+    # with signatures of three bits, different sets share them all over
+    shared = line_dedup._repeated(df.repartition(3), "doc_id", "text", "0.8", sid_bits=3).distinct().collect()
+    assert {(r.id, r.line) for r in shared} == want
+
+
+def test_line_dedup_tells_words_apart(spark):
+    """Words on which hashes by polynomials agree in any base; nulls, rows that repeat, hot and very long texts."""
+    bits = [bin(i).count("1") & 1 for i in range(1024)]
+    a, b = "".join("ab"[x] for x in bits), "".join("ba"[x] for x in bits)
+    hot = "the same line everywhere"
+    long = "\n".join(f"line number {i % 40000} of {i % 40000 * 7}" for i in range(60000))
+    rows = [(1, a, 0), (2, b, 0), (3, a, 0), (None, f"{hot}\nq", 0), (4, None, 0), (9, long, 0), (9, long, 0), *((i, f"{hot}\nown{i} word{i}", 0) for i in range(100, 1400))]
+    df = spark.createDataFrame(rows, "doc_id long, text string, line int").withColumn("removed", F.lit("clash"))
+    out = line_dedup.without_repeated_lines(df)
+    assert out.columns == df.columns
+    got = collections.defaultdict(list)
+    for r in out.collect():
+        got[r.doc_id].append(r.text)
+    assert got[1] == [a] and got[2] == [b] and got[3] == [""] and got[4] == [None] and got[None] == ["q"]
+    assert got[100] == [f"{hot}\nown100 word100"] and all(got[i] == [f"own{i} word{i}"] for i in range(101, 1400))
+    seen, want = set(), []
+    for s in long.split("\n"):
+        if s not in seen:
+            want.append(s)
+        seen.add(s)
+    assert got[9] == ["\n".join(want)] * 2
 
 
 def test_nn_descent(spark):
@@ -265,6 +331,17 @@ def test_sharding(spark):
     assert sharding.shards(empty(spark), 10).count() == 0
 
 
+def test_sharding_pages_of_a_hot_key(spark):
+    """Rows of one key fill their pages; null keys are a key like others; columns of clashing names."""
+    key = spark.range(20000).select(F.when(F.col("id") < 15000, 7).cast("long").alias("doc_id"), F.rpad(F.col("id").cast("string"), 90, "x").alias("text"), F.lit(1).alias("bytes"), F.lit(2).alias("page"))
+    one = sharding.shards(key.where("doc_id = 7").unionAll(key.where("doc_id IS NULL").withColumn("doc_id", F.lit(7).cast("long"))), 1 << 20).groupBy("shard").agg(F.sum("bytes").alias("b")).collect()
+    assert len(one) == 2 and max(r.b for r in one) <= 1 << 20 and sum(r.b for r in one) == 20000 * 90
+    two = sharding.shards(key, 100_000).groupBy("depth", "prefix", "shard").agg(F.sum("bytes").alias("b")).collect()
+    assert sum(r.b for r in two) == 20000 * 90 and max(r.b for r in two) <= 100_000 and {r.depth for r in two} == {60} and len(two) <= 20
+    spread = sharding.shards(key, 2000).groupBy("shard").agg(F.sum("bytes").alias("b")).collect()  # several groups a key
+    assert max(r.b for r in spread) <= 2000 and sum(r.b for r in spread) == 20000 * 90 and len(spread) <= 1.2 * 20000 * 90 / 2000
+
+
 def test_context_trees_are_exact():
     """Code lengths from the unrolled tables equal those of a plain recursive model."""
     rng = random.Random(6)
@@ -277,23 +354,34 @@ def test_context_trees_are_exact():
         for k in range(4):
             for i in range(k, len(d)):
                 counts[lang][k][d[i - k : i]][d[i]] += 1
-    live = {k: {c for lang in fit for c, n in counts[lang][k].items() if n.total() >= 2} | ({b""} if k == 0 else set()) for k in range(4)}
 
     def cost(lang, ctx, s):
-        if ctx is None:
-            return 8.0
-        n = counts[lang][len(ctx)].get(ctx, {}) if ctx in live[len(ctx)] else {}
-        tot, kinds = sum(n.values()), len(n)
-        down = cost(lang, ctx[1:] if ctx else None, s) if s not in n else 0
-        return np.log2((tot + kinds) / n[s]) if s in n else (np.log2((tot + kinds) / kinds) if tot else 0) + down
-
-    for text in (b"abcabc zz", "dé\n\x00".encode(), b"", b"q"):
-        for lang, bits in zip(t.languages, t.bits(text)):
-            want = 0.0
-            for i, s in enumerate(text):
-                k = next(k for k in (3, 2, 1, 0) if i >= k and text[i - k : i] in live[k])
-                want += cost(lang, text[i - k : i], s)
-            assert bits == pytest.approx(want, abs=1e-3)
+        n = counts[lang][len(ctx)].get(ctx, collections.Counter())
+        live = n.total() >= (2 if ctx else 1)
+        if live and s in n:
+            return np.log2((n.total() + len(n)) / n[s])
+        return (np.log2((n.total() + len(n)) / len(n)) if live else 0) + (cost(lang, ctx[1:], s) if ctx else 8.0)
+
+    texts = [b"abcabc zz", "dé\n\x00".encode(), b"", b"q", b"abca bcdd " * 50]
+    for block in (1 << 20, 7):  # texts longer than a block go in parts
+        ppm.BLOCK = block
+        for text, row in zip(texts, t.bits(texts)):
+            for lang, bits in zip(t.languages, row):
+                want = sum(cost(lang, text[max(0, i - 3) : i], s) for i, s in enumerate(text))
+                assert bits == pytest.approx(want, abs=1e-3)
+    ppm.BLOCK = 1 << 20
+
+
+def test_context_trees_of_many_languages():
+    """Memory follows the samples, not their alphabets."""
+    import pickle
+
+    rng = random.Random(9)
+    words = {f"l{i}": ["".join(chr(97 + 30 * i + rng.randrange(26)) for _ in range(rng.randrange(2, 9))) for _ in range(2000)] for i in range(40)}
+    t = ppm.ContextTrees({lang: [" ".join(rng.choices(w, k=400)).encode() for _ in range(60)] for lang, w in words.items()})
+    assert len(pickle.dumps(t)) < 200e6 / 4
+    got = t.bits([" ".join(rng.choices(w, k=30)).encode() for w in words.values()]).argmin(1)
+    assert [t.languages[i] for i in got] == list(words)
 
 
 def test_language_id(spark):
@@ -305,6 +393,11 @@ def test_language_id(spark):
     assert {r.doc_id: r.lang_pred for r in odd} == {i: "a" if t and any(map(str.isalpha, t)) else "und" for i, t in enumerate(ODD)}
     none = ppm.learn(docs(spark, ODD).withColumn("lang", F.lit(None).cast("string")))
     assert {r.lang_pred for r in ppm.predict(docs(spark, ODD), none).collect()} == {"und"}
+    assert ppm.predict(empty(spark), ppm.learn(empty(spark))).count() == 0
+    # texts longer than the sample's bound are learnt from as well; rows that repeat, other columns
+    long = docs(spark, ["der die das und " * 2000] * 3).withColumn("lang", F.lit("de")).unionAll(docs(spark, ["the and of to " * 2000] * 3))
+    got = ppm.predict(long.withColumn("row", F.lit(1)).withColumn("h", F.lit("clash")), ppm.learn(long), keep=("lang", "h")).collect()
+    assert len(got) == 6 and all(r.lang == r.lang_pred and r.h == "clash" for r in got)
 
 
 def test_url_rules(spark):
@@ -360,8 +453,26 @@ def test_mined_url_rules_of_any_length(spark):
                 rules[s] = hits / len(held)
     want = {s for s, c in rules.items() if not any(set(o) < set(s) and d >= c for o, d in rules.items())}
     assert {tuple(r["items"]) for r in url_rules.mine(urls, labels, 0.02, 0.6).collect()} == want and {len(s) for s in want} == {5}
-    got = {r.page_id: r.verdict for r in url_rules.judge(df, labels, [], min_support=0.02).collect()}
+    got = {r.page_id: r.verdict for r in url_rules.judge(df, labels, [], min_support=0.02, least_pages=1).collect()}
     assert got == {i: "block" if b else "allow" for i, b in bad.items()}
+    assert {r.verdict for r in url_rules.judge(df, labels, []).collect()} == {"allow"}  # eight pages are too few for a rule by default
+
+
+def test_mined_url_rules_need_evidence(spark):
+    """Labels that don't depend on urls give no rules; a bad host among many does. Repeated rows, clashing columns, long urls, empty tables."""
+    rng = random.Random(10)
+    rows = [(i, f"http://s{rng.randrange(12)}.org/{rng.choice('abc')}/{rng.randrange(30)}") for i in range(3000)]
+    df = spark.createDataFrame(rows, "page_id long, url string").withColumn("bad", F.lit("clash")).withColumn("items", F.lit(0))
+    label = lambda rule: spark.createDataFrame([(i, rule(u)) for i, u in rows], "id long, bad boolean")
+    assert {r.verdict for r in url_rules.judge(df, label(lambda u: rng.random() < 0.6), []).collect()} == {"allow"}
+    got = url_rules.judge(df.unionAll(df), label(lambda u: "//s3." in u or rng.random() < 0.1), [])
+    assert got.columns == ["page_id", "host", "path", "rule", "verdict"]
+    got = got.collect()
+    assert len(got) == 6000 and all((r.verdict == "block") == (r.host == "s3.org") for r in got)
+    long = spark.createDataFrame([(i, "http://x.org/" + "/".join(f"p{chr(97 + j)}" for j in range(60)) + "/" + "y" * 5000) for i in range(40)], "page_id long, url string")
+    labels = spark.createDataFrame([(i, i < 30) for i in range(40)], "id long, bad boolean")
+    assert url_rules.judge(long, labels, []).count() == 40
+    assert url_rules.judge(long.limit(0), labels, []).count() == 0
 
 
 def test_pipeline(spark, tmp_path):
