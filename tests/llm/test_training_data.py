@@ -121,26 +121,80 @@ def test_simhash_keeps_one_of_each(spark):
     assert simhash.one_of_each(df.limit(0)).count() == 0
 
 
+def nearest_by_force(rows, asks, k):
+    """{(query id, place): [(vec_id, score)]} in double precision, ties to the smaller id."""
+    out = {}
+    for at, (i, v) in enumerate(rows):
+        if asks(i):
+            near = sorted((-float(np.dot(w, v)), j) for b, (j, w) in enumerate(rows) if b != at and len(w) == len(v))[:k]
+            out[i, at] = [(j, -s) for s, j in near]
+    return out
+
+
 def test_prefix_forest(spark):
     rng = np.random.default_rng(5)
-    x = rng.standard_normal((900, 16)).round(3)
-    rows = [(i, [float(v) for v in r]) for i, r in enumerate(x)] + [(1000, None), (1001, [0.0] * 16), (1002, [float("nan")] * 16), (1003, [None] * 16), (20, [float(v) for v in x[20]])]
-    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
-    for share, least in ((1.0, 1.0), (0.4, 0.9)):
-        got = collections.defaultdict(list)
-        for r in prefix_forest.nearest(df, F.col("vec_id") % 50 == 0, least=64, share=share, shard_rows=300, trees=32).collect():
-            got[r.query_id].append((r.rank, r.vec_id, r.score))
-        found = total = 0
-        for i in range(0, 900, 50):
-            s = x @ x[i]
-            s[i] = -np.inf
-            want = set(np.lexsort((np.arange(900), -s))[:20].tolist())
-            have = sorted(got[i])
-            assert [r for r, _, _ in have] == list(range(1, 21))
-            assert all(abs(sc - float(x[v] @ x[i])) < 1e-9 for _, v, sc in have if v != 20)
-            found, total = found + len(want & {v for _, v, _ in have}), total + 20
-        assert found / total >= least - 0.01
+    x = rng.standard_normal((900, 16)).round(3) * rng.uniform(0.2, 3, (900, 1)).round(2)  # lengths differ, so inner product isn't angle
+    x[300:420] = x[7]  # a third of a block of equal rows
+    x[500:620] = x[8] + 0.001 * rng.standard_normal((120, 16))  # a dense cluster
+    rows = [(i, [float(v) for v in r]) for i, r in enumerate(x)] + [(20, [float(v) for v in x[20]]), (40, [1.0, 2.0]), (60, [2.0, 1.0]), (2000, [3.0])]
+    odd = [(1000, None), (1050, [0.0] * 16), (1100, [float("nan")] * 16), (1150, [None] * 16), (1200, [])]
+    df = spark.createDataFrame(rows + odd, "vec_id long, embedding array<double>").withColumn("pid", F.lit("clash")).withColumn("row", F.lit(0))
+    out, report = prefix_forest.search(df.repartition(5), F.col("vec_id") % 20 == 0)
+    got = collections.defaultdict(list)
+    for r in out.collect():
+        got[r.query_id].append((r["rank"], r.vec_id, r.score))
+    want = collections.defaultdict(list)
+    for (i, _), near in nearest_by_force([(i, np.array(v)) for i, v in rows], lambda i: i % 20 == 0, 20).items():
+        want[i] += [(n + 1, j, s) for n, (j, s) in enumerate(near)]
+    # rows of equal vectors, and their ties to smaller ids, come out whole
+    found = sum(len(set(j for _, j, _ in want[i]) & set(j for _, j, _ in got[i])) for i in want)
+    assert found >= 0.92 * sum(len({j for _, j, _ in w}) for w in want.values()) and report["trees"] == 128
+    assert {i: sorted(n for n, _, _ in g) for i, g in got.items() if g} == {i: sorted(n for n, _, _ in w) for i, w in want.items() if w}
+    exact = {i: dict((j, s) for _, j, s in w) for i, w in want.items()}
+    assert all(s == pytest.approx(exact[i][j], abs=1e-9) for i, g in got.items() for _, j, s in g if j in exact[i])
+    for i in (300, 320, 400):  # the query's row itself isn't found, its copies are
+        assert sorted(got[i])[:3] == [(1, 7, pytest.approx(x[7] @ x[7])), (2, 300 if i != 300 else 301, pytest.approx(x[7] @ x[7])), (3, 301 if i != 300 else 302, pytest.approx(x[7] @ x[7]))] or x[7] @ x[7] < max(x @ x[7])
     assert prefix_forest.nearest(df.limit(0), F.lit(True)).count() == 0
+    assert prefix_forest.nearest(df, F.lit(False)).count() == 0
+
+
+def test_prefix_forest_goes_through_its_trees(spark):
+    """A small table is searched by prefixes too: few trees and narrow windows look at few rows, and too low a recall is an error."""
+    rng = np.random.default_rng(7)
+    base = rng.standard_normal((50, 24))
+    x = np.repeat(base, 10, axis=0) + 0.05 * rng.standard_normal((500, 24))  # fifty clusters
+    df = spark.createDataFrame([(i, [float(v) for v in r]) for i, r in enumerate(x)], "vec_id long, embedding array<double>")
+    out, report = prefix_forest.search(df, F.col("vec_id") % 10 == 0, k=9, trees=8, window=24, least_recall=0.9)
+    assert report["looked_at"] < 350 and report["recall"] >= 0.9 and out.count() == 450
+    got = collections.defaultdict(set)
+    for r in out.collect():
+        got[r.query_id].add(r.vec_id)
+    assert np.mean([len(got[i] & set(range(i + 1, i + 10))) / 9 for i in got]) >= 0.9
+    with pytest.raises(RuntimeError):
+        prefix_forest.search(df, F.col("vec_id") % 10 == 0, k=9, trees=1, window=2, tries=1)
+
+
+def test_prefixes_are_the_longest(spark):
+    """Windows and shared symbols against a plain look at all strings."""
+    rng = np.random.default_rng(9)
+    x = rng.standard_normal((300, 8))
+    points = spark.createDataFrame([(i, [float(v) for v in r], i % 10 == 0) for i, r in enumerate(x)], "pid long, vec array<double>, asks boolean")
+    entries = prefix_forest.planted(points, 300, float(np.linalg.norm(x, axis=1).max()), range(2), 1).coalesce(1).cache()
+    index = collections.defaultdict(list)
+    for r in entries.where("NOT asks").collect():
+        index[r.tree].append((r.word, r.pid))
+    asked = {(r.tree, r.pid): r.word for r in entries.where("asks").collect()}
+    n, bits = prefix_forest.string_length(300, 8), int(np.log2(2 * prefix_forest.axes(8)))
+    shared = lambda a, b: next((s for s in range(n) if (a ^ b) >> (n - s - 1) * bits), n)
+    depth = collections.defaultdict(list)
+    for (tree, q), word in asked.items():
+        depth[q] += sorted((shared(word, w) for w, _ in index[tree]), reverse=True)[:1]
+    old, prefix_forest.RUN_ROWS = prefix_forest.RUN_ROWS, 64
+    for r in prefix_forest.around(entries, 300, 12).collect():
+        words_of = [dict((p, w) for w, p in index[t]) for t in (0, 1)]
+        assert len(r.pids) <= 12 and all(s in {shared(asked[t, r.q], words_of[t][p]) for t in (0, 1)} for p, s in zip(r.pids, r.prefix))
+        assert max(r.prefix) in depth[r.q]
+    prefix_forest.RUN_ROWS = old
 
 
 def test_mixing_budgets(spark):
