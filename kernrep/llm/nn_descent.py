@@ -5,19 +5,25 @@ neighbours in several orders of random-hyperplane bit strings, then rounds of lo
 point, its neighbours and those it is a neighbour of (as many as a list holds, the nearest) are compared with each
 other, which are the neighbours' neighbours. Rounds stop when few lists change.
 
-A list whose every entry passes the threshold is saturated: more links may lie beyond it. Saturated points get lists
-without end: they are compared, in tiles, with all points of their label, so no link of a crowded group is lost and
-no group is gathered in one task. A hashed sample of points is compared in the same tiles as the audit: ``audit`` reports
-found and true links. If an audit misses more than is allowed, the search is repeated with lists of twice the length and
-twice the orders, and the links of all tries count; if the last audit fails too, all points are compared in tiles.
+A list whose every entry passes the threshold is saturated: more links may lie beyond it. Links never leave a component of
+the graph that the lists have found, so a saturated point's list is enlarged to all points of its component: these are
+compared in tiles, and a tile sends on only how many links each saturated point has there, and the links of points that
+aren't saturated. So no link of a crowded group is lost, none of its pairs is written out, no group is gathered in one task, and the
+work doesn't depend on the rest of the table.
+
+A bounded number of points, chosen by a hash, is compared with all points of their label as the audit. If it misses more than is
+allowed, the search is repeated with lists of twice the length and twice the orders, and the links of all tries count; if the
+last audit fails too, all points of a label are compared in tiles, which send on their links' components as stars.
 
 Cosine is taken in double precision from the original components. Null labels, null or zero vectors, vectors with null
-or non-finite components: no links. Rows that repeat (same id, same vector) are rows of their own and link with each other.
-Empty table: no rows.
+or non-finite components: no links. Labels of any type are compared as text. Rows that repeat (same id, same vector) are rows of
+their own and link with each other. Very long vectors: memory of a tile grows with their length. Only the three named columns are read, so no
+other can clash. Empty table: no rows.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -28,9 +34,11 @@ from pyspark.sql import functions as F
 
 from .common import connected_components, cut
 
-POINT = "pid long, label int, vec array<double>"
+POINT = "pid long, label string, vec array<double>"
 EDGE = "a long, b long, sim double"
 TILE = 2048
+#: Sizes of at most so many groups are broadcast; cosines this near the threshold are taken once more by one formula.
+BROADCAST_ROWS, DOUBT = 100_000, 1e-9
 
 
 def usable(vec: str) -> F.Column:
@@ -43,16 +51,14 @@ def usable(vec: str) -> F.Column:
 
 
 def points(df: DataFrame, id_col: str, vec_col: str, label_col: str) -> tuple[DataFrame, DataFrame]:
-    """(rows, points): rows(id, label, pid), pid null where nothing can link; points(pid, label, vec, weight)."""
+    """(rows, points): rows(id, key), key null where nothing can link; points(pid, key, label, vec, weight, low)."""
     v = F.transform(F.col(vec_col), lambda x: x.cast("double"))
-    rows = df.select(F.col(id_col).cast("long").alias("id"), F.col(label_col).cast("int").alias("label"), v.alias("vec"))
-    rows = cut(rows.withColumn("ok", F.coalesce(usable("vec") & F.col("label").isNotNull(), F.lit(False))))
-    key = F.md5(F.concat_ws(",", F.col("label").cast("string"), F.col("vec").cast("array<string>")))
-    keyed = rows.where("ok").withColumn("key", key)
-    pts = keyed.groupBy("key").agg(F.min("id").alias("low"), F.count("*").alias("weight"), F.first("label").alias("label"), F.first("vec").alias("vec"))
-    pts = cut(pts.withColumn("pid", F.xxhash64("key")))
-    rows = rows.withColumn("pid", F.when(F.col("ok"), F.xxhash64(key))).select("id", "label", "pid")
-    return rows, pts.select("pid", "label", "vec", "weight", "low")
+    rows = df.select(F.col(id_col).cast("long").alias("id"), F.col(label_col).cast("string").alias("label"), v.alias("vec"))
+    fine = F.coalesce(usable("vec") & F.col("label").isNotNull(), F.lit(False))
+    key = F.md5(F.concat_ws(",", F.lpad(F.length("label").cast("string"), 12, "0"), "label", F.col("vec").cast("array<string>")))
+    rows = cut(rows.withColumn("key", F.when(fine, key)))
+    pts = rows.where("key IS NOT NULL").groupBy("key").agg(F.min("id").alias("low"), F.count("*").alias("weight"), F.first("label").alias("label"), F.first("vec").alias("vec"))
+    return rows.select("id", "key"), cut(pts.withColumn("pid", F.monotonically_increasing_id()))
 
 
 def _unit(vecs) -> np.ndarray:
@@ -103,7 +109,7 @@ def first_lists(pts: DataFrame, orders: int, window: int, seed: int) -> DataFram
             f = pd.concat([last, f], ignore_index=True) if last is not None else f
             last = f.iloc[-window:]
             size = f["vec"].map(len).to_numpy()
-            same = np.column_stack([f["tree"], f["label"], size])
+            same = np.column_stack([f["tree"], pd.factorize(f["label"])[0], size])
             for n in np.unique(size):
                 i = np.flatnonzero(size == n)
                 x, pid, s = _unit(f["vec"].iloc[i]), f["pid"].to_numpy()[i], same[i]
@@ -156,41 +162,89 @@ def local_join(lists: DataFrame, pts: DataFrame, k: int) -> DataFrame:
     return with_vec.mapInPandas(join, EDGE)
 
 
-def in_tiles(some: DataFrame, pts: DataFrame, threshold: float) -> DataFrame:
-    """All links (a, b, sim) from ``some`` points to points of their label, by tiles of at most about TILE by TILE."""
-    sizes = {r["label"]: (r["n"], r["m"]) for r in pts.select("label", F.lit(1).alias("n"), F.lit(0).alias("m")).unionAll(some.select("label", F.lit(0), F.lit(1))).groupBy("label").agg(F.sum("n").alias("n"), F.sum("m").alias("m")).collect()}
-    cuts = [(label, -(-n // TILE), -(-m // TILE)) for label, (n, m) in sizes.items() if m]
-    if not cuts:
-        return pts.sparkSession.createDataFrame([], EDGE)
-    plan = pts.sparkSession.createDataFrame(cuts, "label int, rows int, cols int")
-    p = pts.join(F.broadcast(plan), "label").withColumn("r", F.pmod(F.xxhash64("pid"), F.col("rows")))
-    q = some.join(F.broadcast(plan), "label").withColumn("c", F.pmod(F.xxhash64("pid", F.lit(1)), F.col("cols")))
-    p = p.select("label", "r", F.explode(F.sequence(F.lit(0), F.col("cols") - 1)).alias("c"), "pid", "vec", F.lit(False).alias("asks"))
-    q = q.select("label", F.explode(F.sequence(F.lit(0), F.col("rows") - 1)).alias("r"), "c", "pid", "vec", F.lit(True).alias("asks"))
+_TALLY = "a long, b long, n long"
+
+
+def tallied(asks: DataFrame, members: DataFrame, threshold: float, stars: bool = False) -> DataFrame:
+    """Links from ``asks`` to ``members`` of their group, in tiles of about TILE by TILE, as rows (a, b, n).
+
+    b null: a has links of weight n in a tile. Otherwise a is a member that wants its links, or with ``stars`` all
+    linked points of a tile's component stand with its smallest one. asks: (g, pid, vec); members: (g, pid, vec, weight, wants).
+    """
+    sizes = members.groupBy("g").agg(F.count("*").alias("n")).join(asks.groupBy("g").agg(F.count("*").alias("m")), "g")
+    plan = cut(sizes.select("g", F.ceil(F.col("n") / TILE).cast("int").alias("rows"), F.ceil(F.col("m") / TILE).cast("int").alias("cols")))
+    plan = F.broadcast(plan) if plan.count() <= BROADCAST_ROWS else plan
+    p = members.join(plan, "g").withColumn("r", F.pmod(F.xxhash64("pid"), F.col("rows")))
+    q = asks.join(plan, "g").withColumn("c", F.pmod(F.xxhash64("pid", F.lit(1)), F.col("cols")))
+    p = p.select("g", "r", F.explode(F.sequence(F.lit(0), F.col("cols") - 1)).alias("c"), "pid", "vec", "weight", "wants", F.lit(False).alias("asks"))
+    q = q.select("g", F.explode(F.sequence(F.lit(0), F.col("rows") - 1)).alias("r"), F.col("c").cast("int").alias("c"), "pid", "vec", F.lit(0).cast("long").alias("weight"), F.lit(False).alias("wants"), F.lit(True).alias("asks"))
 
     def tile(f: pd.DataFrame) -> pd.DataFrame:
-        out = [_rows([], [], [])]
+        out = [pd.DataFrame({"a": pd.Series(dtype="Int64"), "b": pd.Series(dtype="Int64"), "n": pd.Series(dtype="Int64")})]
         for _, g in f.groupby(f["vec"].map(len)):
             a, b = g[g["asks"]], g[~g["asks"]]
-            if len(a) and len(b):
-                s = _unit(a["vec"]) @ _unit(b["vec"]).T
-                i, j = np.nonzero(s >= threshold - 1e-9)
-                out.append(_rows(a["pid"].to_numpy()[i], b["pid"].to_numpy()[j], s[i, j]))
-        e = pd.concat(out, ignore_index=True)
-        return e[e["a"] != e["b"]]
+            if not len(a) or not len(b):
+                continue
+            va, vb = np.array(a["vec"].tolist()), np.array(b["vec"].tolist())
+            pa_, pb = a["pid"].to_numpy(), b["pid"].to_numpy()
+            s = _unit(va) @ _unit(vb).T
+            linked = (s >= threshold) & (pa_[:, None] != pb[None, :])
+            for i, j in zip(*np.nonzero((np.abs(s - threshold) <= DOUBT) & (pa_[:, None] != pb[None, :])), strict=True):
+                linked[i, j] = cosine(va[i], vb[j]) >= threshold
+            n = linked @ b["weight"].to_numpy()
+            some = n > 0
+            out.append(pd.DataFrame({"a": pa_[some], "b": None, "n": n[some]}).astype("Int64"))
+            wants = b["wants"].to_numpy()
+            if stars:
+                out.append(_stars(linked, pa_, pb))
+            elif wants.any():
+                i, j = np.nonzero(linked & wants[None, :])
+                out.append(pd.DataFrame({"a": pb[j], "b": pa_[i], "n": 0}).astype("Int64"))
+        return pd.concat(out, ignore_index=True)
+
+    return p.unionByName(q.select(p.columns)).groupBy("g", "r", "c").applyInPandas(tile, _TALLY)
+
+
+def _stars(linked: np.ndarray, a: np.ndarray, b: np.ndarray) -> pd.DataFrame:
+    """Components of a tile's links: each linked point with the smallest point of its component."""
+    rows, cols = linked.any(1), linked.any(0)
+    linked, a, b = linked[np.ix_(rows, cols)], a[rows], b[cols]
+    if not len(a):
+        return pd.DataFrame({"a": [], "b": [], "n": []}).astype("Int64")
+    top = np.iinfo(np.int64).max
+    la, lb = a.copy(), b.copy()
+    while True:
+        na = np.minimum(la, np.where(linked, lb[None, :], top).min(1))
+        nb = np.minimum(lb, np.where(linked, na[:, None], top).min(0))
+        if (na == la).all() and (nb == lb).all():
+            break
+        la, lb = na, nb
+    e = pd.DataFrame({"a": np.r_[a, b], "b": np.r_[la, lb], "n": 0}).drop_duplicates()
+    return e[e["a"] != e["b"]].astype("Int64")
+
 
-    return p.unionByName(q.select(p.columns)).groupBy("label", "r", "c").applyInPandas(tile, EDGE)
+def cosine(a: np.ndarray, b: np.ndarray) -> float:
+    """By sums from the first component to the last, as SQL takes them."""
+    dot = na = nb = 0.0
+    for x, y in zip(a.tolist(), b.tolist(), strict=True):
+        dot, na, nb = dot + x * y, na + x * x, nb + y * y
+    return dot / (math.sqrt(na) * math.sqrt(nb))
 
 
 def near_duplicates(
     df: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", label_col: str = "label", threshold: float = 0.98,
-    k: int = 8, orders: int = 16, window: int = 3, rounds: int = 4, least_change: float = 0.02, audit_share: int = 50, least_recall: float = 0.999, seed: int = 11, tries: int = 3,
+    k: int = 8, orders: int = 16, window: int = 3, rounds: int = 4, least_change: float = 0.02, audit: int = 1000, least_recall: float = 0.999, seed: int = 11, tries: int = 3,
 ) -> tuple[DataFrame, dict]:
-    """(result, audit). result: id_col, n_links, component_id, kept; audit: rounds, saturated points, list length, found and true links of the sample."""
+    """(result, report). result: id_col, n_links, component_id, kept; report: rounds, saturated points, list length, weights of true and found links of the audited points."""
+    spark = df.sparkSession
     rows, pts = points(df, id_col, vec_col, label_col)
     n = pts.count()
     report: dict = {"points": n}
-    found = links = None
+    near = spark.createDataFrame([], "a long, b long")
+    by_label = pts.select(F.col("label").alias("g"), "pid", "vec", "weight", F.lit(False).alias("wants"))
+    sample = cut(by_label.orderBy(F.xxhash64("pid", F.lit(seed))).limit(audit).select("g", "pid", "vec"))
+    true = cut(tallied(sample, by_label, threshold).groupBy("a").agg(F.sum("n").alias("n"))) if n else None
+    comps = others = None
     for attempt in range(tries if n else 0):
         length = k << attempt
         lists = cut(_nearest(first_lists(pts, orders << attempt, window, seed + attempt), length))
@@ -201,44 +255,60 @@ def near_duplicates(
             report["rounds"] = r + 1
             if changed <= least_change * n * length:
                 break
-        edges = lists.where(F.col("sim") >= threshold - 1e-9).select("a", "b", "sim")
-        full = lists.where((F.col("rank") == length - 1) & (F.col("sim") >= threshold - 1e-9)).select(F.col("a").alias("pid"))
-        full = cut(full)
-        sample = pts.where(F.pmod(F.xxhash64("pid", F.lit(seed)), F.lit(audit_share)) == 0)
-        asks = cut(pts.join(full, "pid", "left_semi").unionAll(sample).dropDuplicates(["pid"]).select("pid", "label", "vec"))
-        exact = cut(in_tiles(asks, pts.select("pid", "label", "vec"), threshold))
-        near = edges.select("a", "b").unionAll(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        found = near = (near if found is None else near.unionAll(found)).distinct()
-        true = exact.join(sample.select(F.col("pid").alias("a")), "a", "left_semi").join(full.select(F.col("pid").alias("a")), "a", "left_anti").select("a", "b")
-        want, have = true.count(), true.join(near, ["a", "b"], "left_semi").count()
-        report |= {"list": length, "saturated": full.count(), "true": want, "found": have}
-        new = near.unionAll(exact.select("a", "b")).unionAll(exact.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        links = (new if links is None else new.unionAll(links)).distinct()
-        if have >= least_recall * want:
+        near = cut(near.unionAll(_both_ways(_true_links(lists, pts, threshold))).distinct())
+        comps = cut(connected_components(near))
+        full = lists.where((F.col("rank") == length - 1) & (F.col("sim") >= threshold - DOUBT)).select(F.col("a").alias("pid"))
+        full = cut(full.join(comps, full["pid"] == comps["node"]).select("pid", F.col("root").alias("g"), F.lit(True).alias("full")))
+        others, near = _weights(full, comps, near, pts, threshold)
+        had = sample.join(others, "pid").select(F.col("pid").alias("a"), F.col("others").alias("have"))
+        got = true.join(had, "a", "left").agg(F.sum("n"), F.sum(F.least("n", F.coalesce("have", F.lit(0))))).first()
+        report |= {"list": length, "saturated": full.count(), "true": got[0] or 0, "found": got[1] or 0}
+        if report["found"] >= least_recall * report["true"]:
             break
     else:
         if n:  # the last audit failed as well: nothing less than all pairs of a label is sure
-            links = cut(in_tiles(pts.select("pid", "label", "vec"), pts.select("pid", "label", "vec"), threshold)).select("a", "b").distinct()
+            all_pairs = cut(tallied(by_label.select("g", "pid", "vec"), by_label, threshold, stars=True))
+            others = cut(all_pairs.where("b IS NULL").groupBy(F.col("a").alias("pid")).agg(F.sum("n").alias("others")))
+            comps = cut(connected_components(all_pairs.where("b IS NOT NULL").select("a", "b")))
             report["all_pairs"] = True
-    if links is None:
-        links = rows.sparkSession.createDataFrame([], "a long, b long")
-    links = cut(_verified(links, pts, threshold))
-    comps = connected_components(links)
+    if not n:
+        return rows.select(F.col("id").alias(id_col), F.lit(0).cast("long").alias("n_links"), F.col("id").alias("component_id"), F.lit(True).alias("kept")), report
     lows = pts.join(comps, pts["pid"] == comps["node"]).groupBy("root").agg(F.min("low").alias("component"))
     comp = comps.join(lows, "root").select(F.col("node").alias("pid"), "component")
-    degree = links.join(pts.select(F.col("pid").alias("b"), "weight"), "b").groupBy("a").agg(F.sum("weight").alias("others"))
-    of = pts.join(comp, "pid", "left").join(degree.select(F.col("a").alias("pid"), "others"), "pid", "left")
-    of = of.select("pid", (F.col("weight") - 1 + F.coalesce("others", F.lit(0))).alias("n"), F.coalesce("component", "low").alias("component"))
-    out = rows.join(of, "pid", "left").select(
+    of = pts.select("pid", "key", "weight", "low").join(comp, "pid", "left").join(others, "pid", "left")
+    of = of.select("key", (F.col("weight") - 1 + F.coalesce("others", F.lit(0))).alias("n"), F.coalesce("component", "low").alias("component"))
+    out = rows.join(of, "key", "left").select(
         F.col("id").alias(id_col), F.coalesce("n", F.lit(0)).cast("long").alias("n_links"), F.coalesce("component", "id").alias("component_id")
     )
     return out.withColumn("kept", F.coalesce(F.col(id_col) == F.col("component_id"), F.lit(True))), report
 
 
-def _verified(links: DataFrame, pts: DataFrame, threshold: float) -> DataFrame:
-    """Links whose cosine, computed once more with one formula for all, is at least the threshold."""
+def _both_ways(links: DataFrame) -> DataFrame:
+    return links.select("a", "b").unionAll(links.select(F.col("b").alias("a"), F.col("a").alias("b")))
+
+
+def _weights(full: DataFrame, comps: DataFrame, near: DataFrame, pts: DataFrame, threshold: float) -> tuple[DataFrame, DataFrame]:
+    """((pid, others): the weight of each point's links, near with what the tiles add for points that aren't saturated)."""
+    if not full.isEmpty():
+        crowds = full.select("g").distinct()
+        inside = comps.join(crowds, comps["root"] == crowds["g"], "left_semi").select(F.col("node").alias("pid"), F.col("root").alias("g"))
+        of = pts.select("pid", "vec", "weight").join(inside, "pid")
+        members = cut(of.join(full.select("pid", "full"), "pid", "left").select("g", "pid", "vec", "weight", F.col("full").isNull().alias("wants")))
+        tally = cut(tallied(members.where("NOT wants").select("g", "pid", "vec"), members, threshold))
+        near = cut(near.unionAll(tally.where("b IS NOT NULL").select("a", "b")).distinct())
+        counted = tally.where("b IS NULL").groupBy(F.col("a").alias("pid")).agg(F.sum("n").alias("others"))
+    # pairs between saturated points are only counted; all others are few a point
+    sparse = near.join(full.select(F.col("pid").alias("a")), "a", "left_anti").join(pts.select(F.col("pid").alias("b"), "weight"), "b")
+    others = sparse.groupBy(F.col("a").alias("pid")).agg(F.sum("weight").alias("others"))
+    return cut(others if full.isEmpty() else others.unionAll(counted)), near
+
+
+def _true_links(lists: DataFrame, pts: DataFrame, threshold: float) -> DataFrame:
+    """Links (a, b) of the lists; a cosine that is as near the threshold as rounding can move it is taken once more by one formula."""
+    sure = lists.where(F.col("sim") > threshold + DOUBT).select("a", "b")
+    doubt = lists.where(F.abs(F.col("sim") - threshold) <= DOUBT).select("a", "b")
     dot = "aggregate(zip_with(va, vb, (x, y) -> x * y), 0D, (s, x) -> s + x)"
     norm = "sqrt(aggregate({0}, 0D, (s, x) -> s + x * x))"
     va = pts.select(F.col("pid").alias("a"), F.col("vec").alias("va"), F.expr(norm.format("vec")).alias("na"))
     vb = pts.select(F.col("pid").alias("b"), F.col("vec").alias("vb"), F.expr(norm.format("vec")).alias("nb"))
-    return links.join(va, "a").join(vb, "b").where(F.expr(f"{dot} / (na * nb) >= {threshold}D")).select("a", "b")
+    return sure.unionAll(doubt.join(va, "a").join(vb, "b").where(F.expr(f"{dot} / (na * nb) >= {threshold}D")).select("a", "b"))

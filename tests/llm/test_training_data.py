@@ -344,7 +344,7 @@ def test_nn_descent(spark):
     linked = [(a, b) for a, b in itertools.combinations(range(300), 2) if label[a] is not None and label[a] == label[b] and cos[a, b] >= 0.98]
     want = groups(300, linked)
     count = collections.Counter(v for e in linked for v in e)
-    got, report = nn_descent.near_duplicates(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int"), audit_share=5)
+    got, report = nn_descent.near_duplicates(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int"), audit=60)
     assert {r.vec_id: (r.n_links, r.component_id, r.kept) for r in got.collect()} == {i: (count[i], want[i], want[i] == i) for i in range(300)} | {i: (0, i, True) for i in (400, 401, 402)}
     assert report["found"] == report["true"] and report["saturated"] >= 40
     assert nn_descent.near_duplicates(spark.createDataFrame([], "vec_id long, embedding array<double>, label int"))[0].count() == 0
@@ -358,11 +358,32 @@ def test_nn_descent_with_failed_audits(spark, tries):
     df = spark.createDataFrame([(i, [float(v) for v in r], 1) for i, r in enumerate(x)], "vec_id long, embedding array<double>, label int")
     u = x / np.linalg.norm(x, axis=1, keepdims=True)
     near = u @ u.T >= 0.98
-    out, report = nn_descent.near_duplicates(df, k=4, orders=1, window=1, rounds=1, audit_share=3, least_recall=1.1, tries=tries)
+    out, report = nn_descent.near_duplicates(df, k=4, orders=1, window=1, rounds=1, audit=100, least_recall=1.1, tries=tries)
     assert {r.vec_id: r.n_links for r in out.collect()} == dict(enumerate(near.sum(1) - 1)) and near.sum() >= 2 * 300 - 20
     assert report["all_pairs"]
 
 
+def test_nn_descent_odd_tables(spark):
+    """Labels of text, exact repeated rows, columns of clashing names, chains of links, crowds of which one point is many rows."""
+    rng = np.random.default_rng(12)
+    angle = np.radians(9.0) * np.arange(40)  # each links with its neighbours only
+    chain = [[float(np.cos(t)), float(np.sin(t)), 0.0] for t in angle]
+    crowd = [[float(v) for v in np.array([0, 0, 5.0]) + 0.01 * rng.standard_normal(3)] for _ in range(80)]
+    rows = [(i, v, "x,1") for i, v in enumerate(chain)] + [(100 + i, v, "y") for i, v in enumerate(crowd)] + [(100, crowd[0], "y")] * 30 + [(7, None, None), (8, [1.0], "y"), (None, crowd[1], "y"), (None, None, "y")]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label string").withColumn("pid", F.lit("clash")).withColumn("key", F.lit(0))
+    out, report = nn_descent.near_duplicates(df.repartition(3), k=4)
+    usable = [(i, np.array(v), lab) for i, v, lab in rows if v is not None and lab is not None]
+    alike = lambda p, q: p[2] == q[2] and len(p[1]) == len(q[1]) and nn_descent.cosine(p[1], q[1]) >= 0.98
+    linked = [(a, b) for a, b in itertools.combinations(range(len(usable)), 2) if alike(usable[a], usable[b])]
+    count, root = collections.Counter(v for e in linked for v in e), groups(len(usable), linked)
+    low = {}
+    for r, (i, _, _) in zip(root, usable):
+        low[r] = min(low.get(r, 10**9), 10**9 if i is None else i)
+    want = [(i, count[n], low[root[n]]) for n, (i, _, _) in enumerate(usable)] + [(7, 0, 7), (None, 0, None)]
+    assert sorted(map(str, want)) == sorted(str((r.vec_id, r.n_links, r.component_id)) for r in out.collect())
+    assert report["saturated"] >= 80 and report["true"] == report["found"] and "all_pairs" not in report
+
+
 def test_sharding(spark):
     texts = ["x" * (i % 50) for i in range(400)] + [None, "y" * 5000]
     df = docs(spark, texts).unionAll(spark.createDataFrame([(777, f"z{i % 7}" * 20, "en", "s", 0) for i in range(100)], DOCS))
