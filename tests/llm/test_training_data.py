@@ -565,3 +565,82 @@ def test_pipeline(spark, tmp_path):
     assert new.count() == d.count() and new.where("NOT round_trip").count() == 0
     for _, stage in cp.STAGES:
         assert stage(spark, empty(spark), SF).count() == 0
+
+
+def water(nodes, weights, budget):
+    """{path: budget} of leaves {path: tokens}, level by level: shortages go to siblings by weight until none can take more."""
+    if () in nodes:
+        return {(): budget}
+    kids = collections.defaultdict(dict)
+    for path, tokens in nodes.items():
+        kids[path[0]][path[1:]] = tokens
+    room = {k: sum(v.values()) for k, v in kids.items()}
+    got, left, open_ = dict.fromkeys(kids, 0.0), min(budget, sum(room.values())), set(kids)
+    while left > 1e-9 and open_:
+        share = {k: left * weights(k) / sum(map(weights, open_)) for k in open_}
+        left = 0.0
+        for k in list(open_):
+            more = min(share[k], room[k] - got[k])
+            got[k], left = got[k] + more, left + share[k] - more
+            if room[k] - got[k] <= 1e-9:
+                open_.discard(k)
+    return {(k, *rest): b for k in kids for rest, b in water(kids[k], weights, got[k]).items()}
+
+
+def test_pipeline_by_force(spark, tmp_path):
+    """run() against plain versions of all five stages, with ids that repeat or are null, repeated rows, odd texts and an extra column."""
+    import sentencepiece
+    import xxhash
+
+    import corpus_pipeline as cp
+
+    rng = random.Random(14)
+    base = spark.read.parquet(f"{SF}/documents.parquet").select("text", "lang").limit(70).collect()
+    rows = []
+    for n, r in enumerate(base):
+        text = r.text[:1500]
+        i = None if n % 9 == 0 else 4 if n % 7 == 0 else n
+        rows.append((i, text, r.lang, f"src{n % 4}", len(text), n))
+        if n % 5 == 0:
+            w = text.split(" ")
+            w[rng.randrange(len(w))] = "changed"
+            rows.append((None if n % 2 else 500 + n, " ".join(w), r.lang, "src1", 0, n))
+        if n % 8 == 0:
+            rows.append(rows[-1][:5] + (900 + n,))
+    rows += [(1000 + k, t, None, "src0", 0, 0) for k, t in enumerate(ODD)] + [(4, "one two three four five six", None, None, 0, 0), (4, "one two three four five six", None, None, 0, 0)]
+    schema = "doc_id long, text string, lang string, source string, n_chars long, extra long"
+    docs_ = spark.createDataFrame(rows, schema)
+    docs_.repartition(3).write.parquet(str(tmp_path / "documents.parquet"))
+    got = sorted(((r.doc_id is None, r.doc_id or 0, list(r.ids), r.lang, r.source) for r in cp.run(spark, str(tmp_path)).collect()), key=str)
+
+    key = lambda r: (r[0] is None, r[0] or 0, np.int64(np.uint64(xxhash.xxh64_intdigest((r[1] or "").encode(), 42))))
+    trees = ppm.learn(docs_)
+    left = []
+    for r in rows:  # 9
+        if r[1] and any(map(str.isalpha, r[1])):
+            left.append((r[0], r[1], trees.languages[int(trees.bits([r[1].encode()])[0].argmin())], *r[3:5]))
+    lines = sorted({(*key(r), k, frozenset(s.split())) for r in left for k, s in enumerate(r[1].split("\n")) if s.split()}, key=lambda x: x[:4])  # 6
+    gone = {x[:4] for n, x in enumerate(lines) if any(5 * len(x[4] & y[4]) >= 4 * len(x[4] | y[4]) for y in lines[:n])}
+    left = [(r[0], "\n".join(s for k, s in enumerate(r[1].split("\n")) if (*key(r), k) not in gone), *r[2:]) for r in left]
+    fp = [simhash.fingerprint(r[1].encode(), 5) for r in left]  # 2
+    of = groups(len(left), [(a, b) for a, b in itertools.combinations(range(len(left)), 2) if (fp[a] ^ fp[b]).bit_count() <= 2])
+    left = [min((r for r, c in zip(left, of) if c == root), key=key) for root in sorted(set(of))]
+    path = lambda r: (f"domain{int(re.search('[0-9]+', r[3])[0]) % 4 if r[3] else 0}", r[2], r[3] or "null")
+    size = lambda r: len(re.findall(r"[^ \t\n\x0b\f\r]+", r[1]))
+    tokens = collections.Counter()  # 4
+    for r in left:
+        tokens[path(r)] += size(r)
+    flat = {k: v for level in cp.WEIGHTS.values() for k, v in level.items()}
+    budget = water(dict(tokens), lambda k: flat.get(k, 1.0), cp.SHARE * sum(tokens.values()))
+    kept = []
+    for leaf, total in tokens.items():
+        whole = int(budget[leaf] / total + 1e-9) if total else 0
+        rest = round(budget[leaf] - whole * total)
+        place = lambda r: hashlib.md5(f"7:{whole}:{'null' if r[0] is None else r[0]}".encode()).hexdigest()  # noqa: B023, E731
+        for r in sorted((r for r in left if path(r) == leaf), key=lambda r: (place(r), key(r)[2])):
+            if whole or rest >= max(1, size(r) / 2) or rest > 0 and size(r) <= rest:
+                kept.append(r)
+            rest -= size(r)
+    library = sentencepiece.SentencePieceProcessor(model_file=q.piece_model())  # 1
+    want = sorted(((r[0] is None, r[0] or 0, [*library.encode(r[1]), library.eos_id()], r[2], r[3]) for r in kept), key=str)
+    assert got == want and 40 < len(got) < len(rows) - 20
