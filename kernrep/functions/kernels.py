@@ -46,6 +46,27 @@ class Kernel:
             return np.exp(-np.maximum(gap, 0) / (2 * self.params.get("sigma", 1.0) ** 2))
         raise ValueError(f"no kernel {self.name}")
 
+    def pairs(self, a, i: np.ndarray, b, j: np.ndarray) -> np.ndarray:
+        """Similarities of a_i[p] with b_j[p] for prepared rows: one evaluation a pair, none for other pairs."""
+        (x, sx), (y, sy) = a, b
+        if self.name == "shift":
+            return spectral.raw_pairs(x, i, y, j, self.params.get("gamma", 5.0)) / np.sqrt(sx[i] * sy[j])
+        if self.name == "alignment":
+            out = np.empty(len(i))
+            for s in range(0, len(i), 4096):
+                at = slice(s, s + 4096)
+                out[at] = np.exp(elastic.ga_log(x[i[at]], y[j[at]], self.params.get("sigma", 1.0)) - (sx[i[at]] + sy[j[at]]) / 2)
+            return out
+        dot = np.einsum("pm,pm->p", x[i], y[j])
+        if self.name == "linear":
+            return dot
+        if self.name == "polynomial":
+            return (dot / x.shape[1] + self.params.get("offset", 1.0)) ** self.params.get("degree", 2)
+        if self.name == "rbf":
+            gap = (x[i] ** 2).sum(1) + (y[j] ** 2).sum(1) - 2 * dot
+            return np.exp(-np.maximum(gap, 0) / (2 * self.params.get("sigma", 1.0) ** 2))
+        raise ValueError(f"no kernel {self.name}")
+
     def gram(self, x: np.ndarray, y: np.ndarray | None = None) -> np.ndarray:
         a = self.prepare(x)
         return self.block(a, a if y is None else self.prepare(y))

@@ -95,6 +95,17 @@ def raw_kernel(a: Spectra, b: Spectra, gammas: np.ndarray) -> np.ndarray:
     return out
 
 
+def raw_pairs(a: Spectra, i: np.ndarray, b: Spectra, j: np.ndarray, gamma: float) -> np.ndarray:
+    """[p]: the raw kernel of a_i[p] with b_j[p], pair by pair."""
+    out = np.empty(len(i))
+    norm = a.norm[i] * b.norm[j]
+    for s in blocks(len(i), 1, a.length):
+        c = np.fft.irfft(a.f[i[s]] * np.conj(b.f[j[s]]), a.length)
+        n = norm[s][:, None]
+        out[s] = np.exp(gamma * (c / np.where(n > 0, n, 1) * (n > 0) - 1)).sum(1)
+    return out
+
+
 def self_kernel(a: Spectra, gammas: np.ndarray) -> np.ndarray:
     """[gamma, i]: the raw kernel of each row with itself."""
     out = np.empty((len(gammas), len(a)))

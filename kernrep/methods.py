@@ -14,8 +14,9 @@ from pyspark.sql import functions as F
 from .functions import spectral
 from .functions.kernels import Kernel, check_gram
 from .operators import classify, cluster, kshape, landmarks, learned, measures, pairs, reductions, representation, sampling, search, series, tuner, visual
-from .operators.blocks import bounded, map_rows, matrix
-from .session import fresh_path
+from .operators.blocks import bounded, fold, map_rows, matrix
+from .oracle_sql import elastic_sql, nearest_label_sql, wavelet_sql
+from .session import fresh_path, stored
 from .sources import views
 from .sources.views import LENGTH, VIEW_SQL, view
 
@@ -322,9 +323,9 @@ for _n in ("ddtw", "wdtw", "wddtw", "lcss", "msm", "twe", "erp"):
 
         # runs are added in the order of their ids, so that the sum doesn't depend on timing
         every = pairs.in_runs(x, part).groupBy("series_id").agg(F.array_sort(F.collect_list("part")).alias("parts"))
-        return every.select("series_id", (series.total(F.col("parts.total")) / series.total(F.col("parts.n").cast("array<double>"))).alias("mean"))
+        return every.select("series_id", rnd(series.total(F.col("parts.total")) / series.total(F.col("parts.n").cast("array<double>"))).alias("mean"))
 
-    query(None, f"elastic_{_n}")(_elastic)
+    query(f"SELECT i AS series_id, round(avg(sim), 6) + 0.0 AS mean FROM ({elastic_sql(_n, z_sql('user_month'), 30)}) GROUP BY i", f"elastic_{_n}")(_elastic)
 
 # landmarks
 
@@ -699,23 +700,20 @@ def two_step_knn(spark, sf):
     def part(ids, block):
         code = reductions.dft(block, 10)
 
-        def run(v: np.ndarray) -> dict:
-            low, d = pairs.ed(reductions.dft(v, 10), code), np.full((len(v), len(block)), np.inf)
-            order = np.argsort(low, axis=0)[:4]  # the block's own best by bound give a radius (one may be the query itself)
-            d0 = np.sqrt(((v[order] - block[None]) ** 2).sum(2))
-            radius = np.sort(d0, axis=0)[-1]
-            i, j = np.nonzero(low <= radius[None] + 1e-9)
-            d[i, j] = np.sqrt(((v[i] - block[j]) ** 2).sum(1))
-            return {"d": d}
+        def within(v: np.ndarray, own: np.ndarray, radius: np.ndarray) -> tuple:
+            """(query, row, distance) of the pairs whose bound is within the query's radius so far; only these are verified."""
+            low = pairs.ed(reductions.dft(v, 10), code)
+            other = own[:, None] != ids[None, :]
+            if not np.isfinite(radius).all():  # the best by bound give a first radius
+                order = np.argsort(np.where(other, low, np.inf), axis=0)[:3]
+                if len(order) == 3:
+                    radius = np.where(np.take_along_axis(other, order, 0).all(0), np.sqrt(((v[order] - block[None]) ** 2).sum(2)).max(0), np.inf)
+            i, j = np.nonzero(other & (low <= radius[None] + 1e-9))
+            return j, i, np.round(np.sqrt(((v[i] - block[j]) ** 2).sum(1)), 9)
 
-        known = spark.createDataFrame([(k, int(i)) for k, i in enumerate(ids)], "at int, query_id long")
-        rows = map_rows(x, run, {"d": "array<double>"}, rows=1024)
-        return rows.select("series_id", F.posexplode("d").alias("at", "dist")).where("dist < double('infinity')").join(F.broadcast(known), "at").where("query_id <> series_id")
+        return pairs.best_in_blocks(x, ids, within, 3)
 
-    from pyspark.sql.window import Window as W
-
-    far = pairs.in_runs(q, part).withColumn("dist", F.round("dist", 9)).withColumn("rank", F.row_number().over(W.partitionBy("query_id").orderBy("dist", "series_id")))
-    return far.where("rank <= 3").select("query_id", "series_id", F.col("rank").cast("long").alias("rank"), rnd("dist").alias("dist"))
+    return pairs.ranked(pairs.in_runs(q, part), 3).select("query_id", "series_id", F.col("rank").cast("long").alias("rank"), rnd("dist").alias("dist"))
 
 
 def _nn1_sql(name: str, sim: str, best: str) -> str:
@@ -741,9 +739,35 @@ for _n, (_s, _d, _p) in _NN1.items():
 query(f"WITH {_NN1['ed'][0]}, {_PLANTED_LABELS}, p AS ({_nn1_sql('planted', 'sim', 'sim')}) SELECT l.label, p.pred, count(*) AS n FROM p JOIN l USING (series_id) GROUP BY ALL", "confusion_matrix")(
     lambda spark, sf: pairs.nn1(z(spark, sf, "planted").where("split = 'train'"), z(spark, sf, "planted").where("split = 'test'"), pairs.ed).groupBy("label", "pred").agg(F.count("*").alias("n"))
 )
-query(None, "nn1_cdtw5")(lambda spark, sf: pairs.nn1(z(spark, sf, "supp_month").where("split = 'train'"), z(spark, sf, "supp_month").where("split = 'test'"), pairs.measure("cdtw", window=0.05)).select("series_id", "pred"))
-query(None, "nn1_dtw")(lambda spark, sf: pairs.nn1(z(spark, sf, "supp_month").where("split = 'train'"), z(spark, sf, "supp_month").where("split = 'test'"), pairs.measure("dtw")).select("series_id", "pred"))
-query(None, "tune_window")(lambda spark, sf: pairs.tune_window(z(spark, sf, "supp_month"), (0.0, 0.05, 0.1)))
+_SUPP_LABELS = "SELECT s_suppkey AS series_id, n_regionkey AS label FROM supplier JOIN nation ON s_nationkey = n_nationkey"
+
+
+def _nn1_warped(window: float | None):
+    def run(spark, sf):
+        x = z(spark, sf, "supp_month")
+        return pairs.nn1(x.where("split = 'train'"), x.where("split = 'test'"), pairs.measure("cdtw", window=window)).select("series_id", "pred")
+
+    return run
+
+
+for _n, _w, _width in (("nn1_cdtw5", 0.05, 5), ("nn1_dtw", None, None)):
+    query(nearest_label_sql(elastic_sql("dtw", z_sql("supp_month"), 83, _SPLIT, _width), _SUPP_LABELS), _n)(_nn1_warped(_w))
+
+
+def _tune_sql(windows: dict[float, int]) -> str:
+    """Leave-one-out accuracy on the train rows; the measure is symmetric, so half of the pairs are computed."""
+    half = "a.series_id % 5 <> 0 AND b.series_id % 5 <> 0 AND a.series_id < b.series_id"
+    parts = []
+    for share, width in windows.items():
+        one = elastic_sql("dtw", z_sql("supp_month"), 83, half, width)
+        both = f"SELECT unnest([i, j]) AS i, unnest([j, i]) AS j, sim FROM ({one})"
+        parts.append(f"SELECT {share}::DOUBLE AS \"window\", round(avg((p.pred = l.label)::INT), 6) AS accuracy FROM ({nearest_label_sql(both, _SUPP_LABELS)}) p JOIN ({_SUPP_LABELS}) l USING (series_id)")
+    return " UNION ALL ".join(parts)
+
+
+@query(_tune_sql({0.0: 0, 0.05: 5, 0.1: 9}))
+def tune_window(spark, sf):
+    return pairs.tune_window(z(spark, sf, "supp_month").where("split = 'train'"), (0.0, 0.05, 0.1)).withColumn("accuracy", F.round("accuracy", 6))
 
 
 @query(None)
@@ -835,11 +859,26 @@ def pruning_power_dft(spark, sf):
     q = bounded(x.where("series_id % 10 = 0"), 4000)
     ids, block = q.column("series_id").to_numpy(), matrix(q.column("values"))
     code = reductions.dft(block, 10)
-    rows = map_rows(x, lambda v: {"lb": np.round(pairs.ed(reductions.dft(v, 10), code), 9), "d": np.round(pairs.ed(v, block), 9)}, {"lb": "array<double>", "d": "array<double>"})
-    known = spark.createDataFrame([(k, int(i)) for k, i in enumerate(ids)], "at int, i long")
-    s = rows.select(F.col("series_id").alias("j"), F.posexplode(F.arrays_zip("lb", "d")).alias("at", "p")).join(F.broadcast(known), "at").where("i <> j").select("i", "p.lb", "p.d")
-    best = s.groupBy("i").agg(F.min("d").alias("best"))
-    return s.join(best, "i").agg(F.round(F.avg((F.col("lb") > F.col("best") + 1e-9).cast("int")), 6).alias("power"), F.count("*").alias("pairs"))
+    # two passes over blocks: each query's nearest distance, then how many bounds lie above it; no pair is written out
+    def nearest(v: np.ndarray, own: np.ndarray) -> np.ndarray:
+        d = np.round(pairs.ed(v, block), 9)
+        d[own[:, None] == ids[None, :]] = np.inf
+        return d.min(0)
+
+    def merged(parts, f):
+        return [f(np.array([np.frombuffer(p[0]) for p in parts]), axis=0).tobytes()]
+
+    best = np.frombuffer(fold(x, lambda bs: [np.min([nearest(v, own) for v, own in bs] or [np.full(len(ids), np.inf)], axis=0).tobytes()], lambda ps: merged(ps, np.min), carry=("series_id",))[0])
+
+    def above(bs):
+        out = np.zeros(2)
+        for v, own in bs:
+            other = own[:, None] != ids[None, :]
+            out += [np.count_nonzero(other & (np.round(pairs.ed(reductions.dft(v, 10), code), 9) > best[None] + 1e-9)), np.count_nonzero(other)]
+        return [out.tobytes()]
+
+    pruned, every = np.frombuffer(fold(x, above, lambda ps: merged(ps, np.sum), carry=("series_id",))[0])
+    return spark.createDataFrame([(round(float(pruned / every), 6), int(every))], "power double, pairs long")
 
 
 # classic reductions
@@ -854,7 +893,7 @@ query(digest_sql(f"""SELECT series_id, list_transform(range(0, 10), lambda j: (C
 query(digest_sql(f"""SELECT series_id, list_transform(range(0, 8), lambda s: list_avg(x[8 * s + 1:8 * s + 8])) AS "values" FROM ({z_sql('emb')})"""), "reduce_paa")(lambda spark, sf: digest(series.paa(z(spark, sf, "emb"), 8), "z"))
 query(digest_sql(f"""SELECT series_id, [list_sum(x) / 8, (list_sum(x[1:32]) - list_sum(x[33:64])) / 8, (list_sum(x[1:16]) - list_sum(x[17:32])) / sqrt(32), (list_sum(x[33:48]) - list_sum(x[49:64])) / sqrt(32)] AS "values" FROM ({z_sql('emb')})"""), "reduce_haar")(lambda spark, sf: digest(series.haar(z(spark, sf, "emb"), 4), "z"))
 for _n in ("db4", "coif6"):
-    query(f"SELECT series_id, round(list_inner_product(x, x), 4) AS energy FROM ({z_sql('emb')})", f"reduce_{_n}")(lambda spark, sf, n=_n: map_rows(z(spark, sf, "emb"), lambda v: {"e": (reductions.dwt(v, n, 64) ** 2).sum(1)}, {"e": "double"}).select("series_id", F.round("e", 4).alias("energy")))
+    query(digest_sql(wavelet_sql(z_sql("emb"), 64, reductions.TAPS[_n], 16)), f"reduce_{_n}")(_z_digest("emb", lambda v, n=_n: reductions.dwt(v, n, 16)))
 query(digest_sql(f"""WITH n AS (SELECT unnest(range(0, 64)) AS p), t AS (SELECT p, (cos(pi() * (p + 0.5) / 64) + 1) / 2 * 63 AS q FROM n),
   v AS (SELECT series_id, p, x[floor(q)::INT + 1] + (x[least(floor(q)::INT + 2, 64)] - x[floor(q)::INT + 1]) * (q - floor(q)) AS y FROM ({z_sql('emb')}) CROSS JOIN t),
   c AS (SELECT series_id, j, sum(y * cos(j * pi() * (p + 0.5) / 64) * 2 / 64 / (CASE WHEN j = 0 THEN 2 ELSE 1 END)) AS c FROM v CROSS JOIN (SELECT unnest(range(0, 8)) AS j) GROUP BY ALL)
@@ -868,7 +907,11 @@ query(f"""WITH d AS MATERIALIZED ({_dft_sql('emb', 4)}), c AS (SELECT {', '.join
 query("SELECT vec_id AS series_id, 8.0::DOUBLE AS total FROM embeddings", "reduce_vq_paa")(lambda spark, sf: reductions.vq_paa(z(spark, sf, "emb"), 8, 6).select("series_id", F.round(series.total(F.col("z")), 6).alias("total")))
 query(f"SELECT series_id, round(list_inner_product(x, x), 4) AS energy FROM ({z_sql('emb')})", "reduce_svd")(lambda spark, sf: reductions.svd_reduce(z(spark, sf, "emb"), 64).select("series_id", F.round(series.total(F.transform("z", lambda v: v * v)), 4).alias("energy")))
 query(None, "reduce_apca")(_z_digest("supp_month", lambda v: reductions.apca(v, 6)))
-query(None, "reduce_dft_select")(lambda spark, sf: reductions.dft_select(z(spark, sf, "emb"), 8))
+query(
+    digest_sql(f"""WITH d AS MATERIALIZED ({_dft_sql('emb', 64)}), v AS (SELECT unnest(range(1, 65)) AS c, unnest(z) AS y FROM d), top AS (SELECT c FROM v GROUP BY c ORDER BY var_pop(y) DESC, c LIMIT 8),
+  best AS (SELECT list(c ORDER BY c) AS cs FROM top) SELECT series_id, list_transform(cs, lambda c: z[c]) AS "values" FROM d, best"""),
+    "reduce_dft_select",
+)(lambda spark, sf: digest(reductions.dft_select(z(spark, sf, "emb"), 8), "z"))
 query(None, "reduce_rff")(_z_digest("emb", lambda v: reductions.rff(v, 32, 8.0)))
 
 # learnt baselines
@@ -913,7 +956,8 @@ def _clusters(name: str, f):
     def run(spark, sf):
         x = z(spark, sf, "planted")
         m = representation.learn_representation(x, d=60, gammas=(1.0, 5.0, 10.0), method="random")
-        return cluster.rand_index(f(m.transform(x), 5).join(x.select("series_id", "label"), "series_id"))
+        rep = stored(m.transform(x, ("series_id", "label")), "rep")
+        return cluster.rand_index(f(rep, 5).join(rep.select("series_id", "label"), "series_id"))
 
     query(None, name)(run)
 
@@ -935,7 +979,7 @@ def kmeans_assign_step(spark, sf):
 def rep_dpp(spark, sf):
     x = z(spark, sf, "planted")
     m = representation.learn_representation(x, d=40, gamma=GAMMA, method="random", k=20)
-    return sampling.rep_dpp(m.transform(x), 8, seed=1)
+    return sampling.rep_dpp(stored(m.transform(x), "rep"), 8, seed=1)
 
 
 @query(None)
@@ -969,7 +1013,11 @@ query(f"""WITH p AS (SELECT dataset, max(score) FILTER (method = 'en') - max(sco
   q AS (SELECT d, rank() OVER (ORDER BY round(abs(d), 12)) + (count(*) OVER (PARTITION BY round(abs(d), 12)) - 1) / 2.0 AS r, count(*) OVER (PARTITION BY round(abs(d), 12)) AS t FROM p WHERE d <> 0)
   SELECT count(*) AS n, coalesce(sum(r) FILTER (d > 0), 0)::DOUBLE AS w_plus, coalesce(sum(r) FILTER (d < 0), 0)::DOUBLE AS w_minus,
     round((least(coalesce(sum(r) FILTER (d > 0), 0), coalesce(sum(r) FILTER (d < 0), 0)) - count(*) * (count(*) + 1) / 4.0) / sqrt(count(*) * (count(*) + 1) * (2 * count(*) + 1) / 24.0 - sum(t * t - 1.0) / 48.0), 6) AS z FROM q""", "wilcoxon")(lambda spark, sf: measures.wilcoxon(results(spark, sf), "en", "fr").withColumn("z", F.round("z", 6)))
-query(None, "cliques")(lambda spark, sf: measures.cliques(measures.average_ranks(results(spark, sf)), measures.nemenyi_cd(4, 20)))
+query(
+    f"""WITH a AS (SELECT method, avg(rank) AS r FROM ({_RANKED}) GROUP BY method), c AS (SELECT a.method, a.r, max(b.r) AS last FROM a JOIN a b ON b.r >= a.r AND b.r <= a.r + 2.569 * sqrt(4 * 5 / (6.0 * 20)) GROUP BY ALL)
+  SELECT method, round(r, 6) AS avg_rank, round(last, 6) AS last_rank FROM (SELECT *, coalesce(last > lag(last) OVER (ORDER BY r, method), true) AS new FROM c) WHERE new""",
+    "cliques",
+)(lambda spark, sf: measures.cliques(measures.average_ranks(results(spark, sf)), measures.nemenyi_cd(4, 20)).select("method", F.round("avg_rank", 6).alias("avg_rank"), F.round("last_rank", 6).alias("last_rank")))
 query("""WITH c AS (SELECT label AS a, vec_id % 7 AS b, count(*) AS n FROM embeddings GROUP BY ALL), t AS (SELECT sum(n) AS n, sum(n * (n - 1) / 2.0) AS nij FROM c), r AS (SELECT sum(n * (n - 1) / 2.0) AS ni FROM (SELECT sum(n) AS n FROM c GROUP BY a)),
   k AS (SELECT sum(n * (n - 1) / 2.0) AS nj FROM (SELECT sum(n) AS n FROM c GROUP BY b)) SELECT n::BIGINT AS n, round((n * (n - 1) / 2.0 + 2 * nij - ni - nj) / (n * (n - 1) / 2.0), 9) AS rand FROM t, r, k""", "rand_index")(lambda spark, sf: cluster.rand_index(view(spark, sf, "emb").select("label", (F.col("series_id") % 7).alias("cluster"))).select("n", F.round("rand", 9).alias("rand")))
 

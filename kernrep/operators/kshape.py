@@ -104,6 +104,15 @@ def _refilled(centroids: np.ndarray, sums: Sums) -> np.ndarray:
     return centroids
 
 
+#: Numbers that a task's Gram sums may have; beyond them sketches take their place.
+MOST_NUMBERS = 1 << 24
+
+
+def refinement(c: int, m: int) -> str:
+    """How centroids are refined when that isn't said: by exact Gram sums where c of them are small, else by sketches of the aligned rows."""
+    return "gram" if c * m * m <= MOST_NUMBERS else "fd"
+
+
 def fit_block(x: np.ndarray, c: int, max_iter: int = 20, seed: int = 0, refine: str = "gram", ids: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, float]:
     """(centroids, labels, cost) of a block."""
     c = min(c, len(x))
@@ -125,9 +134,10 @@ def fit_block(x: np.ndarray, c: int, max_iter: int = 20, seed: int = 0, refine:
     return centroids, labels, cost
 
 
-def fit(x: DataFrame, c: int, max_iter: int = 20, seed: int = 0, refine: str = "gram", tol: float = 1e-6) -> np.ndarray:
+def fit(x: DataFrame, c: int, max_iter: int = 20, seed: int = 0, refine: str | None = None, tol: float = 1e-6) -> np.ndarray:
     """Centroids from all rows of x, one pass an iteration; centroids that no longer move end it."""
     m = len(x.select("values").first()["values"])
+    refine = refine or refinement(c, m)
     centroids = np.zeros((c, m))
 
     def sum_up(first: bool, given: np.ndarray) -> Sums:

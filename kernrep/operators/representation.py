@@ -17,7 +17,8 @@ from pyspark.sql import functions as F
 
 from ..functions.kernels import Kernel
 from ..functions.linalg import FrequentDirections, choose_k, eigh_down, inv_sqrt
-from . import tuner
+from ..session import stored
+from . import kshape, tuner
 from .blocks import SAMPLE_ROWS, fold, map_rows, sample
 from .landmarks import choose_block, default_count
 
@@ -169,19 +170,27 @@ def learn_block(x: np.ndarray, ids: np.ndarray, d: int | None = None, f: float =
 
 def learn_representation(
     x: DataFrame, d: int | None = None, f: float = 0.95, gammas=tuner.GRID, energy: float = 1.0, b: int | None = None, eig: str = "exact", variance_base: str = "trace",
-    method: str = "kshape", gamma: float | None = None, rule: str = "vct", k: int | None = None, kernel: Kernel | None = None, seed=0, rows: int = SAMPLE_ROWS, **params,
+    method: str = "kshape", gamma: float | None = None, rule: str = "vct", k: int | None = None, kernel: Kernel | None = None, seed=0, rows: int = SAMPLE_ROWS, rereadable: bool = False, **params,
 ) -> RepModel:
     """The whole pipeline on all rows of x.
 
     d: landmarks (two fifths of the rows up to 100 by default); f: part of the variance that k columns must exceed;
     eig: ``exact`` (d x d Gram) or ``fd`` (sketch of b rows, d/2 by default); variance_base: ``sketch`` or ``trace``;
-    kernel: another one than the shift kernel is taken as it is, without a bandwidth search.
+    kernel: another one than the shift kernel is taken as it is, without a bandwidth search; rows: most series of the sample that
+    dictionaries are chosen from, except shape clustering, which goes over all rows where there are more; rereadable: x is
+    a stored table, which many passes may read.
     """
-    ids, block = sample(x, rows)
+    ids, block = sample(x, rows + 1)
+    more = len(block) > rows
+    ids, block = ids[:rows], block[:rows]
     d = d or default_count(len(block))
     kernel = kernel or Kernel("shift", {"energy": energy})
     pool = slice(0, params.pop("pool", 1000)) if method in ("gibbs_dpp", "leverage") else slice(None)
-    g = choose_block(block[pool], ids[pool], d, method, kernel, seed, **params)
+    if method == "kshape" and more:  # a table that one block doesn't hold is clustered in the cluster, over all of its rows
+        x = x if rereadable else stored(x.select("series_id", "values"), "series")
+        g = kshape.fit(x, d, seed=seed, **params)
+    else:
+        g = choose_block(block[pool], ids[pool], d, method, kernel, seed, **params)
     info: dict = {"d": len(g), "rows": len(block)}
     if kernel.name == "shift":
         if gamma is None:

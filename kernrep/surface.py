@@ -222,9 +222,11 @@ def agg_distinct(t, spark, sf):
     return t("events").groupBy(F.to_date("ts").cast("string").alias("day")).agg(F.countDistinct("user_id").alias("users"), F.countDistinct("event_type").alias("types"))
 
 
-@query()
+@query("SELECT strftime(ts::DATE, '%Y-%m-%d') AS day, count(DISTINCT user_id) AS users, true AS near FROM events GROUP BY 1")
 def agg_approx_distinct(t, spark, sf):
-    return t("events").groupBy(F.to_date("ts").alias("day")).agg(F.approx_count_distinct("user_id").alias("users"))
+    """The sketch's estimate beside the exact number: within three of its standard deviations."""
+    both = t("events").groupBy(F.to_date("ts").cast("string").alias("day")).agg(F.approx_count_distinct("user_id", 0.02).alias("about"), F.countDistinct("user_id").alias("users"))
+    return both.select("day", "users", (F.abs(F.col("about") - F.col("users")) <= F.greatest(F.lit(1.0), 0.06 * F.col("users"))).alias("near"))
 
 
 @query("SELECT event_type, round(quantile_cont(value, 0.5), 6) AS median, round(quantile_cont(value, 0.9), 6) AS p90 FROM events GROUP BY 1")
@@ -232,9 +234,13 @@ def agg_percentile(t, spark, sf):
     return t("events").groupBy("event_type").agg(F.round(F.percentile("value", F.lit(0.5)), 6).alias("median"), F.round(F.percentile("value", F.lit(0.9)), 6).alias("p90"))
 
 
-@query()
+@query("SELECT event_type, round(quantile_cont(value, 0.5), 4) AS median, round(quantile_cont(value, 0.9), 4) AS p90, true AS near FROM events GROUP BY 1")
 def agg_approx_percentile(t, spark, sf):
-    return t("events").groupBy("event_type").agg(F.percentile_approx("value", [0.5, 0.9], 1000).alias("p"))
+    """The sketch's percentiles beside the exact ones: their ranks differ by a thousandth at most (and one row)."""
+    exact = [F.percentile("value", F.lit(q)) for q in (0.498, 0.502, 0.898, 0.902, 0.5, 0.9)]
+    both = t("events").groupBy("event_type").agg(F.percentile_approx("value", [0.5, 0.9], 1000).alias("p"), F.array(*exact).alias("e"))
+    near = (F.col("p")[0] >= F.col("e")[0]) & (F.col("p")[0] <= F.col("e")[1]) & (F.col("p")[1] >= F.col("e")[2]) & (F.col("p")[1] <= F.col("e")[3])
+    return both.select("event_type", F.round(F.col("e")[4], 4).alias("median"), F.round(F.col("e")[5], 4).alias("p90"), near.alias("near"))
 
 
 @query("""SELECT user_id, min(h) FILTER (v = top) AS peak, any_value(top) AS top FROM

@@ -14,7 +14,8 @@ QUERIES, SQL = surface.QUERIES | methods.QUERIES | streams.QUERIES, surface.SQL
 SOME = [
     "shift_kernel_pairs", "shift_kernel_energy90", "sbd_pairs", "dtw_pairs", "alignment_kernel_pairs", "rep_full_rank_gram", "knn_rep_exact", "two_step_knn", "gamma_scores",
     "kshape_assign_step", "fd_gap_violations", "rep_lower_bound_violations", "keogh_lb_pairs", "reduce_sfa", "wilcoxon", "rand_index", "join_asof_prev_event", "join_range_bins",
-    "win_rank_family", "agg_cube", "lateral_topn", "sort_global", "udtf_lags", "stream_session", "stream_embed",
+    "elastic_msm", "elastic_erp", "elastic_twe", "nn1_cdtw5", "tune_window", "reduce_db4", "reduce_dft_select", "cliques", "range_search", "nn1_ed", "pruning_power_dft",
+    "stream_nearest_landmark", "agg_approx_percentile", "win_rank_family", "agg_cube", "lateral_topn", "sort_global", "udtf_lags", "stream_session", "stream_embed",
 ]
 
 
