@@ -64,6 +64,17 @@ def cliques(avg: DataFrame, cd: float) -> DataFrame:
     return x.withColumn("new", F.coalesce(F.col("last_rank") > F.lag("last_rank").over(w), F.lit(True))).where("new").drop("new")
 
 
+def tested_ranks(results: DataFrame, larger_is_better: bool = True) -> DataFrame:
+    """average_ranks() with the tests: chi2 of Friedman's, the critical difference cd, and for the first method of each clique its last rank."""
+    avg = average_ranks(results, larger_is_better)
+    one = friedman(results, larger_is_better).first()
+    cd = nemenyi_cd(one["methods"], one["datasets"]) if one and 2 <= one["methods"] <= len(NEMENYI_05) + 1 else None
+    out = avg.withColumns({"chi2": F.lit(one["chi2"] if one else None).cast("double"), "cd": F.lit(cd).cast("double")})
+    if cd is None:
+        return out.withColumn("clique_to", F.lit(None).cast("double"))
+    return out.join(cliques(avg, cd).select("method", F.col("last_rank").alias("clique_to")), "method", "left")
+
+
 def wilcoxon(results: DataFrame, a: str, b: str) -> DataFrame:
     """(n, w_plus, w_minus, z): signed ranks of paired scores of two methods, zeros dropped, variance corrected for ties; |z| > 2.576 at 99 %."""
     pair = results.where(F.col("method").isin(a, b)).groupBy("dataset").agg(F.max(F.when(F.col("method") == a, F.col("score"))).alias("x"), F.max(F.when(F.col("method") == b, F.col("score"))).alias("y"))

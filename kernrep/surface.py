@@ -236,11 +236,14 @@ def agg_percentile(t, spark, sf):
 
 @query("SELECT event_type, round(quantile_cont(value, 0.5), 4) AS median, round(quantile_cont(value, 0.9), 4) AS p90, true AS near FROM events GROUP BY 1")
 def agg_approx_percentile(t, spark, sf):
-    """The sketch's percentiles beside the exact ones: their ranks differ by a thousandth at most (and one row)."""
-    exact = [F.percentile("value", F.lit(q)) for q in (0.498, 0.502, 0.898, 0.902, 0.5, 0.9)]
-    both = t("events").groupBy("event_type").agg(F.percentile_approx("value", [0.5, 0.9], 1000).alias("p"), F.array(*exact).alias("e"))
-    near = (F.col("p")[0] >= F.col("e")[0]) & (F.col("p")[0] <= F.col("e")[1]) & (F.col("p")[1] >= F.col("e")[2]) & (F.col("p")[1] <= F.col("e")[3])
-    return both.select("event_type", F.round(F.col("e")[4], 4).alias("median"), F.round(F.col("e")[5], 4).alias("p90"), near.alias("near"))
+    """The exact percentiles, and whether the sketch's stand at ranks that differ by a thousandth (and one row) at most."""
+    e, q = t("events"), (0.5, 0.9)
+    p = e.groupBy("event_type").agg(F.percentile_approx("value", list(q), 1000).alias("p"), *(F.percentile("value", F.lit(x)).alias(f"e{i}") for i, x in enumerate(q)))
+    ranks = [F.count_if(c) for i in (0, 1) for c in (F.col("value") < F.col("p")[i], F.col("value") <= F.col("p")[i])]
+    got = e.join(F.broadcast(p), "event_type").groupBy("event_type", "e0", "e1").agg(F.count("value").alias("n"), F.array(*ranks).alias("r"))  # a row a type
+    slack = F.col("n") / 1000 + 1
+    near = [(F.col("r")[2 * i] <= x * F.col("n") + slack) & (F.col("r")[2 * i + 1] >= x * F.col("n") - slack) for i, x in enumerate(q)]
+    return got.select("event_type", F.round("e0", 4).alias("median"), F.round("e1", 4).alias("p90"), (near[0] & near[1]).alias("near"))
 
 
 @query("""SELECT user_id, min(h) FILTER (v = top) AS peak, any_value(top) AS top FROM

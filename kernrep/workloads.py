@@ -14,6 +14,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window as W
 
 from .functions import spectral
 from .functions.kernels import Kernel
@@ -21,6 +22,7 @@ from .operators import classify, cluster, kshape, landmarks, learned, measures,
 from .operators.blocks import map_rows
 from .operators.search import operational_power, pruning_power
 from .schemas import RESULTS
+from .session import stored
 from .sources.views import view
 from .sources.walks import walks
 
@@ -62,10 +64,22 @@ def per_dataset(x: DataFrame, f: Callable, schema: str = RESULTS) -> DataFrame:
 
 
 def timed(f, *a, **k):
+    """(result, seconds on the clock): for work of the whole cluster."""
     t = time.perf_counter()
     return f(*a, **k), time.perf_counter() - t
 
 
+def cpu(f, *a, **k):
+    """(result, seconds of processor time): for work of one task."""
+    t = time.process_time()
+    return f(*a, **k), time.process_time() - t
+
+
+def tested(df: DataFrame, larger_is_better: bool = True) -> DataFrame:
+    """Average ranks with Friedman's test and the cliques of Nemenyi's; the experiment runs once, its results are stored."""
+    return measures.tested_ranks(stored(df, "results"), larger_is_better)
+
+
 def _score(pred, true) -> float:
     return float((pred == true).mean())
 
@@ -164,18 +178,19 @@ def w04_svm_shift_vs_alignment(spark, sf):
         sigma = float(np.median(np.abs(x[:50, None] - x[None, :50])) * np.sqrt(x.shape[1]) / 10 * 4)
         out = []
         for m, k in (("shift", Kernel("shift", {"gamma": 5.0})), ("alignment", Kernel("alignment", {"sigma": max(sigma, 0.5)}))):
-            p, s = timed(_kernel_svm, x, y, test, k)
+            p, s = cpu(_kernel_svm, x, y, test, k)
             out.append((name, m, 0, _score(p, y[test]), s))
         return out
 
-    return per_dataset(sets(spark, sf, LABELLED, 150), f)
+    shift = F.max(F.when(F.col("method") == "shift", F.col("seconds"))).over(W.partitionBy("dataset"))
+    return per_dataset(sets(spark, sf, LABELLED, 150), f).withColumn("ratio", F.col("seconds") / shift)
 
 
 def _classifiers(name, x, ids, y, test):
     out = []
 
     def add(method, f):
-        p, s = timed(f)
+        p, s = cpu(f)
         out.append((name, method, 0, _score(p, y[test]), s))
 
     few = {k: classify.ENSEMBLE[k][:1] for k in classify.ENSEMBLE}
@@ -194,7 +209,7 @@ def _classifiers(name, x, ids, y, test):
 def w05_classifier_ranking(spark, sf):
     """Average ranks of all classifiers over the labelled sets (members of the ensembles with one setting each)."""
     r = per_dataset(sets(spark, sf, ("planted", "supp_month", "emb"), 100), _classifiers)
-    return measures.average_ranks(r)
+    return tested(r)
 
 
 @query
@@ -205,7 +220,7 @@ def w06_energy_levels(spark, sf):
         out = []
         for e in (0.9, 0.99, 1.0):
             k = Kernel("shift", {"gamma": 5.0, "energy": e})
-            p, s = timed(_kernel_svm, x, y, test, k)
+            p, s = cpu(_kernel_svm, x, y, test, k)
             out.append((name, e, float(spectral.spectra(x, energy=e).bins.mean()), _score(p, y[test]), s))
         return out
 
@@ -224,9 +239,11 @@ def _dictionary_error(x, ids, d, method, gamma=5.0, seed=0):
 @query
 def w07_kshape_vs_random(spark, sf):
     def f(name, x, ids, y, test):
-        return [(name, m, 0, *timed(_dictionary_error, x, ids, 20, m)) for m in ("kshape", "random")]
+        return [(name, m, 0, *cpu(_dictionary_error, x, ids, 20, m)) for m in ("kshape", "random")]
 
-    return measures.normalised_accuracy(per_dataset(sets(spark, sf, ALL, 200), f))
+    r = stored(per_dataset(sets(spark, sf, ALL, 200), f), "results")
+    test = measures.wilcoxon(r, "kshape", "random").select("n", "w_plus", "w_minus", "z")
+    return measures.normalised_accuracy(r).join(F.broadcast(test))  # one row
 
 
 @query
@@ -234,7 +251,7 @@ def w08_error_by_landmarks(spark, sf):
     """Error for 10 to 100 landmarks by every dictionary method."""
 
     def f(name, x, ids, y, test):
-        return [(name, m, d, *timed(_dictionary_error, x, ids, d, m)) for d in range(10, 101, 10) for m in landmarks.METHODS[:-1]]
+        return [(name, m, d, *cpu(_dictionary_error, x, ids, d, m)) for d in range(10, 101, 10) for m in landmarks.METHODS[:-1]]
 
     return per_dataset(sets(spark, sf, ("part_month", "planted"), 300), f)
 
@@ -242,9 +259,9 @@ def w08_error_by_landmarks(spark, sf):
 @query
 def w09_dictionary_ranking(spark, sf):
     def f(name, x, ids, y, test):
-        return [(name, m, 0, *timed(_dictionary_error, x, ids, 20, m)) for m in landmarks.METHODS[:-1]]
+        return [(name, m, 0, *cpu(_dictionary_error, x, ids, 20, m)) for m in landmarks.METHODS[:-1]]
 
-    return measures.average_ranks(per_dataset(sets(spark, sf, ALL, 200), f), larger_is_better=False)
+    return tested(per_dataset(sets(spark, sf, ALL, 200), f), larger_is_better=False)
 
 
 def _tuned(x, ids, y, test, rule):
@@ -258,37 +275,39 @@ def _tuned(x, ids, y, test, rule):
 def _tuners(name, x, ids, y, test):
     out = []
     for rule in ("vct", "min_var", "max_var", "loo"):
-        (m, a, b), s = timed(_tuned, x, ids, y, test, rule)
+        (m, a, b), s = cpu(_tuned, x, ids, y, test, rule)
         out.append((name, rule, m.k, _score(_nn(pairs.ed(b, a), y[~test]), y[test]), s))
     return out
 
 
 @query
 def w10_tuner_accuracy(spark, sf):
-    return measures.average_ranks(per_dataset(sets(spark, sf, LABELLED, 200), _tuners))
+    return tested(per_dataset(sets(spark, sf, LABELLED, 200), _tuners))
 
 
 @query
 def w11_tuner_length(spark, sf):
     r = per_dataset(sets(spark, sf, LABELLED, 200), _tuners).withColumn("score", F.col("run").cast("double"))
-    return measures.average_ranks(r, larger_is_better=False)
+    return tested(r, larger_is_better=False)
 
 
 @query
 def w12_pruning_power(spark, sf):
-    """Pruning by the representation's, the envelope's and the spectral bound at width 10; every tenth series is a query."""
+    """Pruning by the representation's (alone, and with the residual outside of its columns), the envelope's and the spectral bound at width 10; every tenth series is a query."""
     from .methods import keogh_block
 
     def f(name, x, ids, y, test):
         q = ids % 10 == 0
         if not q.any():
             q[:1] = True
-        m = representation.learn_block(x[~q], ids[~q], d=40, gamma=5.0, k=10)
+        m = representation.learn_block(x[~q], ids[~q], d=40, k=10)  # bandwidth by the label-free rule
         za, zb = m.project(x[q]), m.project(x[~q])
-        k = m.kernel.block(m.kernel.prepare(x[q]), m.kernel.prepare(x[~q]))
+        ra, rb = (np.sqrt(np.maximum(1 - (z * z).sum(1), 0)) for z in (za, zb))
+        true = np.sqrt(np.maximum(2 - 2 * m.kernel.block(m.kernel.prepare(x[q]), m.kernel.prepare(x[~q])), 0))
         out = []
         for method, low, true in (
-            ("rep", pairs.ed(za, zb), np.sqrt(np.maximum(2 - 2 * k, 0))),
+            ("rep", pairs.ed(za, zb), true),
+            ("rep_residual", search.bounds(za, ra, zb, rb)[0], true),
             ("keogh", keogh_block(x[q], x[~q], 0.05), pairs.measure("cdtw", window=0.05)(x[q], x[~q])),
             ("dft", pairs.ed(reductions.dft(x[q], 10), reductions.dft(x[~q], 10)), pairs.ed(x[q], x[~q])),
         ):
@@ -302,7 +321,7 @@ def _representations(name, x, ids, y, test):
     out = []
 
     def add(method, f):
-        (a, b), s = timed(f)
+        (a, b), s = cpu(f)
         out.append((name, method, 0, _score(classify.linear_svm_block(a, y[~test], b), y[test]), s))
 
     def net():
@@ -324,18 +343,18 @@ def _representations(name, x, ids, y, test):
 
 @query
 def w13_representation_ranking(spark, sf):
-    return measures.average_ranks(per_dataset(sets(spark, sf, LABELLED, 150), _representations))
+    return tested(per_dataset(sets(spark, sf, LABELLED, 150), _representations))
 
 
 @query
 def w14_rep_vs_raw(spark, sf):
     def f(name, x, ids, y, test):
         out = [r for r in _representations(name, x, ids, y, test) if r[1] == "rep"]
-        p, s = timed(_kernel_svm, x, y, test, Kernel("shift", {"gamma": 5.0}))
+        p, s = cpu(_kernel_svm, x, y, test, Kernel("shift", {"gamma": 5.0}))
         out.append((name, "shift_svm", 0, _score(p, y[test]), s))
-        p, s = timed(_kernel_svm, x, y, test, Kernel("alignment", {"sigma": 4.0}))
+        p, s = cpu(_kernel_svm, x, y, test, Kernel("alignment", {"sigma": 4.0}))
         out.append((name, "alignment_svm", 0, _score(p, y[test]), s))
-        d, s = timed(pairs.measure("sbd"), x[test], x[~test])
+        d, s = cpu(pairs.measure("sbd"), x[test], x[~test])
         return out + [(name, "sbd_1nn", 0, _score(_nn(d, y[~test]), y[test]), s)]
 
     return per_dataset(sets(spark, sf, LABELLED, 120), f)
@@ -354,7 +373,7 @@ def _clusterings(name, x, ids, y, test, seeds=range(10)):
             ("rep_spectral", lambda: cluster.spectral_block(z, c, s)), ("kshape", lambda: kshape.fit_block(x, c, 10, s, ids=ids)[1]), ("kmeans_ed", lambda: cluster.kmeans_block(x, c, s)),
             ("rws_kmeans", lambda: cluster.kmeans_block(rws_z, c, s)), ("sidl_kmeans", lambda: cluster.kmeans_block(atoms, c, s)), ("spiral_kmeans", lambda: cluster.kmeans_block(spiral, c, s)),
         ):
-            labels, t = timed(f)
+            labels, t = cpu(f)
             out.append((name, method, s, cluster.rand_block(y, labels), t))
     return out
 
@@ -367,8 +386,8 @@ def w15_clustering(spark, sf):
 
 @query
 def w16_clustering_ranking(spark, sf):
-    r = per_dataset(sets(spark, sf, LABELLED, 120), lambda *a: _clusterings(*a, seeds=range(3)))
-    return measures.average_ranks(r.groupBy("dataset", "method").agg(F.avg("score").alias("score")))
+    r = per_dataset(sets(spark, sf, LABELLED, 120), _clusterings)
+    return tested(r.groupBy("dataset", "method").agg(F.avg("score").alias("score")))
 
 
 @query
@@ -383,7 +402,7 @@ def w17_sampling_ranking(spark, sf):
         out = []
         for s in range(10):
             for method, pick in (("rep_dpp", lambda: sampling.dpp_block(z, ids, c, s)), ("afkmc2", lambda: landmarks.afkmc2(x, ids, c, s)), ("gibbs_dpp", lambda: landmarks.gibbs_dpp(k, c, s))):
-                at, t = timed(pick)
+                at, t = cpu(pick)
                 e = representation.embedding_model(x[at], kernel).embed(x)
                 near = y[at][kernel.gram(x, x[at]).argmax(1)]
                 out.append((name, method, s, measures.frobenius(k, e)[1], cluster.rand_block(y, near)))
@@ -391,7 +410,7 @@ def w17_sampling_ranking(spark, sf):
 
     r = per_dataset(sets(spark, sf, ALL, 200), f, "dataset string, method string, run int, score double, rand double")
     mean = r.groupBy("dataset", "method").agg(F.avg("score").alias("score"), F.avg("rand").alias("rand"))
-    return measures.average_ranks(mean, larger_is_better=False)
+    return tested(mean, larger_is_better=False)
 
 
 @query
@@ -403,10 +422,10 @@ def w18_visual_error(spark, sf):
         k = kernel.gram(x)
         out = []
         for m, p in (("kpca_85", 0.85), ("kpca_90", 0.9)):
-            z, s = timed(visual.kpca_block, k, p)
+            z, s = cpu(visual.kpca_block, k, p)
             out.append((name, m, z.shape[1], measures.frobenius(k, z)[1], s))
         for m, p in (("rep_90", 0.9), ("rep_95", 0.95)):
-            z, s = timed(lambda p=p: representation.learn_block(x, ids, d=100, gamma=5.0, f=p, method="random").project(x))
+            z, s = cpu(lambda p=p: representation.learn_block(x, ids, d=100, gamma=5.0, f=p, method="random").project(x))
             out.append((name, m, z.shape[1], measures.frobenius(k, z)[1], s))
         return out
 
@@ -448,10 +467,10 @@ def w20_scale_length(spark, sf):
 @query
 def w21_meter_groups(spark, sf):
     """Days of users grouped by their representation: hourly profile and size of each group."""
-    raw = view(spark, sf, "user_day")
+    raw = stored(view(spark, sf, "user_day"), "days")  # many passes read it
     x = series.znormalize(raw)
-    model = representation.learn_representation(x, d=60, gamma=5.0, f=0.95, method="kshape", max_iter=5)
-    got = cluster.kmeans(model.transform(x), 5)
+    model = representation.learn_representation(x, d=60, gamma=5.0, f=0.95, method="kshape", max_iter=5, rereadable=True)
+    got = cluster.kmeans(stored(model.transform(x), "rep"), 5)
     hours = raw.join(got, "series_id").select("cluster", F.posexplode("values").alias("hour", "value"))
     return hours.groupBy("cluster", "hour").agg(F.avg("value").alias("mean"), F.count("*").alias("size"))
 
@@ -459,7 +478,7 @@ def w21_meter_groups(spark, sf):
 @query
 def w12_two_round_search(spark, sf):
     """Part of the pairs that the distributed two-round search leaves unverified, on the larger store of months."""
-    x = series.znormalize(view(spark, sf, "part_month"))
+    x = stored(series.znormalize(view(spark, sf, "part_month")), "months")
     m = representation.learn_representation(x, d=60, gamma=5.0, k=10, method="random")
     q = x.where("series_id % 100 = 0")
     found = search.knn(q, x, m, 1)

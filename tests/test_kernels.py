@@ -348,3 +348,12 @@ def test_learned_baselines():
 def test_uniform_is_stable():
     assert uniform(7, 1, 2) == uniform(7, 1, 2) and 0 < uniform("a") < 1
     assert np.allclose(inv_sqrt(np.diag([4.0, 1, 0])) @ inv_sqrt(np.diag([4.0, 1, 0])).T, np.diag([0.25, 1, 0]))
+
+
+@pytest.mark.parametrize("kernel", [Kernel("shift", {"gamma": 3.0}), Kernel("shift", {"gamma": 5.0, "energy": 0.9}), Kernel("rbf"), Kernel("linear"), Kernel("polynomial"), Kernel("alignment", {"sigma": 2.0})])
+def test_pairs_equal_the_block(kernel):
+    """Similarities pair by pair are those of the whole block."""
+    rng = np.random.default_rng(3)
+    a, b = kernel.prepare(rng.standard_normal((7, 20))), kernel.prepare(np.vstack([rng.standard_normal((8, 20)), np.zeros((1, 20))]))
+    i, j = rng.integers(7, size=50), rng.integers(9, size=50)
+    assert np.allclose(kernel.pairs(a, i, b, j), kernel.block(a, b)[i, j], atol=1e-9)

@@ -294,3 +294,38 @@ def test_engine_does_not_need_the_llm_folder():
         if "llm" not in f.parts:
             text = f.read_text()
             assert "kernrep.llm" not in text and "from .llm" not in text and "from ..llm" not in text, f
+
+
+def test_search_evaluates_only_what_it_counts(x, block, model):
+    """``verified`` is the number of pairs whose lower bound is within the query's radius, and fewer than all."""
+    from kernrep.operators import search
+
+    q = x.where("series_id % 10 = 0")
+    rep = model.transform(x, ("series_id", "values")).cache()
+    got = {r.query_id: r.verified for r in search.knn(q, x, model, 2, rep=rep).collect()}
+    t = {r.series_id: (np.array(r.z), r.resid) for r in rep.collect()}
+    for qid, verified in got.items():
+        others = [s for s in t if s != qid]
+        gap = np.array([((t[qid][0] - t[s][0]) ** 2).sum() for s in others])
+        low = np.sqrt(gap + np.array([(t[qid][1] - t[s][1]) ** 2 for s in others]))
+        up = np.sqrt(gap + np.array([(t[qid][1] + t[s][1]) ** 2 for s in others]))
+        assert verified == np.count_nonzero(low <= np.sort(up)[1] + 2e-9) <= len(others)
+
+
+def test_shape_dictionary_goes_over_all_rows(x):
+    """Where a table has more rows than the sample, shape clustering takes them all, whatever their partitions."""
+    a, b = (representation.learn_representation(y, d=4, gamma=5.0, k=3, rows=10, max_iter=3) for y in (x, x.repartition(3)))
+    assert a.landmarks.shape[0] == 4 and np.allclose(np.abs(a.landmarks), np.abs(b.landmarks), atol=1e-6)
+    sample = representation.learn_representation(x, d=4, gamma=5.0, k=3, rows=10, max_iter=3, method="random")
+    assert not np.allclose(a.landmarks, sample.landmarks)
+
+
+def test_large_dictionaries_do_not_sum_gram_matrices():
+    assert kshape.refinement(100, 128) == "gram" and kshape.refinement(1000, 1000) == "fd"
+
+
+def test_tests_of_ranks(spark):
+    rows = [(f"s{i}", m, float(v)) for i in range(20) for m, v in (("a", 3 + i % 2), ("b", 2), ("c", 1))]
+    got = {r.method: r for r in measures.tested_ranks(spark.createDataFrame(rows, "dataset string, method string, score double")).collect()}
+    assert [got[m].avg_rank for m in "abc"] == [1, 2, 3] and got["a"].chi2 == pytest.approx(40) and got["a"].cd == pytest.approx(2.343 * (12 / 120) ** 0.5)
+    assert [got[m].clique_to for m in "abc"] == [1, 2, 3]
