@@ -57,10 +57,11 @@ def _coded(lines: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndar
     words = pc.ascii_split_whitespace(lines)
     sizes = pc.list_value_length(words).to_numpy(zero_copy_only=False).astype(np.int64)
     coded = words.flatten().dictionary_encode()
-    codes, known = coded.indices.to_numpy(), coded.dictionary.cast(pa.large_binary()).to_pylist()
+    codes, known = coded.indices.to_numpy(), coded.dictionary.cast(pa.large_binary()).to_numpy(zero_copy_only=False)
     of = np.repeat(np.arange(len(sizes)), sizes)
-    if b"" in known:  # before and after the words of a line
-        keep = codes != known.index(b"")
+    blank = np.flatnonzero(pc.binary_length(coded.dictionary).to_numpy() == 0)  # before and after the words of a line
+    if len(blank):
+        keep = codes != blank[0]
         of, codes = of[keep], codes[keep]
     hashes = np.frombuffer(b"".join(map(xxhash.xxh3_128_digest, known)), "<u8").reshape(-1, 2)
     return of, codes, hashes[:, 0], hashes[:, 1]
