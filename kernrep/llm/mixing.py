@@ -30,6 +30,9 @@ from .common import cut
 
 BUCKET_DIGITS = 3
 
+#: Leaves of a plan that is broadcast; documents meet a larger one dealt by leaf and salt, so that a hot leaf is never one task.
+BROADCAST_LEAVES, SALTS = 100_000, 64
+
 
 def words(text: Column) -> Column:
     """Number of white-space separated words; null has none."""
@@ -73,6 +76,15 @@ def budgets(leaves: DataFrame, levels: Sequence[str], total: float, weights: Map
     return last.select(*levels, "tokens", F.col("__g").alias("budget"))
 
 
+def _with_plan(docs: DataFrame, plan: DataFrame, names: Sequence[str]) -> DataFrame:
+    """docs (checkpointed, so that places in its partitions stand) with their leaf's row of plan, never dealt by the leaf alone."""
+    if plan.limit(BROADCAST_LEAVES + 1).count() <= BROADCAST_LEAVES:
+        return docs.join(F.broadcast(plan), list(names))
+    salted = docs.withColumn("__salt", F.pmod(F.monotonically_increasing_id(), F.lit(SALTS)))
+    every = plan.withColumn("__salt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(SALTS - 1).cast("long"))))
+    return salted.join(every, [*names, "__salt"]).drop("__salt")
+
+
 def choose(
     df: DataFrame, levels: Sequence[tuple[str, Column]], weights: Mapping[str, Mapping[str, float]], share: float = 1.0, epochs: int = 4, seed: int = 7,
     id_col: str = "doc_id", tokens: Column | None = None, row: Column | None = None,
@@ -98,7 +110,7 @@ def choose(
     whole = F.when(F.col("tokens") > 0, F.floor(F.col("budget") / F.col("tokens") + 1e-9)).otherwise(0).cast("long")
     plan = cut(plan.select(*names, whole.alias("whole"), F.round(F.col("budget") - whole * F.col("tokens")).cast("long").alias("rest")))
     place = F.md5(F.concat_ws(":", F.lit(str(seed)), F.col("whole").cast("string"), F.coalesce(F.col("__id").cast("string"), F.lit("null"))))
-    left = docs.join(plan, names).withColumn("__place", place).withColumn("__before", F.lit(0).cast("long"))
+    left = _with_plan(docs, plan, names).withColumn("__place", place).withColumn("__before", F.lit(0).cast("long"))
     parts = []
     # each step's groups stand in the order of (place, row); a leaf's end lies in one of them, and only that one goes on
     for k, group in enumerate((F.substring("__place", 1, BUCKET_DIGITS), F.col("__place"), F.shiftright("__row", 52))):

@@ -221,6 +221,23 @@ def test_mixing_copies(spark):
     assert mixing.choose(empty(spark), levels, {}).count() == 0
 
 
+def test_mixing_hot_leaf_is_not_one_task(spark, monkeypatch):
+    """Documents meet their leaf's plan by broadcast or, if there are many leaves, by leaf and salt; both give the same rows."""
+    df = docs(spark, [f"w{i} " * (i % 9) for i in range(300)] + ["same"] * 20).withColumn("lang", F.when(F.col("doc_id") % 50 == 0, "en"))
+    levels = [("lang", F.col("lang")), ("source", F.col("source"))]
+
+    def rows():
+        return sorted(mixing.choose(df, levels, {"source": {"src0": 3.0}}, share=0.6, epochs=2).collect(), key=repr)
+
+    small = rows()
+    monkeypatch.setattr(mixing, "BROADCAST_LEAVES", 0)
+    monkeypatch.setattr(mixing, "SALTS", 5)
+    assert rows() == small and len(small) == 320
+    leaf = df.select(F.col("doc_id").alias("__id"), "source")
+    joined = mixing._with_plan(leaf, leaf.select("source").distinct(), ["source"])
+    assert joined.count() == 320 and "__salt" in joined._jdf.queryExecution().optimizedPlan().toString()
+
+
 def test_mixing_prefix(spark):
     """One leaf against a plain walk over the seeded order: ids that repeat, null ids, the document in which the prefix ends; other columns."""
     rows = [(None if i % 7 == 0 else 5 if i % 2 else i, "w " * (i % 11) + f"x{i}", 3) for i in range(200)] + [(5, "same text", 3)] * 4 + [(300, None, 3), (301, "v " * 5000, 3)]
