@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import ctypes
 import gc
 import tempfile
 import uuid
+from collections.abc import Callable
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -55,8 +58,8 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-#: Rows of long texts that go to Python at once.
-TEXT_BATCH_ROWS = 1000
+#: Rows of texts that go to Python at once, and their bytes, beyond which a batch ends after the row that exceeds them.
+TEXT_BATCH_ROWS, TEXT_BATCH_BYTES = 1000, "8m"
 
 
 def small_batches(spark: SparkSession) -> None:
@@ -65,6 +68,25 @@ def small_batches(spark: SparkSession) -> None:
     The session keeps the setting, because plans read it when they run, which is after an operator has returned.
     """
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(TEXT_BATCH_ROWS))
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", TEXT_BATCH_BYTES)
+
+
+_HELD: dict[str, Callable[[], None]] = {}
+
+
+def worker_begins(operator: str, forget: Callable[[], None] | None = None) -> None:
+    """At the start of a task in Python: workers are reused, so what other operators still hold in this one goes, and freed memory with it.
+
+    ``forget`` empties what this operator keeps from task to task; it is called when a task of another one begins.
+    """
+    for other in [k for k in _HELD if k != operator]:
+        _HELD.pop(other)()
+    if forget:
+        _HELD[operator] = forget
+    pa.default_memory_pool().release_unused()
+    give_back = getattr(ctypes.CDLL(None), "malloc_trim", None)  # only glibc has it
+    if give_back:
+        give_back(0)
 
 
 def release(spark: SparkSession) -> None:

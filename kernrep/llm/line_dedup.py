@@ -41,7 +41,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import StringType
 
-from .common import cut, release, small_batches, stored
+from .common import cut, release, small_batches, stored, worker_begins
 
 SKETCH_BITS, BLOCK_BITS = 24, 16
 #: Size class k holds sets of 2**k to 2**(k + 1) - 1 tokens.
@@ -95,6 +95,7 @@ def count_sketch(docs: DataFrame) -> np.ndarray:
     n, width = 1 << SKETCH_BITS, 1 << BLOCK_BITS
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        worker_begins("line_dedup")
         total = np.zeros(n, dtype=np.uint16)  # full at 65535, which is as good as more for an order by rarity
         for b in _parts(batches):
             _, codes, hashes, _ = _coded(b.column(0).drop_null())
@@ -190,6 +191,7 @@ def indexed_lines(docs: DataFrame, sketch: np.ndarray, threshold: Fraction, sid_
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
+        worker_begins("line_dedup")
         seq = TaskContext.get().partitionId() << 40  # rows are numbered apart from their places, which may repeat
         for b in _parts(batches):
             lines, doc, number = _lines(b.column(2))
@@ -387,6 +389,7 @@ def token_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
     flat = np.zeros(1, dtype=np.uint8)  # order within a set doesn't matter here
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        worker_begins("line_dedup")
         for b in _parts(batches):
             lines, doc, number = _lines(b.column(2))
             if not len(doc):

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import small_batches
+from .common import small_batches, worker_begins
 
 MARK = "▁"
 #: Chunks of more symbols than this use the heap.
@@ -285,6 +285,7 @@ def encode_column(df: DataFrame, model_path: str, id_col: str = "doc_id", text_c
     made = ["n_tokens long", *["ids array<int>"] * with_ids, *["ids_sha256 string", "decoded_sha256 string"] * digests, "round_trip boolean", "from_library boolean"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        worker_begins("piece_codec", vocabulary.cache_clear)
         voc = vocabulary(model_path)
         end = str(voc.end_id)
         for b in _batches(batches, 2_000_000):

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import small_batches
+from .common import small_batches, worker_begins
 
 ORDER, LEAST = 3, 2
 #: Bytes of text that are priced together.
@@ -162,20 +162,24 @@ def predict(df: DataFrame, trees: ContextTrees, text_col: str = "text", keep: tu
     """The columns in keep, then lang_pred string, score double, bits_per_byte double."""
     small_batches(df.sparkSession)
     model = df.sparkSession.sparkContext.broadcast(trees)
-    inner = df.select(F.col(text_col).cast("string").alias("__text"), *keep)
-    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in inner.schema.fields[1:]), "lang_pred string", "score double", "bits_per_byte double"])
+    # a text that is kept goes to Python once
+    first = 0 if text_col in [c for c in keep if isinstance(c, str)] and df.schema[text_col].dataType.simpleString() == "string" else 1
+    inner = df.select(*[F.col(text_col).cast("string").alias("__text")] * first, *keep)
+    at = 0 if first else [c if isinstance(c, str) else None for c in keep].index(text_col)
+    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in inner.schema.fields[first:]), "lang_pred string", "score double", "bits_per_byte double"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        worker_begins("ppm")
         t = model.value
         for b in batches:
-            texts = b.column(0).to_pylist()
+            texts = b.column(at).to_pylist()
             some = [i for i, x in enumerate(texts) if x is not None and t.languages and any(map(str.isalpha, x))]
             lang, score, per = ["und"] * len(texts), [0.0] * len(texts), [None] * len(texts)
             raw = [texts[i].encode() for i in some]
             for i, x, bits in zip(some, raw, t.bits(raw), strict=True):
                 best = int(bits.argmin())
                 lang[i], score[i], per[i] = t.languages[best], float(1 / np.exp2(np.maximum(bits[best] - bits, -1000)).sum()), float(bits[best] / len(x))
-            yield pa.RecordBatch.from_arrays([*b.columns[1:], pa.array(lang, pa.string()), pa.array(score, pa.float64()), pa.array(per, pa.float64())], names=names)
+            yield pa.RecordBatch.from_arrays([*b.columns[first:], pa.array(lang, pa.string()), pa.array(score, pa.float64()), pa.array(per, pa.float64())], names=names)
 
-    names = [*inner.columns[1:], "lang_pred", "score", "bits_per_byte"]
+    names = [*inner.columns[first:], "lang_pred", "score", "bits_per_byte"]
     return inner.mapInArrow(run, schema)

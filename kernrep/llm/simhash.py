@@ -26,7 +26,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import connected_components, cut, small_batches
+from .common import connected_components, cut, small_batches, worker_begins
 
 #: Bits of a segment, from the coarsest grid to the finest.
 SEGMENT_BITS = (4, 2, 1)
@@ -64,6 +64,7 @@ def fingerprints(df: DataFrame, id_col: str, text_col: str, width: int) -> DataF
     """(id, row, fp): row is xxhash64 of the text, fp the fingerprint as a signed long."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        worker_begins("simhash")
         for b in batches:
             fp = np.fromiter((fingerprint(t or b"", width) for t in b.column(2).cast(pa.binary()).to_pylist()), dtype=np.uint64, count=len(b))
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(fp.view(np.int64))], names=["id", "row", "fp"])
