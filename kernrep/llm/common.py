@@ -83,15 +83,21 @@ def worker_begins(operator: str, forget: Callable[[], None] | None = None) -> No
         _HELD.pop(other)()
     if forget:
         _HELD[operator] = forget
+    _give_back()
+
+
+def _give_back() -> None:
+    """Return this process's freed memory to the system."""
     pa.default_memory_pool().release_unused()
-    give_back = getattr(ctypes.CDLL(None), "malloc_trim", None)  # only glibc has it
-    if give_back:
-        give_back(0)
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # only glibc has it
+    if trim:
+        trim(0)
 
 
 def release(spark: SparkSession) -> None:
     """Let go of finished phases' shuffle files: Spark drops them when the driver's JVM collects what refers to them, so it is asked to collect."""
     gc.collect()
+    _give_back()
     spark.sparkContext._jvm.System.gc()
 
 
